@@ -136,7 +136,7 @@ docs as (select doc_id, d.source, tokens, quota, total, epochs, ('0x' || left(md
 b as (select source, block, epoch, n from (select source, block, epochs, cast(sum(tokens) as bigint) as n from docs group by all), unnest(range(epochs)) as u(epoch)),
 b2 as (select source, block, epoch, coalesce(sum(n) over (partition by source, epoch order by ('0x' || left(md5(source || '|' || epoch || '|' || block), 15))::bigint, block rows between unbounded preceding and 1 preceding), 0) as ahead from b),
 r as (
-  select doc_id, x.source, tokens, quota, x.epoch, x.epoch * total + ahead + coalesce(sum(tokens) over (partition by x.source, x.epoch, x.block order by ('0x' || left(md5(x.epoch || '|' || doc_id), 15))::bigint, doc_id rows between unbounded preceding and 1 preceding), 0) as at
+  select doc_id, x.source, tokens, quota, x.epoch, x.epoch * total + ahead + coalesce(sum(tokens) over (partition by x.source, x.epoch, x.block order by ('0x' || left(md5(x.epoch || '|' || doc_id), 15))::bigint, doc_id rows between unbounded preceding and 1 preceding), 0) as gone
   from (select docs.*, epoch from docs, unnest(range(epochs)) as u(epoch)) x join b2 on b2.source = x.source and b2.block = x.block and b2.epoch = x.epoch)
-select doc_id, source, tokens, epoch, at::double / quota::double as slot from r where at < quota
+select doc_id, source, tokens, epoch, gone::double / quota::double as slot from r where gone < quota
 """
