@@ -52,7 +52,7 @@ def best_window(s: str, width: int) -> tuple[float, int]:
     """The highest entropy of a window of s in bits, and where it starts; (0, -1) if s is shorter."""
     if len(s) < width:
         return 0.0, -1
-    xlogx = [0.0] + [n * math.log2(n) for n in range(1, width + 1)]
+    xlogx = [0.0] + [n * math.log2(n) for n in range(1, width + 2)]
     count: dict[str, int] = {}
     total = 0.0
     best, where = -1.0, -1

@@ -181,12 +181,11 @@ def test_best_fit_takes_the_least_room():
 
 
 def test_swap_search_empties_a_bin():
-    # one for one: 6 and 5 change places, so that 4 fits
-    sizes = [5, 3, 6, 3, 3]
-    bins = [[0, 1], [2], [3, 4]]
-    after = sp.swap_search(bins, sizes, 10)
-    assert len(after) == 2 and sorted(i for b in after for i in b) == [0, 1, 2, 3, 4]
-    assert all(sum(sizes[i] for i in b) <= 10 for b in after)
+    # one for one: the 6 goes where the 2 was, and the 2 then moves
+    for sizes, bins in (([6, 5, 3, 4, 2], [[0], [1, 2], [3, 4]]), ([3, 2, 4, 5, 1, 5], [[0, 1], [2, 3], [4, 5]])):
+        after = sp.swap_search(bins, sizes, 10)
+        assert len(after) == 2 and sorted(i for b in after for i in b) == list(range(len(sizes)))
+        assert all(sum(sizes[i] for i in b) == 10 for b in after)
 
 
 @pytest.mark.parametrize("seed", range(6))
