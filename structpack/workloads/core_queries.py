@@ -114,11 +114,11 @@ def deflevel_posts(spark, sf_dir):
     return _levels(collection(spark, sf_dir, "post_feed"))
 
 
-@query('select a as "A", b as "B", c as "C", d as "D", e as "E", f as "F", g as "G" from ' + O.MINI)
+@query('select coalesce(a, -1) as "A", b as "B", coalesce(c, -1) as "C", coalesce(d, -1) as "D", e as "E", coalesce(f, -1) as "F", coalesce(g, -1) as "G" from ' + O.MINI)
 def shred_roundtrip_mini(spark, sf_dir):
     df, n = mini(spark), mini_nodes(spark)
     back = presence.assemble(presence.shred(df, n), df.schema, n)
-    return back.select("A", F.col("B").isNotNull().alias("B"), "B.C", "B.D", F.col("B.E").isNotNull().alias("E"), "B.E.F", "B.E.G")
+    return back.select("A", F.col("B").isNotNull().alias("B"), "B.C", "B.D", F.col("B.E").isNotNull().alias("E"), "B.E.F", "B.E.G").na.fill(-1)
 
 
 _MINI_VECTOR = "concat(case when a is not null then '1' else '0' end, case when b then '1' else '0' end, case when e then '1' else '0' end)"
