@@ -14,7 +14,7 @@ from structpack.plans.catalog import PresenceCatalog
 
 def _statistic(df: DataFrame, nodes: SchemaNodes):
     """(leaf, column) of all leaves that can be counted."""
-    return [(p, F.col("`" + "`.`".join(p) + "`")) for p, o in zip(nodes.leaves, nodes.orderable) if o]
+    return [(p, field(p)) for p, o in zip(nodes.leaves, nodes.orderable) if o]
 
 
 def presence_counts(df: DataFrame, nodes: SchemaNodes) -> DataFrame:

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window as W
 
 from structpack.functions.presence import definition_level
-from structpack.nodes import SchemaNodes, dotted
+from structpack.nodes import SchemaNodes, dotted, field
 from structpack.plans.tree import Tree
 
 
@@ -129,8 +129,7 @@ def fanout_share(tree: Tree) -> float:
 def ndv_error(df: DataFrame, nodes: SchemaNodes, rsd: float = 0.05) -> DataFrame:
     """(path, exact, estimate, error) of every orderable leaf."""
     leaves = [p for p, o in zip(nodes.leaves, nodes.orderable) if o]
-    cols = ["`" + "`.`".join(p) + "`" for p in leaves]
-    row = df.agg(*[F.count_distinct(F.col(c)).alias(f"e{k}") for k, c in enumerate(cols)], *[F.approx_count_distinct(F.col(c), rsd).alias(f"a{k}") for k, c in enumerate(cols)])
+    row = df.agg(*[F.count_distinct(field(p)).alias(f"e{k}") for k, p in enumerate(leaves)], *[F.approx_count_distinct(field(p), rsd).alias(f"a{k}") for k, p in enumerate(leaves)])
     pairs = F.array(*[F.struct(F.lit(dotted(p)).alias("path"), F.col(f"e{k}").alias("exact"), F.col(f"a{k}").alias("estimate")) for k, p in enumerate(leaves)])
     return row.select(F.explode(pairs).alias("x")).select("x.*", F.when(F.col("x.exact") > 0, F.abs(F.col("x.estimate") - F.col("x.exact")) / F.col("x.exact")).otherwise(0.0).alias("error"))
 
