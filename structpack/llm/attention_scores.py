@@ -296,28 +296,79 @@ def _mean_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]
 
 
 class Model:
+    """Scoring with trained parameters. A window is taken apart into what it scores (its last STRIDE positions, or the first
+    ones of a text) and what these see: states are computed for the former only, keys and values for both."""
+
     def __init__(self, params: dict, classes: Classes, losses: list[float]):
         self.params, self.classes, self.losses = params, classes, losses
+        p = params
+        self.q = p["Q"][:, :WIDTH] * np.float32(WIDTH**-0.5)
+        self.kv = np.ascontiguousarray(p["Q"][:, WIDTH:])
+        # inputs of both products have the length sqrt(WIDTH): these bounds hold for any text
+        self.most_s = WIDTH * np.linalg.norm(self.q.astype(float) @ p["Q"][:, WIDTH : 2 * WIDTH].T, 2)
+        self.most_z = WIDTH**0.5 * np.linalg.norm(p["U"].astype(float), axis=0).max() + np.abs(p["b"]).max()
+
+    def states(self, x: np.ndarray, first: int) -> np.ndarray:
+        """forward()'s states at positions from `first` on."""
+        p, (n, size) = self.params, x.shape
+        h = p["E"][x]
+        h += p["P"][:size]
+        n1, _ = _norm(h)
+        kv = (n1.reshape(-1, WIDTH) @ self.kv).reshape(n, size, 2 * WIDTH)
+        v = np.ones((n, size, WIDTH + 1), np.float32)  # the last column sums the weights
+        v[:, :, :WIDTH] = kv[:, :, WIDTH:]
+        own = n1[:, first:]
+        q = (own.reshape(-1, WIDTH) @ self.q).reshape(own.shape)
+        s = np.matmul(q, kv[:, :, :WIDTH].transpose(0, 2, 1))
+        seen = np.tri(size - first, size, first, np.float32)
+        if self.most_s > 80:
+            s += np.where(seen > 0, np.float32(0), np.float32(-1e9))
+            s -= s.max(2, keepdims=True)
+        np.exp(s, out=s)
+        s *= seen
+        c = np.matmul(s, v)
+        c = c[:, :, :WIDTH] / c[:, :, WIDTH:]
+        h2 = h[:, first:] + (c.reshape(-1, WIDTH) @ p["O"]).reshape(c.shape)
+        n2, _ = _norm(h2)
+        m = n2.reshape(-1, WIDTH) @ p["A"]
+        np.maximum(m, 0, out=m)
+        h2 += (m @ p["B"]).reshape(c.shape)
+        return _norm(h2)[0]
+
+    def log_class(self, states: np.ndarray, goal: np.ndarray) -> np.ndarray:
+        """Log probabilities of the given class of each state."""
+        if self.most_z > 80:
+            return log_classes(self.params, states)[np.arange(len(goal)), goal]
+        z = states @ self.params["U"]
+        z += self.params["b"]
+        own = z[np.arange(len(goal)), goal]
+        np.exp(z, out=z)
+        return own - np.log(z @ np.ones(CLASSES, np.float32))
 
     def score(self, ids: np.ndarray, off: np.ndarray, step: int = 512) -> np.ndarray:
         """Sums of the negative log probabilities of each text's tokens."""
         n = np.diff(off)
-        text, start = window_starts(n)
         out = np.zeros(len(n))
-        rows = self.classes.inputs(ids)
-        pos = np.arange(CONTEXT)
-        for low in range(0, len(text), step):
-            t, s = text[low : low + step], start[low : low + step]
-            at = s[:, None] + pos
-            there = at < n[t][:, None]
-            at = np.where(there, at + off[:-1][t][:, None], 0)
-            x = np.where(s[:, None] + pos > 0, rows[np.maximum(at - 1, 0)], INPUTS)
-            states, _ = forward(self.params, x)
-            once = there & ((s[:, None] == 0) | (pos >= CONTEXT - STRIDE))
-            goal = ids[at[once]]
-            z = log_classes(self.params, states[once])
-            lp = z[np.arange(len(goal)), self.classes.cls[goal]] + self.classes.logq[goal]
-            out -= np.bincount(np.broadcast_to(t[:, None], once.shape)[once], lp, minlength=len(n))
+        if not len(ids):
+            return out
+        rows = np.concatenate((self.classes.inputs(ids), np.zeros(CONTEXT, np.int64)))
+        rows[1:] = rows[:-1].copy()
+        rows[off[:-1][n > 0]] = INPUTS
+        goal = self.classes.cls[ids]
+        lp = self.classes.logq[ids].astype(np.float64)
+        text, k = ragged(np.zeros(len(n), np.int64), -(-n // STRIDE))
+        for later in (False, True):
+            # positions before the scored ones are the window's head; what lies behind a text's end is seen by nothing scored
+            some = (k > 0) == later
+            head = CONTEXT - STRIDE if later else 0
+            begin = off[:-1][text[some]] + k[some] * STRIDE
+            left = np.minimum(off[1:][text[some]] - begin, STRIDE)
+            for low in range(0, len(begin), step):
+                b, there = begin[low : low + step], np.arange(STRIDE) < left[low : low + step, None]
+                at = (b[:, None] + np.arange(STRIDE))[there]
+                x = rows[(b - head)[:, None] + np.arange(head + STRIDE)]
+                lp[at] += self.log_class(self.states(x, head)[there], goal[at])
+        np.subtract.at(out, np.flatnonzero(n > 0), np.add.reduceat(lp, off[:-1][n > 0]))
         return out
 
 
