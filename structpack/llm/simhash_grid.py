@@ -4,16 +4,17 @@ A document's fingerprint has 128 bits: for each bit, the majority over the docum
 without punctuation at their ends) of that bit of the word's hash. Two documents are near copies when their fingerprints
 differ in at most K bits; groups are the connected components of that relation.
 
-Search. The first 120 bits fall into 6 groups of 10 segments of 2 bits. A segment is mapped to its count of ones, so a
-group becomes a point of {0,1,2}^10. One flipped bit moves one count by one: the Manhattan distance of two points never
-exceeds the Hamming distance of the bits. The grid join finds, group by group, all pairs of points at a Manhattan
-distance of at most 1; pairs at a Hamming distance of up to 6 x 2 - 1 = 11 must be among them (else every group would add
-2 or more), pairs at 12 to K are found with a probability of 0.87 or more. Each candidate is then held against the whole
-128 bits. A cell of the grid takes 5 sums of two segments; a point goes to its own cell and, as a visitor, to the next
-one in each of the 5 directions, so equal and adjacent points always meet exactly once.
-
-Scale. Equal fingerprints are one point, so exact copies cost one row each, once. What is shuffled is 36 rows of 40 bytes
-a distinct fingerprint, in 18,750 cells; inside a cell sorted codes are searched, never all pairs compared, and what a
+Search. The first 120 bits are 60 segments of 2 bits. A segment is mapped to its count of ones. Six groups of ten
+neighbouring segments, and six more of every sixth segment, make points of {0,1,2}^10. One flipped bit moves one count by
+one: the Manhattan distance of two points never exceeds the Hamming distance of the bits. The grid join finds, group by
+group, all pairs of points at a Manhattan distance of at most 1; pairs at a Hamming distance of up to 6 x 2 - 1 = 11 must
+be among them (else each of the first six groups would add 2 or more), pairs at 16 are found with a probability of 0.98,
+at K of 0.84. Each candidate is then held against the whole 128 bits. A cell of the grid takes 5 sums of two segments; a
+point goes to its own cell and, as a visitor, to the next one in each of the 5 directions, so equal and adjacent points
+always meet exactly once.
+
+Scale. Equal fingerprints are one point, so exact copies cost one row each, once. What is shuffled is 72 rows of 30 bytes
+a distinct fingerprint, in 37,500 cells; inside a cell sorted codes are searched, never all pairs compared, and what a
 block finds leaves it as a spanning forest, not as pairs.
 
 Defined results: NULL or blank texts, and texts without a word character, have no fingerprint and are in no group. Rows
@@ -34,9 +35,10 @@ from pyspark.sql import functions as F
 
 from structpack.llm.common import batches_table, components, cut, load, ragged_chunks
 
-K, GROUPS, SEGMENTS, SUMS = 16, 6, 10, 5
+K, GROUPS, SEGMENTS, SUMS = 22, 12, 10, 5
 CHUNK = 2_000_000
-_EDGE = "`^\\s]"
+#: The segments of each group: neighbours first, then every sixth.
+_OF_GROUP = np.concatenate((np.arange(60).reshape(6, 10), np.arange(60).reshape(10, 6).T))
 
 
 def _word_bits(words: list[str]) -> tuple[np.ndarray, np.ndarray]:
@@ -108,9 +110,9 @@ def _fingerprint_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Recor
 
 def _codes(a: np.ndarray, b: np.ndarray, group: np.ndarray | int) -> np.ndarray:
     """(n, 10) popcounts of the segments of a group of each fingerprint."""
-    bits = np.unpackbits(np.stack((a, b), 1).view(np.uint8).reshape(len(a), 16), axis=1)[:, : GROUPS * SEGMENTS * 2]
-    counts = bits.reshape(len(a), GROUPS, SEGMENTS, 2).sum(3, dtype=np.uint8)
-    return counts[np.arange(len(a)), group] if isinstance(group, np.ndarray) else counts[:, group]
+    bits = np.unpackbits(np.stack((a, b), 1).view(np.uint8).reshape(len(a), 16), axis=1)[:, :120]
+    counts = bits[:, ::2] + bits[:, 1::2]
+    return np.take_along_axis(counts, _OF_GROUP[group], 1) if isinstance(group, np.ndarray) else counts[:, _OF_GROUP[group]]
 
 
 _POW3, _POW5 = 3 ** np.arange(SEGMENTS), 5 ** np.arange(SUMS)

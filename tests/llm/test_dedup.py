@@ -82,7 +82,7 @@ def test_simhash_groups_against_brute_force(spark, sf):
 
 def test_simhash_recall_of_pairs_by_distance():
     rng = np.random.default_rng(1)
-    for flips, least in ((6, 1.0), (11, 1.0), (13, 0.9), (16, 0.85)):
+    for flips, least in ((6, 1.0), (11, 1.0), (14, 0.97), (16, 0.95), (22, 0.78)):
         base = rng.integers(0, 2**63, (400, 2), dtype=np.uint64)
         other = base.copy()
         for i in range(400):
