@@ -139,6 +139,8 @@ def shuffled(df: DataFrame, key: list[str], seed: int = 42, parts: int | None =
 def ingest(df: DataFrame, path: str, layout: str, config: IngestConfig = IngestConfig(), key: list[str] | None = None) -> IngestReport:
     """Writes df in a layout and says how long each step took: gather, induce, order, execute."""
     spark: SparkSession = df.sparkSession
+    if config.target_bytes:
+        config = replace(config, psi=psi_for(int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString()), config))
     report = IngestReport(layout, config.psi, path)
     clock = time.perf_counter
 

@@ -333,6 +333,12 @@ def test_pack_buckets():
     assert got[0] != got[1] and sum(got[b] == got[1] for b in (2, 3)) >= 1
 
 
+def test_psi_follows_bytes(spark, posts, tmp_path):
+    assert layout.psi_for(1000, layout.IngestConfig(psi=3, target_bytes=100)) == 10
+    docs = spark.read.parquet("/root/testdata/sf0.001/events.parquet")
+    assert layout.ingest(docs, f"{tmp_path}/b", "even", layout.IngestConfig(psi=2, target_bytes=4000)).psi > 2
+
+
 def test_orders(small):
     cat = small[2]
     keys = ordering.increasing_cardinality(cat)
