@@ -16,7 +16,7 @@ from structpack.nodes import SchemaNodes, dotted
 from structpack.operators import gather
 from structpack.plans import ordering, planner
 from structpack.plans.catalog import PresenceCatalog
-from structpack.plans.tree import Tree
+from structpack.plans.tree import FanOut, Tree
 
 
 @dataclass(frozen=True)
@@ -105,12 +105,31 @@ def manifest(df: DataFrame, nodes: SchemaNodes) -> DataFrame:
     return g.select("bucket", "rows", pick("s").alias("present_paths"), pick("e").alias("all_present_paths"))
 
 
+def planned_manifest(spark: SparkSession, tree: Tree, cat: PresenceCatalog) -> DataFrame:
+    """The manifest by the catalog of the very rows that are written, without reading them again.
+
+    Parts of a fan-out share what any of their rows may hold and what all of them hold: more than each part really has, so
+    skipping stays right; their row counts are the planned ones.
+    """
+    names = [dotted(p) for p in tree.nodes.optional]
+    to = tree.route(cat.bits)
+    shown = {c.id: x.children[0].id for x, _ in tree.walk() if isinstance(x, FanOut) for c in x.children}
+    rows = []
+    for b in tree.buckets():
+        bits = cat.bits[to == shown.get(b.id, b.id)].astype(bool)
+        some, every = bits.any(0), bits.all(0) & bool(len(bits))
+        rows.append((b.id, b.rows, [n for n, x in zip(names, some) if x], [n for n, x in zip(names, every) if x]))
+    return spark.createDataFrame(rows, "bucket int, rows long, present_paths array<string>, all_present_paths array<string>")
+
+
 def write_tree(df: DataFrame, path: str, tree: Tree, cat: PresenceCatalog | None = None, config: IngestConfig = IngestConfig(), mode="overwrite") -> None:
     """Bucket directories, the tree and the manifest below `path`."""
     spark = df.sparkSession
     _writer(routed(df, tree, cat, config), config, mode).partitionBy("bucket").parquet(f"{path}/data")
     tree.save(spark, f"{path}/tree")
-    manifest(spark.read.parquet(f"{path}/data"), tree.nodes).coalesce(1).write.mode("overwrite").parquet(f"{path}/manifest")
+    whole = cat is not None and config.sampler is None and config.max_vectors is None
+    made = planned_manifest(spark, tree, cat) if whole else manifest(spark.read.parquet(f"{path}/data"), tree.nodes)
+    made.coalesce(1).write.mode("overwrite").parquet(f"{path}/manifest")
 
 
 def keys_of(cat: PresenceCatalog, config: IngestConfig):
@@ -140,7 +159,7 @@ def ingest(df: DataFrame, path: str, layout: str, config: IngestConfig = IngestC
     """Writes df in a layout and says how long each step took: gather, induce, order, execute."""
     spark: SparkSession = df.sparkSession
     if config.target_bytes:
-        config = replace(config, psi=psi_for(int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString()), config))
+        config = replace(config, psi=psi_for(int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()), config))
     report = IngestReport(layout, config.psi, path)
     clock = time.perf_counter
 

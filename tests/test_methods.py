@@ -328,6 +328,19 @@ def test_skipping_never_changes_an_answer(spark, posts, tmp_path):
     assert "PartitionFilters: [bucket" in plan.replace("isnotnull(bucket#", "bucket#") or "PartitionFilters" in plan
 
 
+def test_planned_manifest_covers_the_real_one(spark, posts):
+    df, nodes, cat = posts
+    tree = planner.induce(cat, 30, value_term="none")
+    real = {r["bucket"]: r for r in layout.manifest(df.withColumn("bucket", tree.bucket_column()), nodes).collect()}
+    dealt = {c.id for x, _ in tree.walk() if isinstance(x, FanOut) for c in x.children}
+    for r in layout.planned_manifest(spark, tree, cat).collect():
+        if (own := real.get(r["bucket"])) is None:
+            continue
+        assert set(own["present_paths"]) <= set(r["present_paths"]) and set(r["all_present_paths"]) <= set(own["all_present_paths"])
+        if r["bucket"] not in dealt:
+            assert (own["rows"], own["present_paths"], own["all_present_paths"]) == (r["rows"], r["present_paths"], r["all_present_paths"])
+
+
 def test_pack_buckets():
     got = layout.pack_buckets({0: 10, 1: 9, 2: 2, 3: 1}, 2)
     assert got[0] != got[1] and sum(got[b] == got[1] for b in (2, 3)) >= 1
