@@ -210,13 +210,17 @@ def loss_and_gradient(p: dict, x: np.ndarray, target: np.ndarray, mask: np.ndarr
     """Mean negative log probability of the target classes where mask holds, and its gradient."""
     n3, f = forward(p, x)
     flat = n3.reshape(-1, WIDTH)
-    z = log_classes(p, flat)
-    at = np.arange(len(flat))
-    w = mask.ravel().astype(np.float32) / max(1, mask.sum())
-    loss = -float((z[at, target.ravel()] * w).sum())
-    g = np.exp(z)
-    g[at, target.ravel()] -= 1
-    g *= w[:, None]
+    at, goal = np.arange(len(flat)), target.ravel()
+    w = mask.ravel().astype(flat.dtype) / flat.dtype.type(max(1, mask.sum()))
+    g = flat @ p["U"]
+    g += p["b"]
+    g -= g.max(1, keepdims=True)
+    own = g[at, goal]
+    np.exp(g, out=g)
+    total = g.sum(1)
+    loss = -float(((own - np.log(total)) * w).sum())
+    g *= (w / total)[:, None]
+    g[at, goal] -= w
     d = {"U": flat.T @ g, "b": g.sum(0)}
     g3 = _norm_back((g @ p["U"].T).reshape(n3.shape), f["n3"], f["r3"])
     gm = (g3.reshape(-1, WIDTH) @ p["B"].T) * (f["m"] > 0)
@@ -304,9 +308,10 @@ class Model:
         p = params
         self.q = p["Q"][:, :WIDTH] * np.float32(WIDTH**-0.5)
         self.kv = np.ascontiguousarray(p["Q"][:, WIDTH:])
+        self.weight = np.exp(p["b"])
         # inputs of both products have the length sqrt(WIDTH): these bounds hold for any text
         self.most_s = WIDTH * np.linalg.norm(self.q.astype(float) @ p["Q"][:, WIDTH : 2 * WIDTH].T, 2)
-        self.most_z = WIDTH**0.5 * np.linalg.norm(p["U"].astype(float), axis=0).max() + np.abs(p["b"]).max()
+        self.most_z = WIDTH**0.5 * np.linalg.norm(p["U"].astype(float), axis=0).max()
 
     def states(self, x: np.ndarray, first: int) -> np.ndarray:
         """forward()'s states at positions from `first` on."""
@@ -337,13 +342,12 @@ class Model:
 
     def log_class(self, states: np.ndarray, goal: np.ndarray) -> np.ndarray:
         """Log probabilities of the given class of each state."""
-        if self.most_z > 80:
+        if self.most_z > 60 or np.abs(self.params["b"]).max() > 20:
             return log_classes(self.params, states)[np.arange(len(goal)), goal]
         z = states @ self.params["U"]
-        z += self.params["b"]
-        own = z[np.arange(len(goal)), goal]
+        own = z[np.arange(len(goal)), goal] + self.params["b"][goal]
         np.exp(z, out=z)
-        return own - np.log(z @ np.ones(CLASSES, np.float32))
+        return own - np.log(z @ self.weight)
 
     def score(self, ids: np.ndarray, off: np.ndarray, step: int = 512) -> np.ndarray:
         """Sums of the negative log probabilities of each text's tokens."""
