@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from structpack.llm.common import batches_table, load
+from structpack.llm.common import batches_table, cut, load
 from structpack.llm.source_mix import words
 
 CAPACITY, SHARD_PIECES = 4096, 50_000
@@ -158,6 +158,7 @@ def packed(docs: DataFrame, text="text", doc_id="doc_id", capacity=CAPACITY, sha
     """(bin_id, doc_id, piece, start, length, offset): where tokens start..start+length of a document lie."""
     t = F.col(f"`{text}`")
     base = docs.select(F.col(f"`{doc_id}`").cast("long").alias("doc_id"), F.xxhash64(t).alias("key"), words(t).alias("n")).filter("n > 0")
+    base = cut(base)  # texts are read once; what is left of a document is 24 bytes
     starts = F.explode(F.sequence(F.lit(0).cast("long"), F.col("n") - 1, F.lit(capacity).cast("long"))).alias("start")
     pieces = base.select("doc_id", "key", "n", starts)
     pieces = pieces.select("doc_id", "key", "start", F.floor(F.col("start") / capacity).cast("int").alias("piece"), F.least(F.col("n") - F.col("start"), F.lit(capacity).cast("long")).alias("length"))
