@@ -17,7 +17,7 @@ from pyspark.sql import functions as F
 
 from structpack.llm.common import cut, load, text_key
 
-MAX_SHARE, MIN_DOCS, MIN_KEPT = 0.005, 20, 0.5
+MAX_SHARE, MIN_DOCS, MIN_KEPT = 0.005, 20, 0.2
 #: Frequent lines are sent to all executors up to so many; beyond it a join by document replaces that.
 BROADCAST_LINES = 500_000
 
