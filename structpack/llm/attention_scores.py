@@ -3,8 +3,10 @@
 Texts are cut at spaces, and each piece (with the space before it) is encoded by a public byte-level BPE vocabulary; a
 batch's distinct pieces are encoded once. One pass over the whole corpus counts all subword ids and, from every document,
 draws training windows by hash (a fixed share of all windows, so the training set grows with the corpus). Ids are ranked by
-count: the most frequent ones are classes of their own, the others form classes of about equal mass. The model predicts
-the class from the context, and the counts give the id inside its class.
+count: the most frequent ones are classes of their own, the others form classes of about equal mass. Every id that occurs
+has an input row of its own. The model predicts the class from the context and, by a second softmax over the class's ids,
+the id inside its class from the same state; that one starts at the shares of the counts. Ids that don't occur in the
+corpus share an input row and keep the probability of their counts.
 
 The model is one block of masked attention and a two-layer perceptron. It is trained by rounds of local Adam steps, one
 task for so many windows, whose parameters are averaged between rounds; wall time doesn't grow with the corpus.
@@ -34,7 +36,8 @@ from structpack.llm.common import batches_table, cut, load, ragged
 VOCABULARY = "/opt/tokenizers/byte_bpe_multi_50k.tiktoken"
 PATTERN = r"'(?:[sdmt]|ll|ve|re)| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 CONTEXT, STRIDE, WIDTH, HIDDEN = 32, 16, 16, 32
-INPUTS, SINGLE, CLASSES = 1024, 96, 128
+#: INPUTS: ids of a model that is made for no particular corpus.
+INPUTS, SINGLE, CLASSES = 50_304, 96, 128
 TRAIN_SHARE, TASK_WINDOWS, ROUNDS, BATCH, RATE, SEED = 1 / 32, 16_384, 2, 64, 4e-3, 7
 
 
@@ -132,13 +135,14 @@ def _gather_batches(subwords: Subwords, share: float):
 
 
 class Classes:
-    """Ranks, classes and in-class log probabilities of ids, from their counts."""
+    """Ranks, classes and in-class log probabilities of ids, from their counts. A class's ids are neighbours by rank."""
 
     def __init__(self, counts: np.ndarray):
         n = len(counts)
         order = np.argsort(-counts, kind="stable")
         self.rank = np.empty(n, np.int32)
-        self.rank[order] = np.minimum(np.arange(n), INPUTS - 1)
+        self.rank[order] = np.arange(n)
+        self.seen = int(np.count_nonzero(counts))
         mass = counts[order] + 1.0
         single = min(SINGLE, n)
         by_rank = np.arange(n)
@@ -150,20 +154,60 @@ class Classes:
         total = np.bincount(self.cls, counts + 1.0, minlength=CLASSES)
         self.logq = np.log((counts + 1.0) / total[self.cls]).astype(np.float32)
         self.unigram = np.log((counts + 1.0) / (counts + 1.0).sum()).astype(np.float32)
+        # by class: the ranks of its ids that occur, and the share of those that don't
+        self.ranked = self.logq[order]
+        last = np.searchsorted(by_rank, np.arange(CLASSES), side="right")
+        self.first = np.minimum(np.searchsorted(by_rank, np.arange(CLASSES)), self.seen)
+        self.last = np.minimum(last, self.seen)
+        unseen = np.bincount(by_rank[self.seen :], minlength=CLASSES)
+        with np.errstate(divide="ignore", invalid="ignore"):
+            self.unseen = np.log(unseen / total).astype(np.float32)
+        self.shared = (self.last > self.first) & (self.last - self.first + unseen > 1)
 
     def inputs(self, ids: np.ndarray) -> np.ndarray:
-        """Rows of the input table; -1, the start of a text, has the last one."""
-        return np.where(ids < 0, INPUTS, self.rank[ids])
+        """Rows of the input table: 0 for -1, the start of a text, then ids by rank, then the row of ids that don't occur."""
+        return np.where(ids < 0, 0, np.minimum(self.rank[ids], self.seen) + 1)
+
+    def inside(self, W: np.ndarray, states: np.ndarray, ids: np.ndarray, w=None, gs=None, gW=None) -> np.ndarray:
+        """Log probabilities of ids inside their classes; with weights w, the gradients of their negative sum are added to
+        those of the states and of W."""
+        lp = self.logq[ids].astype(np.float64)
+        cls = self.cls[ids]
+        at = np.flatnonzero(self.shared[cls] if w is None else self.shared[cls] & (w > 0))
+        at = at[np.argsort(cls[at].astype(np.uint8), kind="stable")]
+        ends = np.cumsum(np.bincount(cls[at], minlength=CLASSES))
+        for c in np.unique(cls[at]):
+            some = at[ends[c - 1] if c else 0 : ends[c]]
+            low, high = self.first[c], self.last[c]
+            x, row = states[some], np.arange(len(some))
+            z = x @ W[low:high].T
+            z += self.ranked[low:high]
+            place = self.rank[ids[some]] - low
+            known = place < high - low
+            own = np.where(known, z[row, np.minimum(place, high - low - 1)], lp[some])
+            top = np.maximum(z.max(1), self.unseen[c])
+            z -= top[:, None]
+            np.exp(z, out=z)
+            total = z.sum(1) + np.exp(self.unseen[c] - top)
+            lp[some] = own - top - np.log(total)
+            if w is not None:
+                z *= (w[some] / total)[:, None]
+                z[row[known], place[known]] -= w[some[known]]
+                gs[some] += z @ W[low:high]
+                gW[low:high] += z.T @ x
+        return lp
 
 
 # ---- the model
 
 
-def fresh(seed: int = SEED) -> dict[str, np.ndarray]:
+def fresh(seed: int = SEED, seen: int = INPUTS) -> dict[str, np.ndarray]:
+    """Parameters for a corpus in which `seen` ids occur."""
     r = np.random.default_rng(seed)
-    shapes = {"E": (INPUTS + 1, WIDTH), "P": (CONTEXT, WIDTH), "Q": (WIDTH, 3 * WIDTH), "O": (WIDTH, WIDTH), "A": (WIDTH, HIDDEN), "B": (HIDDEN, WIDTH), "U": (WIDTH, CLASSES)}
+    shapes = {"E": (seen + 2, WIDTH), "P": (CONTEXT, WIDTH), "Q": (WIDTH, 3 * WIDTH), "O": (WIDTH, WIDTH), "A": (WIDTH, HIDDEN), "B": (HIDDEN, WIDTH), "U": (WIDTH, CLASSES)}
     p = {k: (r.standard_normal(s) * (0.3 if k == "E" else 0.05 if k == "P" else s[0] ** -0.5)).astype(np.float32) for k, s in shapes.items()}
-    return p | {"U": p["U"] * 0.1, "b": np.zeros(CLASSES, np.float32)}
+    p["E"][-1] = 0  # ids that don't occur: never trained
+    return p | {"U": p["U"] * 0.1, "b": np.zeros(CLASSES, np.float32), "W": np.zeros((seen, WIDTH), np.float32)}
 
 
 def _norm(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -206,8 +250,8 @@ def log_classes(p: dict, states: np.ndarray) -> np.ndarray:
     return z
 
 
-def loss_and_gradient(p: dict, x: np.ndarray, target: np.ndarray, mask: np.ndarray) -> tuple[float, dict]:
-    """Mean negative log probability of the target classes where mask holds, and its gradient."""
+def loss_and_gradient(p: dict, x: np.ndarray, target: np.ndarray, mask: np.ndarray, classes: Classes | None = None, ids: np.ndarray | None = None) -> tuple[float, dict]:
+    """Mean negative log probability of the target classes where mask holds, and its gradient; with classes, of the ids."""
     n3, f = forward(p, x)
     flat = n3.reshape(-1, WIDTH)
     at, goal = np.arange(len(flat)), target.ravel()
@@ -222,7 +266,11 @@ def loss_and_gradient(p: dict, x: np.ndarray, target: np.ndarray, mask: np.ndarr
     g *= (w / total)[:, None]
     g[at, goal] -= w
     d = {"U": flat.T @ g, "b": g.sum(0)}
-    g3 = _norm_back((g @ p["U"].T).reshape(n3.shape), f["n3"], f["r3"])
+    gz = g @ p["U"].T
+    d["W"] = np.zeros_like(p["W"])
+    if classes is not None:
+        loss -= float((classes.inside(p["W"], flat, ids.ravel(), w, gz, d["W"]) * w).sum())
+    g3 = _norm_back(gz.reshape(n3.shape), f["n3"], f["r3"])
     gm = (g3.reshape(-1, WIDTH) @ p["B"].T) * (f["m"] > 0)
     d["B"] = f["m"].T @ g3.reshape(-1, WIDTH)
     d["A"] = f["n2"].reshape(-1, WIDTH).T @ gm
@@ -254,12 +302,18 @@ def train(p: dict, classes: Classes, windows: list[np.ndarray], seed: int) -> tu
         for i, w in enumerate(some):
             ids[i, : len(w)] = w
         mask = np.arange(CONTEXT) < n[:, None]
-        loss, g = loss_and_gradient(p, classes.inputs(ids[:, :-1]), np.where(mask, classes.cls[ids[:, 1:]], 0), mask)
+        goal = np.where(mask, ids[:, 1:], 0)
+        rows, x = np.unique(classes.inputs(ids[:, :-1]), return_inverse=True)
+        loss, g = loss_and_gradient(p | {"E": p["E"][rows]}, x.reshape(goal.shape), classes.cls[goal], mask, classes, goal)
         losses.append(loss)
         for k in p:
-            m[k] += 0.1 * (g[k] - m[k])
-            s[k] += 0.01 * (g[k] ** 2 - s[k])
-            p[k] -= np.float32(RATE) * (m[k] / (1 - 0.9**t)) / (np.sqrt(s[k] / (1 - 0.99**t)) + 1e-8)
+            at = rows if k == "E" else slice(None)  # input rows move when they are met
+            mk, sk = m[k][at], s[k][at]
+            mk += np.float32(0.1) * (g[k] - mk)
+            sk += np.float32(0.01) * (g[k] ** 2 - sk)
+            if k == "E":
+                m[k][at], s[k][at] = mk, sk
+            p[k][at] -= np.float32(RATE) * (mk / (1 - 0.9**t)) / (np.sqrt(sk / (1 - 0.99**t)) + np.float32(1e-8))
     return p, float(np.mean(losses)) if losses else 0.0
 
 
@@ -267,9 +321,9 @@ def flatten(p: dict) -> np.ndarray:
     return np.concatenate([p[k].ravel() for k in sorted(p)])
 
 
-def unflatten(x: np.ndarray) -> dict:
+def unflatten(x: np.ndarray, like: dict) -> dict:
     out, at = {}, 0
-    for k, v in sorted(fresh().items()):
+    for k, v in sorted(like.items()):
         out[k] = x[at : at + v.size].reshape(v.shape).astype(np.float32)
         at += v.size
     return out
@@ -357,9 +411,9 @@ class Model:
             return out
         rows = np.concatenate((self.classes.inputs(ids), np.zeros(CONTEXT, np.int64)))
         rows[1:] = rows[:-1].copy()
-        rows[off[:-1][n > 0]] = INPUTS
+        rows[off[:-1][n > 0]] = 0
         goal = self.classes.cls[ids]
-        lp = self.classes.logq[ids].astype(np.float64)
+        lp = np.zeros(len(ids))
         text, k = ragged(np.zeros(len(n), np.int64), -(-n // STRIDE))
         for later in (False, True):
             # positions before the scored ones are the window's head; what lies behind a text's end is seen by nothing scored
@@ -371,7 +425,8 @@ class Model:
                 b, there = begin[low : low + step], np.arange(STRIDE) < left[low : low + step, None]
                 at = (b[:, None] + np.arange(STRIDE))[there]
                 x = rows[(b - head)[:, None] + np.arange(head + STRIDE)]
-                lp[at] += self.log_class(self.states(x, head)[there], goal[at])
+                states = self.states(x, head)[there]
+                lp[at] = self.log_class(states, goal[at]) + self.classes.inside(self.params["W"], states, ids[at])
         np.subtract.at(out, np.flatnonzero(n > 0), np.add.reduceat(lp, off[:-1][n > 0]))
         return out
 
@@ -389,17 +444,17 @@ def fit(docs: DataFrame, text="text", vocabulary=VOCABULARY, share=TRAIN_SHARE,
     classes = Classes(counts)
     windows = gathered.filter("kind = 1").select("key", "ids")
     tasks = max(1, math.ceil(windows.count() / task_windows))
-    params, losses = fresh(), []
+    params, losses = fresh(seen=classes.seen), []
     for r in range(rounds):
         parts = windows.repartition(tasks, F.xxhash64(F.lit(r), "key")).mapInArrow(_train_batches(params, classes, SEED + r), "weight double, loss double, p array<float>")
-        if tasks > 64:
+        if tasks > 8:
             parts = parts.repartition(math.isqrt(tasks)).mapInArrow(_mean_batches, parts.schema)
         got = parts.toArrow()
         if got.num_rows:
             mean = next(_mean_batches(iter(got.to_batches())))
             if got.num_rows > 1:
                 mean = next(_mean_batches(iter(got.combine_chunks().to_batches())))
-            params = unflatten(mean.column(2)[0].values.to_numpy())
+            params = unflatten(mean.column(2)[0].values.to_numpy(), params)
             losses.append(mean.column(1)[0].as_py())
     return subwords, Model(params, classes, losses)
 

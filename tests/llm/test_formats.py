@@ -371,3 +371,36 @@ def test_scores_edge_cases(spark):
     assert got[2, 0] is None and got[3, 0] is None and got[1, 3] > 0 and got[None, 50_000] > 0
     empty = docs(spark, [])
     assert at.scores(empty, *at.fit(empty)).count() == 0
+
+
+def test_every_id_has_its_row_and_is_predicted_from_context():
+    counts = np.concatenate((np.arange(3000, 0, -1), np.zeros(500, int)))
+    c = at.Classes(counts)
+    assert len(np.unique(c.inputs(np.arange(3000)))) == 3000 and len(np.unique(c.inputs(np.arange(3000, 3500)))) == 1
+    rng = np.random.default_rng(0)
+    W = rng.standard_normal((c.seen, at.WIDTH))
+    state = rng.standard_normal((1, at.WIDTH))
+    for k in np.unique(c.cls):  # inside each class the probabilities sum to one, whatever the context
+        ids = np.flatnonzero(c.cls == k)
+        assert np.exp(c.inside(W, np.repeat(state, len(ids), 0), ids)).sum() == pytest.approx(1, rel=1e-5)
+    p = {k: v.astype(np.float64) for k, v in at.fresh(1, c.seen).items()} | {"W": 0.1 * W}
+    x, ids = rng.integers(0, 50, (3, at.CONTEXT)), rng.integers(0, 3500, (3, at.CONTEXT))
+    mask = np.arange(at.CONTEXT) < np.array([at.CONTEXT, 5, 1])[:, None]
+    loss = lambda: at.loss_and_gradient(p, x, c.cls[ids], mask, c, ids)
+    g = loss()[1]
+    hit = [(k, tuple(rng.integers(0, n) for n in p[k].shape)) for k in "UBAQ"] + [("W", (c.rank[i], 3)) for i in ids[0][c.shared[c.cls[ids[0]]] & (c.rank[ids[0]] < c.seen)][:4]]
+    for k, i in hit:
+        old = p[k][i]
+        p[k][i] = old + 1e-5
+        up = loss()[0]
+        p[k][i] = old - 1e-5
+        down = loss()[0]
+        p[k][i] = old
+        assert g[k][i] == pytest.approx((up - down) / 2e-5, rel=1e-3, abs=1e-7), k
+    # two ids of one class that follow two different words: counts can't tell them apart, the context does
+    a, b = np.flatnonzero(c.cls == 110)[:2]
+    windows = [np.array([-1] + [0, a, 1, b] * 8) for _ in range(6000)]
+    q, _ = at.train(at.fresh(1, c.seen), c, windows, 0)
+    m = at.Model(q, c, [])
+    right, wrong = (m.score(np.array(s * 6, np.int32), np.array([0, 24]))[0] for s in ([0, a, 1, b], [0, b, 1, a]))
+    assert right < wrong - 24
