@@ -1,15 +1,15 @@
 """Language-model scores from a small causal self-attention model, trained here in numpy.
 
 Texts are cut at spaces, and each piece (with the space before it) is encoded by a public byte-level BPE vocabulary; a
-batch's distinct pieces are encoded once. One pass over the whole corpus counts all subword ids and, from every document,
-draws training windows by hash (a fixed share of all windows, so the training set grows with the corpus). Ids are ranked by
+batch's distinct pieces are encoded once. One pass over the whole corpus counts all subword ids. Ids are ranked by
 count: the most frequent ones are classes of their own, the others form classes of about equal mass. Every id that occurs
 has an input row of its own. The model predicts the class from the context and, by a second softmax over the class's ids,
 the id inside its class from the same state; that one starts at the shares of the counts. Ids that don't occur in the
 corpus share an input row and keep the probability of their counts.
 
-The model is one block of masked attention and a two-layer perceptron. It is trained by rounds of local Adam steps, one
-task for so many windows, whose parameters are averaged between rounds; wall time doesn't grow with the corpus.
+The model is one block of masked attention and a two-layer perceptron. Every window of every document trains it once:
+documents are dealt to rounds by hash, and inside a round to tasks of so many windows, which take local Adam steps on their
+windows in random order; parameters are averaged between rounds. A share below one draws windows by hash instead.
 
 Scoring covers whole texts with windows of CONTEXT tokens that overlap by CONTEXT - STRIDE; a token is scored in
 the one window in which it is among the last STRIDE (or in the first window of its text), with at least CONTEXT - STRIDE
@@ -31,14 +31,14 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from structpack.llm.common import batches_table, cut, load, ragged
+from structpack.llm.common import batches_table, load, ragged
 
 VOCABULARY = "/opt/tokenizers/byte_bpe_multi_50k.tiktoken"
 PATTERN = r"'(?:[sdmt]|ll|ve|re)| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 CONTEXT, STRIDE, WIDTH, HIDDEN = 32, 16, 16, 32
 #: INPUTS: ids of a model that is made for no particular corpus.
 INPUTS, SINGLE, CLASSES = 50_304, 96, 128
-TRAIN_SHARE, TASK_WINDOWS, ROUNDS, BATCH, RATE, SEED = 1 / 32, 16_384, 2, 64, 4e-3, 7
+TRAIN_SHARE, TASK_WINDOWS, ROUNDS, BATCH, RATE, SEED = 1.0, 262_144, 2, 64, 4e-3, 7
 
 
 # ---- subwords
@@ -100,10 +100,33 @@ def window_starts(n: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 # ---- what is gathered from the corpus
 
 
+def drawn(keys: np.ndarray, off: np.ndarray, share: float) -> tuple[np.ndarray, np.ndarray]:
+    """(text, start) of the windows that train: all, or a share of them by hash."""
+    text, start = window_starts(np.diff(off))
+    if share >= 1:
+        return text, start
+    key = keys[text].view(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + start.astype(np.uint64) * np.uint64(0xC2B2AE3D27D4EB4F)
+    key ^= key >> np.uint64(29)
+    key *= np.uint64(0xBF58476D1CE4E5B9)
+    key ^= key >> np.uint64(32)
+    some = key < np.uint64(share * (2**64 - 2048))
+    return text[some], start[some]
+
+
+def training_windows(subwords: Subwords, texts: pa.Array, keys: np.ndarray, share: float) -> list[np.ndarray]:
+    """The ids of each window that trains, with the id before its first (-1 at a text's start)."""
+    ids, off = subwords.encode(texts)
+    text, start = drawn(keys, off, share)
+    flat = np.insert(ids, off[:-1], -1)
+    first = off[text] + text + start
+    last = np.minimum(first + CONTEXT + 1, off[text + 1] + text + 1)
+    return [flat[a:b] for a, b in zip(first, last)]
+
+
 def _gather_batches(subwords: Subwords, share: float):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """(kind 0, id, count) for a task's whole text; (kind 1, key, 0, ids) for each training window with the id before it."""
-        counts = np.zeros(0, np.int64)
+        """(id, count) for a task's whole text, and (-1, windows that train)."""
+        counts, windows = np.zeros(0, np.int64), 0
         for b in batches:
             for low in range(0, b.num_rows, 5000):
                 part = b.slice(low, 5000)
@@ -111,25 +134,9 @@ def _gather_batches(subwords: Subwords, share: float):
                 seen = np.bincount(ids, minlength=len(counts)).astype(np.int64)
                 seen[: len(counts)] += counts
                 counts = seen
-                text, start = window_starts(np.diff(off))
-                key = part.column(1).to_numpy()[text].view(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + start.astype(np.uint64) * np.uint64(0xC2B2AE3D27D4EB4F)
-                key ^= key >> np.uint64(29)
-                key *= np.uint64(0xBF58476D1CE4E5B9)
-                key ^= key >> np.uint64(32)
-                drawn = np.flatnonzero(key < np.uint64(min(share, 1.0) * (2**64 - 2048)))
-                if len(drawn):
-                    first = off[:-1][text[drawn]] + start[drawn]
-                    last = np.minimum(first + CONTEXT, off[1:][text[drawn]])
-                    before = np.where(start[drawn] > 0, ids[np.maximum(first - 1, 0)], -1)
-                    row, at = ragged(first - 1, last)
-                    flat = ids[at]
-                    heads = np.concatenate(([0], np.cumsum(last - first + 1)[:-1]))
-                    flat[heads] = before
-                    offsets = np.append(heads, len(flat)).astype(np.int32)
-                    n = len(drawn)
-                    yield pa.RecordBatch.from_arrays([pa.array(np.ones(n, np.int32)), pa.array(key[drawn].view(np.int64)), pa.array(np.zeros(n, np.int64)), pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat))], names=["kind", "key", "n", "ids"])
+                windows += len(drawn(part.column(1).to_numpy(), off, share)[0])
         some = np.flatnonzero(counts)
-        yield pa.RecordBatch.from_arrays([pa.array(np.zeros(len(some), np.int32)), pa.array(some), pa.array(counts[some]), pa.nulls(len(some), pa.list_(pa.int32()))], names=["kind", "key", "n", "ids"])
+        yield pa.RecordBatch.from_arrays([pa.array(np.append(some, -1)), pa.array(np.append(counts[some], windows))], names=["key", "n"])
 
     return run
 
@@ -329,16 +336,17 @@ def unflatten(x: np.ndarray, like: dict) -> dict:
     return out
 
 
-def _train_batches(p: dict, classes: Classes, seed: int):
+def _train_batches(subwords: Subwords, p: dict, classes: Classes, seed: int, share: float):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         t = batches_table(batches)
         if t is None:
             return
-        t = t.sort_by("key").combine_chunks()
-        lists = t["ids"].chunk(0) if isinstance(t["ids"], pa.ChunkedArray) else t["ids"]
-        off, flat = lists.offsets.to_numpy(), lists.values.to_numpy()
-        new, loss = train(p, classes, [flat[a:b] for a, b in zip(off[:-1], off[1:])], seed)
-        yield pa.RecordBatch.from_arrays([pa.array([float(t.num_rows)]), pa.array([loss]), pa.array([flatten(new)], pa.list_(pa.float32()))], names=["weight", "loss", "p"])
+        t = t.sort_by("key")
+        windows = [w for b in t.to_batches(5000) for w in training_windows(subwords, b.column("text"), b.column("key").to_numpy(), share)]
+        if not windows:
+            return
+        new, loss = train(p, classes, windows, seed)
+        yield pa.RecordBatch.from_arrays([pa.array([float(len(windows))]), pa.array([loss]), pa.array([flatten(new)], pa.list_(pa.float32()))], names=["weight", "loss", "p"])
 
     return run
 
@@ -357,8 +365,8 @@ class Model:
     """Scoring with trained parameters. A window is taken apart into what it scores (its last STRIDE positions, or the first
     ones of a text) and what these see: states are computed for the former only, keys and values for both."""
 
-    def __init__(self, params: dict, classes: Classes, losses: list[float]):
-        self.params, self.classes, self.losses = params, classes, losses
+    def __init__(self, params: dict, classes: Classes, losses: list[float], trained: int = 0):
+        self.params, self.classes, self.losses, self.trained = params, classes, losses, trained
         p = params
         self.q = p["Q"][:, :WIDTH] * np.float32(WIDTH**-0.5)
         self.kv = np.ascontiguousarray(p["Q"][:, WIDTH:])
@@ -437,16 +445,17 @@ def fit(docs: DataFrame, text="text", vocabulary=VOCABULARY, share=TRAIN_SHARE,
         subwords = Subwords(f.read())
     size = max(int(x.split()[1]) for x in subwords.lines.splitlines() if x) + 1
     t = F.col(f"`{text}`")
-    gathered = cut(docs.select(t.cast("string").alias("text"), F.xxhash64(t).alias("key")).filter("text <> ''").mapInArrow(_gather_batches(subwords, share), "kind int, key long, n long, ids array<int>"))
+    two = docs.select(t.cast("string").alias("text"), F.xxhash64(t).alias("key")).filter("text <> ''")
+    seen = two.mapInArrow(_gather_batches(subwords, share), "key long, n long").groupBy("key").agg(F.sum("n").alias("n")).toPandas()  # at most a row for each id of the vocabulary
     counts = np.zeros(size, np.int64)
-    seen = gathered.filter("kind = 0").groupBy("key").agg(F.sum("n").alias("n")).toPandas()  # at most a row for each id of the vocabulary
-    counts[seen["key"]] = seen["n"]
+    known = seen[seen["key"] >= 0]
+    counts[known["key"]] = known["n"]
     classes = Classes(counts)
-    windows = gathered.filter("kind = 1").select("key", "ids")
-    tasks = max(1, math.ceil(windows.count() / task_windows))
-    params, losses = fresh(seen=classes.seen), []
+    tasks = max(1, math.ceil(seen["n"][seen["key"] < 0].sum() / rounds / task_windows))
+    params, losses, trained = fresh(seen=classes.seen), [], 0
     for r in range(rounds):
-        parts = windows.repartition(tasks, F.xxhash64(F.lit(r), "key")).mapInArrow(_train_batches(params, classes, SEED + r), "weight double, loss double, p array<float>")
+        mine = two.filter(F.pmod(F.xxhash64(F.lit("round"), "key"), F.lit(rounds)) == r)
+        parts = mine.repartition(tasks, F.xxhash64(F.lit(r), "key")).mapInArrow(_train_batches(subwords, params, classes, SEED + r, share), "weight double, loss double, p array<float>")
         if tasks > 8:
             parts = parts.repartition(math.isqrt(tasks)).mapInArrow(_mean_batches, parts.schema)
         got = parts.toArrow()
@@ -456,7 +465,8 @@ def fit(docs: DataFrame, text="text", vocabulary=VOCABULARY, share=TRAIN_SHARE,
                 mean = next(_mean_batches(iter(got.combine_chunks().to_batches())))
             params = unflatten(mean.column(2)[0].values.to_numpy(), params)
             losses.append(mean.column(1)[0].as_py())
-    return subwords, Model(params, classes, losses)
+            trained += int(mean.column(0)[0].as_py())
+    return subwords, Model(params, classes, losses, trained)
 
 
 def _score_batches(subwords: Subwords, model: Model):

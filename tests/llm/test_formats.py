@@ -404,3 +404,13 @@ def test_every_id_has_its_row_and_is_predicted_from_context():
     m = at.Model(q, c, [])
     right, wrong = (m.score(np.array(s * 6, np.int32), np.array([0, 24]))[0] for s in ([0, a, 1, b], [0, b, 1, a]))
     assert right < wrong - 24
+
+
+def test_all_windows_train_once(spark, sf, subwords):
+    d = load(spark, sf, "documents").select("doc_id", "text").union(docs(spark, [(-1, "one rare source " * 30, "rare")]).select("doc_id", "text"))
+    _, off = subwords.encode(pa.array(d.toPandas()["text"]))
+    assert at.fit(d)[1].trained == at.fit(d, task_windows=100)[1].trained == len(at.window_starts(np.diff(off))[0])
+    got = at.training_windows(subwords, pa.array(["some words " * 40, "", "x"]), np.array([1, 2, 3]), 1.0)
+    ids, off = subwords.encode(pa.array(["some words " * 40, "", "x"]))
+    own = np.concatenate(([-1], ids[: off[1]]))
+    assert [w.tolist() for w in got] == [own[s : s + 33].tolist() for s in at.window_starts(np.diff(off[:2]))[1]] + [[-1, int(ids[-1])]]
