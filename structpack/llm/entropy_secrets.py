@@ -3,7 +3,8 @@
 Candidate strings are runs of at least 16 characters of A-Z a-z 0-9 + / _ - = that hold a digit. Inside a candidate the
 maximal runs of each character class are taken, a window slides over each run, and its Shannon entropy is kept up to date
 from the two counts that change with a step. A run is a finding when its best window reaches the class's threshold and
-the run has the kinds of characters that the class asks for. Of classes that match overlapping places the first in
+the run has the kinds of characters that the class asks for. A run between a class's least length and its window is one
+window, and its threshold falls with the logarithm of its length. Of classes that match overlapping places the first in
 CLASSES wins. Allow-listed strings (UUIDs, alphabets, placeholders, listed digests) are suppressed, and a finding reports a
 mask and a digest, never the secret.
 
@@ -32,12 +33,21 @@ class CharClass(NamedTuple):
     window: int
     bits: float
     needs: tuple[str, ...]
+    least: int | None = None  # the window if None
+
+    def window_of(self, size: int) -> tuple[int, float]:
+        """Width and threshold of the window for a run of that size; (0, 0) if it is too short."""
+        if size < (self.least or self.window):
+            return 0, 0.0
+        width = min(size, self.window)
+        return width, self.bits * math.log2(width) / math.log2(self.window)
 
 
 CLASSES = (
     CharClass("hex", "[0-9a-f]+|[0-9A-F]+", 16, 2.75, ("[0-9]", "[A-Fa-f]")),
     CharClass("upper", "[A-Z0-9]+", 16, 3.1, ("[0-9]", "[A-Z]")),
-    CharClass("mixed", "[A-Za-z0-9+/_-]+", 20, 3.75, ("[0-9]", "[A-Z]", "[a-z]")),
+    CharClass("mixed", "[A-Za-z0-9+/_-]+", 20, 3.75, ("[0-9]", "[A-Z]", "[a-z]"), 16),
+    CharClass("lower", "[a-z0-9]+", 16, 3.3, ("[0-9]", "[a-z]")),  # last: part of a mixed key is not a key
 )
 CANDIDATE = r"(?<![A-Za-z0-9+/_=-])[A-Za-z0-9+/_=-]{16,}"
 ALLOWED = (
@@ -91,11 +101,12 @@ class Scanner:
             for c, runs, needs in self.classes:
                 for r in runs.finditer(s):
                     low, high = r.span()
-                    if high - low < c.window or any(low < b and a < high for a, b in taken):
+                    width, least_bits = c.window_of(high - low)
+                    if not width or any(low < b and a < high for a, b in taken):
                         continue
                     run = r.group()
-                    bits, _ = best_window(run, c.window)
-                    if bits < c.bits or not all(n.search(run) for n in needs) or self.allowed and self.allowed.fullmatch(run):
+                    bits, _ = best_window(run, width)
+                    if bits < least_bits or not all(n.search(run) for n in needs) or self.allowed and self.allowed.fullmatch(run):
                         continue
                     digest = hashlib.sha256(run.encode()).hexdigest()
                     taken.append((low, high))

@@ -52,6 +52,17 @@ def test_secrets(spark):
     assert es.scan(docs(spark, [])).count() == 0
 
 
+def test_secrets_of_lower_case_and_short_mixed_keys():
+    lower, short = "k3j9x7q2m5v8z1p4t6w0yhr2n8g5l7s1", "aB3dE5gH7jK9mN1pQ"
+    found = lambda t: [(t[f[0] : f[1]], f[2]) for f in es.Scanner().scan(t)]
+    assert found(f"key {lower}, sk-{lower}; {lower[:16]}") == [(lower, "lower"), (lower, "lower"), (lower[:16], "lower")]
+    for n in range(16, len(short) + 1):
+        assert found(f"token={short[:n]}.") == [(short[:n], "mixed")]
+    both = "Zq" + lower[:20] + "XW7"
+    assert found(both) == [(both, "mixed")]
+    assert found(f"{short[:15]} {lower[:15]} aaaaBBBB1111aaaa aaaabbbb1111aaaa thequestionnumber 4785380592391139") == []
+
+
 def test_secrets_whole_table_against_plain_loop(spark, sf):
     d = load(spark, sf.replace("sf0.001", "sf0.01"), "documents")
     s = es.Scanner()
