@@ -29,7 +29,7 @@ class IngestConfig:
     stop: str = "size"
     sampler: object = None
     order: str = "none"
-    max_keys: int | None = 24
+    max_keys: int | None = None
     ndv: str | None = "hll"
     rsd: float = 0.05
     mode: str = "hash"

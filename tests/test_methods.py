@@ -403,3 +403,12 @@ def test_streamed_rows_are_stored_once(spark, sf):
     got = {r["event_type"]: r["n"] for r in stream.stream_ingest_equals_batch(spark, sf).collect()}
     want = {r["event_type"]: r["count"] for r in spark.read.parquet(f"{sf}/events.parquet").groupBy("event_type").count().collect()}
     assert got == want
+
+
+def test_sorted_layouts_use_all_keys(spark, sf):
+    df = collection(spark, sf, "shop_star")
+    cat = gather.build(df, nodes_of(df))
+    config = layout.IngestConfig()
+    keys = ordering.increasing_cardinality(cat)
+    assert len(layout.keys_of(cat, config)) == len(keys) > 24 and any(k.kind == "value" for k in keys[24:])
+    assert len(ordering.columns(cat, "increasing_cardinality", config.max_keys)) == len(keys)
