@@ -2,8 +2,9 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -15,14 +16,46 @@ def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def by_place(docs: DataFrame, **roles: str) -> tuple[DataFrame, Callable[..., DataFrame]]:
+    """docs with all columns renamed: one that plays a role by the role, the others c0, c1, ... by place; and what gives them
+    their old names back. So no name of docs, in whatever case and however often it occurs, meets a helper column.
+
+    The way back takes named columns to add; a column of docs that has the name of one of them is replaced by it. Of several
+    columns of a role's name the first plays the role.
+    """
+    old = docs.columns
+    at = {old.index(name): role for role, name in roles.items()}
+    new = [at.get(i, f"c{i}") for i in range(len(old))]
+
+    def back(df: DataFrame, **added) -> DataFrame:
+        kept = [(o, n) for o, n in zip(old, new) if o not in added]
+        return df.select(*[n for _, n in kept], *added.values()).toDF(*[o for o, _ in kept], *added)
+
+    return docs.toDF(*new), back
+
+
+def with_lengths(docs: DataFrame, text="text", length="n_chars") -> DataFrame:
+    """docs with the lengths of their texts, where docs has a column for them."""
+    if length not in docs.columns:
+        return docs
+    placed, back = by_place(docs, text=text, n=length)
+    return back(placed.withColumn("n", F.length("text").cast("long")))
+
+
+def sql_type(df: DataFrame, column: str) -> str:
+    """The type of a column as it is written in schemas: ids keep whatever type they have."""
+    return next(f.dataType.simpleString() for f in df.schema if f.name == column)
+
+
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that every executor can reach; a temporary one only where the session names none."""
+    """The folder that every executor can reach. Only a session on one machine may name none: it gets a temporary one."""
     sc = spark.sparkContext
-    named = spark.conf.get("spark.checkpoint.dir", None) or sc.getConf().get("spark.checkpoint.dir")
+    named = spark.conf.get("spark.checkpoint.dir", None) or sc.getConf().get("spark.checkpoint.dir") or sc.getCheckpointDir()
     if named:
         return named.rstrip("/")
-    if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(tempfile.mkdtemp(prefix="structpack_"))
+    if not re.match(r"local(\[[^]]*\])?$", sc.master):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
+    sc.setCheckpointDir(tempfile.mkdtemp(prefix="structpack_"))
     return sc.getCheckpointDir().rstrip("/")
 
 

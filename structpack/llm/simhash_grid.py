@@ -4,22 +4,25 @@ A document's fingerprint has 128 bits: for each bit, the majority over the docum
 without punctuation at their ends) of that bit of the word's hash. Two documents are near copies when their fingerprints
 differ in at most K bits; groups are the connected components of that relation.
 
-Search. The first 120 bits are 60 segments of 2 bits. A segment is mapped to its count of ones. Six groups of ten
-neighbouring segments, and six more of every sixth segment, make points of {0,1,2}^10. One flipped bit moves one count by
-one: the Manhattan distance of two points never exceeds the Hamming distance of the bits. The grid join finds, group by
-group, all pairs of points at a Manhattan distance of at most 1; pairs at a Hamming distance of up to 6 x 2 - 1 = 11 must
-be among them (else each of the first six groups would add 2 or more), pairs at 16 are found with a probability of 0.98,
-at K of 0.84. Each candidate is then held against the whole 128 bits. A cell of the grid takes 5 sums of two segments; a
-point goes to its own cell and, as a visitor, to the next one in each of the 5 directions, so equal and adjacent points
-always meet exactly once.
-
-Scale. Equal fingerprints are one point, so exact copies cost one row each, once. What is shuffled is 72 rows of 30 bytes
-a distinct fingerprint, in 37,500 cells; inside a cell sorted codes are searched, never all pairs compared, and what a
-block finds leaves it as a spanning forest, not as pairs.
+Search. The first 120 bits are 60 segments of 2 bits. A segment is mapped to its count of ones. Three ways of dealing the
+segments to six groups of ten (neighbours; every sixth; every seventh) make eighteen points of {0,1,2}^10. One flipped bit
+moves one count by one: the Manhattan distance of two points never exceeds the Hamming distance of the bits. The grid
+join finds, group by group, all pairs of points at a Manhattan distance of at most 1; pairs at a Hamming distance of up to
+6 x 2 - 1 = 11 must be among them (else each of the first six groups would add 2 or more), a pair at K is found with a
+probability of 0.92 by measurement, nearer ones more surely. Each candidate is then held against the whole 128 bits. A cell
+of the grid is a point of a group; a fingerprint goes to its own cell and, as a visitor, to the next one in each direction
+that has one, so equal and adjacent points meet exactly once.
+
+Scale. Equal fingerprints are one point, so exact copies cost one row each, once. What is shuffled is some 150 rows of 30
+bytes a distinct fingerprint, in a million cells. Cells that hold more than BLOCK rows are counted first and cut into
+blocks; each pair of blocks is a task's work of its own, so no task holds a hot cell. Near pairs leave a task as a spanning
+forest.
 
 Defined results: NULL or blank texts, and texts without a word character, have no fingerprint and are in no group. Rows
-that share an id are one document if their texts are equal; if not, each text links under that id. NULL ids take part
-and lose to any other id as representative only when the group has one. An empty table gives no groups.
+that share an id are one document if their texts are equal; if not, each text links under that id. A row that is repeated
+exactly is a copy like any other. NULL ids take part and lose to any other id as representative. The stage keeps of each
+group the one row with the smallest id (of those with one id: by a hash of their texts) and drops no other text of the same
+id. Ids may have any type with an order; other columns pass through, whatever their names. An empty table gives no groups.
 """
 
 from __future__ import annotations
@@ -33,12 +36,13 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from structpack.llm.common import batches_table, components, cut, load, ragged_chunks
+from structpack.llm.common import batches_table, by_place, components, cut, load, ragged_chunks, sql_type, text_key
 
-K, GROUPS, SEGMENTS, SUMS = 22, 12, 10, 5
-CHUNK = 2_000_000
-#: The segments of each group: neighbours first, then every sixth.
-_OF_GROUP = np.concatenate((np.arange(60).reshape(6, 10), np.arange(60).reshape(10, 6).T))
+K, GROUPS, SEGMENTS = 22, 18, 10
+#: Rows of a cell that one task compares; rows of a partition; pairs verified at once.
+BLOCK, PART_ROWS, CHUNK = 50_000, 3_000_000, 2_000_000
+#: The segments of each group: neighbours first, then every sixth, then every seventh.
+_OF_GROUP = np.concatenate((np.arange(60).reshape(6, 10), np.arange(60).reshape(10, 6).T, (np.arange(60) * 7 % 60).reshape(6, 10)))
 
 
 def _word_bits(words: list[str]) -> tuple[np.ndarray, np.ndarray]:
@@ -102,77 +106,108 @@ def _fingerprint_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Recor
     for b in batches:
         for low in range(0, b.num_rows, 2000):
             part = b.slice(low, 2000)
-            fp, has = fingerprints(part.column(1))
+            fp, has = fingerprints(part.column(2))
             if has.any():
-                ids = part.column(0).filter(pa.array(has))
-                yield pa.RecordBatch.from_arrays([ids, pa.array(fp[has, 0].view(np.int64)), pa.array(fp[has, 1].view(np.int64))], names=["id", "a", "b"])
+                ids, keys = (part.column(i).filter(pa.array(has)) for i in (0, 1))
+                yield pa.RecordBatch.from_arrays([ids, keys, pa.array(fp[has, 0].view(np.int64)), pa.array(fp[has, 1].view(np.int64))], names=["id", "key", "a", "b"])
 
 
-def _codes(a: np.ndarray, b: np.ndarray, group: np.ndarray | int) -> np.ndarray:
-    """(n, 10) popcounts of the segments of a group of each fingerprint."""
+def _counts(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """(n, 60) popcounts of the segments of each fingerprint."""
     bits = np.unpackbits(np.stack((a, b), 1).view(np.uint8).reshape(len(a), 16), axis=1)[:, :120]
-    counts = bits[:, ::2] + bits[:, 1::2]
-    return np.take_along_axis(counts, _OF_GROUP[group], 1) if isinstance(group, np.ndarray) else counts[:, _OF_GROUP[group]]
+    return bits[:, ::2] + bits[:, 1::2]
 
 
-_POW3, _POW5 = 3 ** np.arange(SEGMENTS), 5 ** np.arange(SUMS)
+_POW3 = 3 ** np.arange(SEGMENTS)
 
 
-def _grid_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Each point's rows: (cell, side, a, b, node); side -1 at home, else the direction from which it visits."""
+def _points_of(part: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    a, b = (part.column(i).to_numpy(zero_copy_only=False).view(np.uint64) for i in (0, 1))
+    return a, b, _counts(a, b)
+
+
+def _home_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(cell, n): how many points of a task have their own place in each cell."""
+    seen = np.zeros(GROUPS * 3**SEGMENTS, np.int64)
     for batch in batches:
         for low in range(0, batch.num_rows, 20_000):
-            part = batch.slice(low, 20_000)
-            a, b = (part.column(i).to_numpy(zero_copy_only=False).view(np.uint64) for i in (0, 1))
-            cells, sides, rows = [], [], []
+            counts = _points_of(batch.slice(low, 20_000))[2]
+            for g in range(GROUPS):
+                seen += np.bincount(counts[:, _OF_GROUP[g]].astype(np.int64) @ _POW3 + g * 3**SEGMENTS, minlength=len(seen))
+    some = np.flatnonzero(seen)
+    yield pa.RecordBatch.from_arrays([pa.array(some.astype(np.int32)), pa.array(seen[some])], names=["cell", "n"])
+
+
+def _grid_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Each point's rows: (cell, home, a, b, node), at home and as a visitor."""
+    for batch in batches:
+        for low in range(0, batch.num_rows, 10_000):
+            part = batch.slice(low, 10_000)
+            a, b, counts = _points_of(part)
+            cells, homes, rows = [], [], []
             for g in range(GROUPS):
-                sums = _codes(a, b, g).reshape(-1, SUMS, 2).sum(2).astype(np.int64)
-                home = sums @ _POW5 + g * 5**SUMS
-                cells.append(home)
-                sides.append(np.full(len(a), -1))
-                rows.append(np.arange(len(a)))
-                for j in range(SUMS):
-                    may = np.flatnonzero(sums[:, j] < 4)
-                    cells.append(home[may] + _POW5[j])
-                    sides.append(np.full(len(may), j))
-                    rows.append(may)
+                own = counts[:, _OF_GROUP[g]]
+                home = own.astype(np.int64) @ _POW3 + g * 3**SEGMENTS
+                who, j = np.nonzero(own < 2)
+                cells += [home, home[who] + _POW3[j]]
+                homes += [np.ones(len(a), bool), np.zeros(len(who), bool)]
+                rows += [np.arange(len(a)), who]
             row = np.concatenate(rows)
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(cells).astype(np.int32)), pa.array(np.concatenate(sides).astype(np.int8)), pa.array(a[row].view(np.int64)), pa.array(b[row].view(np.int64)), part.column(2).take(pa.array(row))], names=["cell", "side", "a", "b", "node"])
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(cells).astype(np.int32)), pa.array(np.concatenate(homes)), pa.array(a[row].view(np.int64)), pa.array(b[row].view(np.int64)), part.column(2).take(pa.array(row))], names=["cell", "home", "a", "b", "node"])
+
+
+def crowded(homes: DataFrame, block: int) -> DataFrame:
+    """(cell, blocks): cells with more than `block` rows, visitors included, from the counts (cell, n) of points at home."""
+    own = homes.groupBy("cell").agg(F.sum("n").alias("n"))
+    point = F.pmod(F.col("cell"), F.lit(3**SEGMENTS))
+    step = lambda p: F.when(F.floor(point / F.lit(int(p))) % 3 < 2, F.struct((F.col("cell") + int(p)).cast("int").alias("cell"), F.col("n")))
+    rows = own.select(F.explode(F.array_compact(F.array(F.struct("cell", "n"), *[step(p) for p in _POW3]))).alias("r")).select("r.*")
+    return rows.groupBy("cell").agg(F.sum("n").alias("n")).filter(F.col("n") > block).select("cell", F.ceil(F.col("n") / block).cast("int").alias("blocks"))
+
+
+def in_blocks(cells: DataFrame, hot: DataFrame) -> DataFrame:
+    """cells' rows for all tasks that need them, with `sub`, the pair of blocks, and `side`: 0 or 1 for the first or second of
+    two blocks, 2 where a block meets itself."""
+    block = F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int")
+    other = F.explode(F.sequence(F.lit(0), F.coalesce("blocks", F.lit(1)) - 1)).alias("other")
+    rows = cells.join(hot, "cell", "left").select("*", F.coalesce(block, F.lit(0)).alias("block"), other)
+    sub = F.least("block", "other") * F.coalesce("blocks", F.lit(1)) + F.greatest("block", "other")
+    side = F.when(F.col("block") == F.col("other"), 2).when(F.col("block") < F.col("other"), 0).otherwise(1)
+    return rows.select("cell", sub.alias("sub"), side.cast("byte").alias("side"), "home", "a", "b", "node")
 
 
 def _block_edges(k: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """A spanning forest of the near pairs among whole cells."""
+        """A spanning forest of the near pairs of a task's cells and pairs of blocks."""
         t = batches_table(batches)
         if t is None:
             return
-        cell, side = t["cell"].to_numpy().astype(np.int64), t["side"].to_numpy()
-        a, b, node = (t[c].to_numpy() for c in ("a", "b", "node"))
-        a, b = a.view(np.uint64), b.view(np.uint64)
-        counts = np.concatenate([_codes(a[i : i + 500_000], b[i : i + 500_000], cell[i : i + 500_000] // 5**SUMS) for i in range(0, len(a), 500_000)])
-        code = counts.astype(np.int64) @ _POW3
-        home = np.flatnonzero(side < 0)
-        key = cell[home] * 3**SEGMENTS + code[home]
-        order = np.argsort(key, kind="stable")
-        home, key = home[order], key[order]
-        first = np.searchsorted(key, key, side="right")
-        ask = [(home, np.arange(len(home)) + 1, first)]
-        visit = np.flatnonzero(side >= 0)
-        for half in (0, 1):
-            seg = 2 * side[visit].astype(np.int64) + half
-            who = visit[counts[visit, seg] < 2]
-            seg = 2 * side[who].astype(np.int64) + half
-            goal = cell[who] * 3**SEGMENTS + code[who] + _POW3[seg]
-            ask.append((who, np.searchsorted(key, goal), np.searchsorted(key, goal, side="right")))
-        ids, index = np.unique(node, return_inverse=True)
+        home, side = t["home"].to_numpy(), t["side"].to_numpy()
+        a, b = (t[c].to_numpy().view(np.uint64) for c in ("a", "b"))
+        ids, index = np.unique(t["node"].to_numpy(), return_inverse=True)
+        place = (t["cell"].to_numpy().astype(np.int64) << 32) | t["sub"].to_numpy()
+        del t
+        _, place = np.unique(place, return_inverse=True)
+        key = place * 2 + (side == 1)
+        # what is held against others: the points at home, by place and side
+        held = np.flatnonzero(home)
+        held = held[np.argsort(key[held], kind="stable")]
+        own = key[held]
+        alone = side[held] == 2
+        ask = [(held[alone], np.flatnonzero(alone) + 1, np.searchsorted(own, own[alone], side="right"))]
+        for who, to in ((~home & (side == 2), 0), (side == 1, -1), (~home & (side == 0), 1)):
+            who = np.flatnonzero(who)
+            goal = key[who] + to
+            ask.append((who, np.searchsorted(own, goal), np.searchsorted(own, goal, side="right")))
         x, y = np.zeros(0, np.int64), np.zeros(0, np.int64)
         for who, start, stop in ask:
             some = stop > start
             who, start, stop = who[some], start[some], stop[some]
             for row, at in ragged_chunks(start, stop, CHUNK):
-                p, q = who[row], home[at]
-                near = np.bitwise_count(a[p] ^ a[q]).astype(np.int16) + np.bitwise_count(b[p] ^ b[q]) <= k
-                x, y = np.concatenate((x, index[p[near]])), np.concatenate((y, index[q[near]]))
+                p, q = who[row], held[at]
+                near = np.bitwise_count(a[p] ^ a[q]) + np.bitwise_count(b[p] ^ b[q]) <= k
+                if near.any():
+                    x, y = np.concatenate((x, index[p[near]])), np.concatenate((y, index[q[near]]))
                 if len(x) > CHUNK:
                     x, y = _forest(x, y, len(ids))
         x, y = _forest(x, y, len(ids))
@@ -204,26 +239,48 @@ def link(edges: DataFrame) -> DataFrame:
         before = now
 
 
+def clusters(docs: DataFrame, text="text", doc_id="doc_id", k=K, block=BLOCK) -> DataFrame:
+    """(id, key, root): a row for each row of docs that has a near copy; key tells texts apart, root groups."""
+    three, _ = by_place(docs, id=doc_id, text=text)
+    three = three.select("id", text_key(F.col("text")).alias("key"), F.col("text").cast("string").alias("text"))
+    prints = cut(three.mapInArrow(_fingerprint_batches, f"id {sql_type(three, 'id')}, key long, a long, b long"))
+    # once written, the numbers of points stay as they are
+    points = cut(prints.groupBy("a", "b").agg(F.count("*").alias("n")).select("a", "b", F.monotonically_increasing_id().alias("node"), "n"))
+    three = points.select("a", "b", "node")
+    hot = crowded(three.mapInArrow(_home_batches, "cell int, n long"), block)
+    cells = in_blocks(three.mapInArrow(_grid_batches, "cell int, home boolean, a long, b long, node long"), hot)
+    parts = max(cells.sparkSession.sparkContext.defaultParallelism, points.count() * GROUPS * (1 + 3 * SEGMENTS // 4) // PART_ROWS)
+    edges = cells.repartition(parts, "cell", "sub").mapInArrow(_block_edges(k), "u long, v long")
+    named = points.join(link(edges), "node", "left").select("a", "b", "n", F.coalesce("root", "node").alias("root"))
+    whole = named.groupBy("root").agg(F.sum("n").alias("size")).filter("size > 1").select("root")
+    return prints.join(named.join(whole, "root").select("a", "b", "root"), ["a", "b"]).select("id", "key", "root")
+
+
 def groups(docs: DataFrame, text="text", doc_id="doc_id", k=K) -> DataFrame:
     """(doc_id, group_id): the documents that have a near copy, with the smallest id of their group."""
-    prints = docs.select(F.col(f"`{doc_id}`").cast("long").alias("id"), F.col(f"`{text}`").cast("string").alias("text")).mapInArrow(_fingerprint_batches, "id long, a long, b long")
-    prints = cut(prints)
-    points = prints.groupBy("a", "b").agg(F.min("id").alias("low"), F.count("*").alias("n"))
-    # a node is named by its fingerprint's hash: document ids may be NULL or shared
-    points = cut(points.select("a", "b", F.xxhash64("a", "b").alias("node"), "low", "n"))
-    cells = points.select("a", "b", "node").mapInArrow(_grid_batches, "cell int, side byte, a long, b long, node long")
-    edges = cells.repartition("cell").mapInArrow(_block_edges(k), "u long, v long")
-    roots = link(edges)
-    named = points.join(roots, "node", "left").select("a", "b", "low", "n", F.coalesce("root", "node").alias("root"))
-    whole = named.groupBy("root").agg(F.min("low").alias("group_id"), F.sum("n").alias("size")).filter("size > 1")
-    member = named.join(whole, "root").select("a", "b", "group_id")
-    return prints.join(member, ["a", "b"]).select(F.col("id").alias("doc_id"), "group_id").distinct()
+    rows = cut(clusters(docs, text, doc_id, k).groupBy("root", "id").agg(F.lit(True).alias("there")))
+    return rows.join(rows.groupBy("root").agg(F.min("id").alias("group_id")), "root").select(F.col("id").alias("doc_id"), "group_id").distinct()
+
+
+def dedup(docs: DataFrame, text="text", doc_id="doc_id", k=K) -> DataFrame:
+    """docs with one row of each group."""
+    texts = clusters(docs, text, doc_id, k).groupBy("root", "id", "key").agg(F.count("*").alias("n"))
+    best = texts.groupBy("root").agg(F.min(F.struct(F.col("id").isNull().alias("none"), "id", "key")).alias("best"))
+    won = F.col("id").eqNullSafe(F.col("best.id")) & (F.col("key") == F.col("best.key"))
+    texts = cut(texts.join(best, "root").select(F.col("id").alias("own_id"), F.col("key").alias("own_key"), "n", won.alias("won")))
+    placed, back = by_place(docs, id=doc_id, text=text)
+    placed = placed.withColumn("key", text_key(F.col("text")))
+    same = F.col("id").eqNullSafe(F.col("own_id")) & (F.col("key") == F.col("own_key"))
+    rest = placed.join(texts.filter("not won or n > 1"), same, "left_anti")
+    twice = texts.filter("won and n > 1")
+    if not twice.isEmpty():  # of a row that is repeated one goes on
+        rest = rest.union(placed.join(twice, same, "left_semi").dropDuplicates(["id", "key"]))
+    return back(rest)
 
 
 def stage(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: one document of each group stays, the one with the smallest id; ungrouped ones all stay."""
-    gone = groups(docs).filter("doc_id <> group_id").select(F.col("doc_id").alias("__sg_id"))
-    return docs.join(gone, docs["doc_id"] == F.col("__sg_id"), "left_anti").select(*docs.columns)
+    """Pipeline stage: one document of each group stays; ungrouped ones all stay."""
+    return dedup(docs)
 
 
 def query(spark, sf_dir: str) -> DataFrame:
