@@ -16,3 +16,7 @@ MODULES = {
 }
 QUERIES = {name: m.query for name, m in MODULES.items()}
 SQL = {name: m.SQL for name, m in MODULES.items() if hasattr(m, "SQL")}
+# what the tables don't show by themselves: near copies among embeddings
+QUERIES["near_embeddings_perturbed"], SQL["near_embeddings_perturbed"] = collision_projections.perturbed_query, collision_projections.PERTURBED_SQL
+# bins have no one right answer: what any right one holds does
+QUERIES["packing_cover"], SQL["packing_cover"] = swap_packing.cover, swap_packing.COVER_SQL

@@ -6,12 +6,13 @@ room left: from the emptiest one it moves a piece to another bin, exchanges a pi
 for one smaller than both, whenever that raises the sum of squared fills, until the bin is empty or no step helps. It
 stops for good when the number of bins is what the tokens need at least.
 
-Pieces are packed by shards of about `shard_pieces`, in parallel; a shard can waste at most its last bins, which is why
-shards are large. Only ids and lengths are shuffled.
+Pieces are packed by shards of about `shard_pieces`, in parallel. The pieces of all bins with room left are then packed
+again, by shards that now hold the leftovers of many, and so on until one shard holds them all: a shard's last bins are no
+loss. Only ids and lengths are shuffled, and after the first round only those of leftovers.
 
 Tokens are words between white space. Defined results: documents without a word take no room and appear in no bin; rows
 repeated exactly are packed as often as they occur; equal lengths go by id, then piece; NULL ids are packed like others;
-an empty table gives no bins.
+ids may have any type with an order; other columns are ignored; an empty table gives no bins.
 """
 
 from __future__ import annotations
@@ -24,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from structpack.llm.common import batches_table, cut, load
+from structpack.llm.common import batches_table, by_place, cut, load, sql_type
 from structpack.llm.source_mix import words
 
 CAPACITY, SHARD_PIECES = 4096, 50_000
@@ -129,15 +130,15 @@ def pack(sizes: np.ndarray, capacity: int) -> np.ndarray:
     return out
 
 
-def _pack_shards(capacity: int):
+def _pack_shards(capacity: int, turn: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         t = batches_table(batches)
         if t is None:
             return
-        t = t.sort_by([("shard", "ascending"), ("doc_id", "ascending"), ("key", "ascending"), ("piece", "ascending")]).combine_chunks()
+        t = t.sort_by([(c, "ascending") for c in ("shard", "doc_id", "key", "piece")]).combine_chunks()
         shard, size = t["shard"].to_numpy().astype(np.int64), t["length"].to_numpy()
         cuts = np.concatenate(([0], np.flatnonzero(np.diff(shard)) + 1, [len(shard)]))
-        number, offset = np.zeros(len(shard), np.int64), np.zeros(len(shard), np.int64)
+        number, offset, room = (np.zeros(len(shard), np.int64) for _ in range(3))
         for low, high in zip(cuts[:-1], cuts[1:]):
             if high == low:
                 continue
@@ -147,25 +148,40 @@ def _pack_shards(capacity: int):
             first = np.concatenate(([True], np.diff(local[order]) > 0))
             base = np.repeat(run_[first], np.diff(np.concatenate((np.flatnonzero(first), [high - low]))))
             offset[low:high][order] = run_ - base
-            number[low:high] = (shard[low:high] << 32) + local
-        for b in pa.table({"bin_id": number, "doc_id": t["doc_id"], "piece": t["piece"], "start": t["start"], "length": t["length"], "offset": offset}).to_batches(100_000):
-            yield b
+            number[low:high] = (turn << 56) + (shard[low:high] << 32) + local
+            room[low:high] = capacity - np.bincount(local, size[low:high]).astype(np.int64)[local]
+        yield from pa.table({"bin_id": number, "doc_id": t["doc_id"], "key": t["key"], "piece": t["piece"], "start": t["start"], "length": t["length"], "offset": offset, "room": room}).to_batches(100_000)
 
     return run
 
 
 def packed(docs: DataFrame, text="text", doc_id="doc_id", capacity=CAPACITY, shard_pieces=SHARD_PIECES) -> DataFrame:
     """(bin_id, doc_id, piece, start, length, offset): where tokens start..start+length of a document lie."""
-    t = F.col(f"`{text}`")
-    base = docs.select(F.col(f"`{doc_id}`").cast("long").alias("doc_id"), F.xxhash64(t).alias("key"), words(t).alias("n")).filter("n > 0")
+    base = by_place(docs, doc_id=doc_id, text=text)[0]
+    base = base.select("doc_id", F.xxhash64("text").alias("key"), words(F.col("text")).alias("n")).filter("n > 0")
     base = cut(base)  # texts are read once; what is left of a document is 24 bytes
     starts = F.explode(F.sequence(F.lit(0).cast("long"), F.col("n") - 1, F.lit(capacity).cast("long"))).alias("start")
     pieces = base.select("doc_id", "key", "n", starts)
     pieces = pieces.select("doc_id", "key", "start", F.floor(F.col("start") / capacity).cast("int").alias("piece"), F.least(F.col("n") - F.col("start"), F.lit(capacity).cast("long")).alias("length"))
     count = base.agg(F.sum(F.ceil(F.col("n") / capacity))).first()[0] or 0
-    shards = max(1, math.ceil(count / shard_pieces))
-    pieces = pieces.withColumn("shard", F.pmod(F.xxhash64("doc_id", "key", "piece"), F.lit(shards)).cast("int"))
-    return pieces.repartition("shard").mapInArrow(_pack_shards(capacity), "bin_id long, doc_id long, piece int, start long, length long, offset long")
+    schema = f"bin_id long, doc_id {sql_type(base, 'doc_id')}, key long, piece int, start long, length long, offset long, room long"
+    done, turn = [], 0
+    while True:
+        shards = max(1, math.ceil(count / shard_pieces))
+        pieces = pieces.withColumn("shard", F.pmod(F.xxhash64("doc_id", "key", "piece", F.lit(turn)), F.lit(shards)).cast("int"))
+        out = pieces.repartition("shard").mapInArrow(_pack_shards(capacity, turn), schema)
+        if shards == 1:
+            break
+        out = cut(out)
+        loose = out.filter("room > 0")
+        left = loose.count()
+        if math.ceil(left / shard_pieces) >= shards:  # too little was filled for leftovers of more shards to meet
+            break
+        done.append(out.filter("room = 0"))
+        pieces, count, turn = loose.select("doc_id", "key", "start", "piece", "length"), left, turn + 1
+    for d in done:
+        out = out.union(d)
+    return out.select("bin_id", "doc_id", "piece", "start", "length", "offset")
 
 
 def stage(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -175,3 +191,19 @@ def stage(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def query(spark, sf_dir: str) -> DataFrame:
     return packed(load(spark, sf_dir, "documents"))
+
+
+def cover(spark, sf_dir: str) -> DataFrame:
+    """What the packing of the whole table must hold: all tokens of each document in pieces of at most the capacity, bins
+    without gaps or overlaps, and few enough of them."""
+    p = cut(packed(load(spark, sf_dir, "documents")))
+    bins = p.groupBy("bin_id").agg(F.sum("length").alias("fill"), F.max(F.col("offset") + F.col("length")).alias("stop"), F.count_distinct("offset").alias("places"), F.count("*").alias("pieces"))
+    bad = F.count_if((F.col("fill") > CAPACITY) | (F.col("fill") != F.col("stop")) | (F.col("places") != F.col("pieces")))
+    ok = bins.agg((bad == 0).alias("sound"), (F.count("*") <= F.ceil(F.sum("fill") / CAPACITY) + 3).alias("tight"))
+    return p.groupBy("doc_id").agg(F.sum("length").alias("tokens"), F.count("*").alias("pieces"), F.max(F.col("start") + F.col("length")).alias("stop")).join(ok)
+
+
+COVER_SQL = f"""
+with d as (select doc_id, cast(len(regexp_extract_all(text, '[^ \\t\\r\\n]+')) as bigint) as tokens from documents)
+select doc_id, tokens, cast((tokens + {CAPACITY - 1}) // {CAPACITY} as bigint) as pieces, tokens as stop, true as sound, true as tight from d where tokens > 0
+"""
