@@ -31,7 +31,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from structpack.llm.common import batches_table, load, ragged
+from structpack.llm.common import batches_table, by_place, load, ragged, sql_type
 
 VOCABULARY = "/opt/tokenizers/byte_bpe_multi_50k.tiktoken"
 PATTERN = r"'(?:[sdmt]|ll|ve|re)| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
@@ -444,8 +444,7 @@ def fit(docs: DataFrame, text="text", vocabulary=VOCABULARY, share=TRAIN_SHARE,
     with open(vocabulary, "rb") as f:
         subwords = Subwords(f.read())
     size = max(int(x.split()[1]) for x in subwords.lines.splitlines() if x) + 1
-    t = F.col(f"`{text}`")
-    two = docs.select(t.cast("string").alias("text"), F.xxhash64(t).alias("key")).filter("text <> ''")
+    two = by_place(docs, text=text)[0].select(F.col("text").cast("string"), F.xxhash64("text").alias("key")).filter("text <> ''")
     seen = two.mapInArrow(_gather_batches(subwords, share), "key long, n long").groupBy("key").agg(F.sum("n").alias("n")).toPandas()  # at most a row for each id of the vocabulary
     counts = np.zeros(size, np.int64)
     known = seen[seen["key"] >= 0]
@@ -484,8 +483,8 @@ def _score_batches(subwords: Subwords, model: Model):
 
 def scores(docs: DataFrame, subwords: Subwords, model: Model, text="text", doc_id="doc_id") -> DataFrame:
     """(doc_id, tokens, nll, perplexity) of each document."""
-    two = docs.select(F.col(f"`{doc_id}`").cast("long").alias("doc_id"), F.col(f"`{text}`").cast("string").alias("text"))
-    return two.mapInArrow(_score_batches(subwords, model), "doc_id long, tokens long, nll double").withColumn("perplexity", F.exp("nll"))
+    two = by_place(docs, doc_id=doc_id, text=text)[0].select("doc_id", F.col("text").cast("string"))
+    return two.mapInArrow(_score_batches(subwords, model), f"doc_id {sql_type(two, 'doc_id')}, tokens long, nll double").withColumn("perplexity", F.exp("nll"))
 
 
 def query(spark, sf_dir: str) -> DataFrame:

@@ -9,7 +9,8 @@ CLASSES wins. Allow-listed strings (UUIDs, alphabets, placeholders, listed diges
 mask and a digest, never the secret.
 
 Defined results: NULL and empty texts have no findings; each of several equal rows has its own; positions count code
-points and cover whole texts of any length; NULL ids are kept as NULL.
+points and cover whole texts of any length; ids may have any type and NULL ids stay NULL; other columns are ignored; an
+empty table has no findings.
 """
 
 from __future__ import annotations
@@ -24,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from structpack.llm.common import load
+from structpack.llm.common import by_place, load, sql_type
 
 
 class CharClass(NamedTuple):
@@ -115,15 +116,13 @@ class Scanner:
         return sorted(out)
 
 
-_SCHEMA = "doc_id long, start long, stop long, kind string, entropy double, mask string, digest string"
-
-
 def _scan_batches(scanner: Scanner):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            found = [(i, *f) for i, t in zip(b.column(0).to_pylist(), b.column(1)) for f in scanner.scan(t.as_py())]
+            found = [(i, *f) for i, t in enumerate(b.column(1)) for f in scanner.scan(t.as_py())]
             cols = list(zip(*found)) if found else [()] * 7
-            types = [pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.float64(), pa.string(), pa.string()]
+            cols[0] = b.column(0).take(pa.array(cols[0], pa.int64()))
+            types = [b.column(0).type, pa.int64(), pa.int64(), pa.string(), pa.float64(), pa.string(), pa.string()]
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, types)], names=["doc_id", "start", "stop", "kind", "entropy", "mask", "digest"])
 
     return run
@@ -131,8 +130,9 @@ def _scan_batches(scanner: Scanner):
 
 def scan(docs: DataFrame, text="text", doc_id="doc_id", classes=CLASSES, allowed=ALLOWED, allowed_digests=frozenset()) -> DataFrame:
     """A row for each finding; the scan needs no shuffle."""
-    two = docs.select(F.col(f"`{doc_id}`").cast("long").alias("doc_id"), F.col(f"`{text}`").alias("text")).filter("text is not null")
-    return two.mapInArrow(_scan_batches(Scanner(classes, allowed, allowed_digests)), _SCHEMA)
+    two = by_place(docs, doc_id=doc_id, text=text)[0].select("doc_id", F.col("text").cast("string")).filter("text is not null")
+    schema = f"doc_id {sql_type(two, 'doc_id')}, start long, stop long, kind string, entropy double, mask string, digest string"
+    return two.mapInArrow(_scan_batches(Scanner(classes, allowed, allowed_digests)), schema)
 
 
 def query(spark, sf_dir: str) -> DataFrame:

@@ -13,7 +13,9 @@ stretch of it holds the sources by their weights.
 
 Tokens are words between white space. Defined results: documents without a word need no budget and are left out; NULL
 sources form one source; rows repeated exactly are one document (all of its rows come out as often as it is drawn); equal
-hashes are ordered by id and content; an empty table gives an empty mix.
+hashes are ordered by id and content; ids may have any type with an order; other columns pass through the mix, whatever
+their names; an empty table gives an empty mix. The driver holds one row a source; whether those are broadcast is left to
+the optimizer's size check.
 """
 
 from __future__ import annotations
@@ -24,7 +26,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window as W
 
-from structpack.llm.common import cut, load, text_key
+from structpack.llm.common import by_place, cut, load, text_key
 
 REPEAT_LIMIT, BLOCK_TOKENS = 2.0, 1 << 20
 STEPS = 60
@@ -77,13 +79,13 @@ def _number(text: Column) -> Column:
 def plan(docs: DataFrame, text="text", doc_id="doc_id", source="source", repeat_limit=REPEAT_LIMIT, target_entropy=None, budget=None, block_tokens=BLOCK_TOKENS) -> DataFrame:
     """(doc_id, key, source, tokens, epoch, slot): a row for each time a document is drawn."""
     spark = docs.sparkSession
-    t = F.col(f"`{text}`")
-    base = docs.select(F.col(f"`{doc_id}`").alias("doc_id"), text_key(t).alias("key"), F.col(f"`{source}`").cast("string").alias("source"), words(t).alias("tokens")).filter("tokens > 0")
+    base = by_place(docs, doc_id=doc_id, text=text, source=source)[0]
+    base = base.select("doc_id", text_key(F.col("text")).alias("key"), F.col("source").cast("string").alias("source"), words(F.col("text")).alias("tokens")).filter("tokens > 0")
     base = cut(base.groupBy("doc_id", "key", "source").agg(F.sum("tokens").alias("tokens")))
     totals = {r["source"]: r["n"] for r in base.groupBy("source").agg(F.sum("tokens").alias("n")).collect()}  # one row a source
     want = quotas(totals, repeat_limit, target_entropy, budget)
     rows = [(s, q, totals[s], -(-q // totals[s]), max(1, -(-totals[s] // block_tokens))) for s, q in want.items()]
-    sources = F.broadcast(spark.createDataFrame(rows, "s string, quota long, total long, epochs long, blocks long"))
+    sources = spark.createDataFrame(rows, "s string, quota long, total long, epochs long, blocks long")
     name = F.coalesce(F.col("doc_id").cast("string"), F.lit(""))
     docs = base.join(sources, F.col("source").eqNullSafe(F.col("s"))).drop("s").withColumn("block", F.pmod(_number(F.concat(F.lit("b"), name)), F.col("blocks")))
     epochs = F.explode(F.sequence(F.lit(0), F.col("epochs").cast("int") - 1)).alias("epoch")
@@ -100,10 +102,10 @@ def plan(docs: DataFrame, text="text", doc_id="doc_id", source="source", repeat_
 
 def mix(docs: DataFrame, text="text", doc_id="doc_id", **how) -> DataFrame:
     """docs' rows as often as they are drawn."""
-    times = plan(docs, text, doc_id, **how).groupBy(F.col("doc_id").alias("__sm_id"), F.col("key").alias("__sm_key")).agg(F.count("*").cast("int").alias("__sm_n"))
-    own = text_key(F.col(f"`{text}`"))
-    joined = docs.join(times, F.col(f"`{doc_id}`").eqNullSafe(F.col("__sm_id")) & (own == F.col("__sm_key")))
-    return joined.withColumn("__sm_i", F.explode(F.sequence(F.lit(1), "__sm_n"))).select(*[F.col(f"`{c}`") for c in docs.columns])
+    times = plan(docs, text, doc_id, **how).groupBy(F.col("doc_id").alias("own_id"), F.col("key").alias("own_key")).agg(F.count("*").cast("int").alias("n"))
+    placed, back = by_place(docs, id=doc_id, text=text)
+    joined = placed.join(times, F.col("id").eqNullSafe(F.col("own_id")) & (text_key(F.col("text")) == F.col("own_key")))
+    return back(joined.select("*", F.explode(F.sequence(F.lit(1), "n")).alias("i")))
 
 
 def stage(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
