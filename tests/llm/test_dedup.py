@@ -7,6 +7,7 @@ from structpack.llm import collision_projections as cp
 from structpack.llm import line_windows as lw
 from structpack.llm import quality_lines as ql
 from structpack.llm import simhash_grid as sg
+from structpack.llm import source_mix as sm
 from structpack.llm.common import components, load, ragged, ragged_chunks
 
 DOC = "doc_id long, text string, lang string, source string, n_chars long, h string, pos int, node string, key string"
@@ -82,7 +83,7 @@ def test_simhash_groups_against_brute_force(spark, sf):
 
 def test_simhash_recall_of_pairs_by_distance():
     rng = np.random.default_rng(1)
-    for flips, least in ((6, 1.0), (11, 1.0), (14, 0.97), (16, 0.95), (22, 0.78)):
+    for flips, least in ((6, 1.0), (11, 1.0), (14, 0.99), (16, 0.98), (20, 0.93), (22, 0.9)):
         base = rng.integers(0, 2**63, (400, 2), dtype=np.uint64)
         other = base.copy()
         for i in range(400):
@@ -90,8 +91,9 @@ def test_simhash_recall_of_pairs_by_distance():
                 other[i, bit // 64] ^= np.uint64(1) << np.uint64(bit % 64)
         fp = np.concatenate((base, other))
         batch = pa.RecordBatch.from_arrays([pa.array(fp[:, 0].view(np.int64)), pa.array(fp[:, 1].view(np.int64)), pa.array(np.arange(800))], names=["a", "b", "node"])
-        cells = list(sg._grid_batches([batch]))
-        edges = next(sg._block_edges(sg.K)(iter(cells)))
+        cells = pa.Table.from_batches(list(sg._grid_batches([batch])))
+        cells = cells.append_column("sub", pa.array(np.zeros(len(cells), np.int32))).append_column("side", pa.array(np.full(len(cells), 2, np.int8)))
+        edges = next(sg._block_edges(sg.K)(iter(cells.to_batches())))
         found = {tuple(sorted(p)) for p in zip(edges.column(0).to_pylist(), edges.column(1).to_pylist())}
         assert all(b - a == 400 for a, b in found)
         assert len(found) >= least * 400, flips
@@ -111,6 +113,45 @@ def test_simhash_edge_cases(spark):
     assert sg.groups(docs(spark, [])).count() == 0
 
 
+def test_simhash_stage_keeps_one_row_of_each_group(spark):
+    rng = np.random.default_rng(8)
+    a, z, n, m = (" ".join(words(rng, 200)) for _ in range(4))
+    rows = [(1, a, "s"), (5, a, "s"), (5, z, "s"), (None, n, "s"), (None, n, "t"), (6, m, "s"), (6, m, "s"), (None, None, "s"), (None, None, "s"), (8, " ", "s")]
+    got = sorted((str(r["doc_id"]), r["text"] or "") for r in sg.stage(spark, docs(spark, rows), "").collect())
+    assert got == sorted([("1", a), ("5", z), ("None", n), ("6", m), ("None", ""), ("None", ""), ("8", " ")])
+
+
+def test_simhash_ids_of_any_type_and_clashing_names(spark):
+    rng = np.random.default_rng(9)
+    a, b = (" ".join(words(rng, 100)) for _ in range(2))
+    names = "id string, text string, key int, a int, b int, node int, own_id int, root int, TEXT int, c0 int, __sg_id int, n int"
+    d = spark.createDataFrame([(i, t, *[7] * 10) for i, t in (("x", a), ("w", a), ("v", b), (None, a))], names)
+    assert {tuple(r) for r in sg.groups(d, doc_id="id").collect()} == {("x", "w"), ("w", "w"), (None, "w")}
+    kept = sg.dedup(d, doc_id="id")
+    assert kept.columns == d.columns and sorted(tuple(r) for r in kept.collect()) == sorted((i, t, *[7] * 10) for i, t in (("w", a), ("v", b)))
+
+
+@pytest.mark.parametrize("block", [40, 333])
+def test_simhash_blocks_find_the_same(spark, block):
+    rng = np.random.default_rng(10)
+    base = [words(rng, 60) for _ in range(30)]
+    rows = []
+    for i in range(600):
+        w = list(base[i % 30])
+        w[int(rng.integers(60))] = f"x{i}"
+        rows.append((i, " ".join(w), "s"))
+    d = docs(spark, rows)
+    label = lambda df: {frozenset(g) for g in _by_root(df)}
+    assert label(sg.clusters(d, block=block)) == label(sg.clusters(d)) and len(label(sg.clusters(d))) >= 30
+
+
+def _by_root(df):
+    out = {}
+    for r in df.collect():
+        out.setdefault(r["root"], []).append(r["id"])
+    return out.values()
+
+
 def test_simhash_hot_group(spark):
     rng = np.random.default_rng(4)
     base = words(rng, 200)
@@ -127,15 +168,30 @@ def test_simhash_hot_group(spark):
 # ---- embeddings
 
 
-def test_least_count_is_calibrated():
-    least = cp.least_count(cp.M, cp.LEAD, cp.RECALL, cp.Z, cp.Z_LEAD)
+def test_recall_is_calibrated():
     rng = np.random.default_rng(0)
     s = np.sqrt(2 - 2 * cp.MIN_COSINE)
-    x = np.abs(rng.standard_normal((200_000, cp.M)) * s)
-    ok = (x[:, : cp.LEAD] <= cp.Z_LEAD * s).all(1) & ((x[:, cp.LEAD :] <= cp.Z * s).sum(1) >= least)
-    assert 0.95 <= ok.mean() < 0.995
-    with pytest.raises(ValueError):
-        cp.least_count(24, 3, 0.99, 1.7, 1.0)
+    x = np.abs(rng.standard_normal((200_000, cp.M - 1)) * s)
+    count = ((x <= cp.Z * s).sum(1) >= cp.least_count(cp.M - 1, cp.RECALL_COUNT, cp.Z)).mean()
+    assert 0.98 <= count < 0.995
+    assert cp.RECALL_CELL * cp.RECALL_COUNT * (np.abs(rng.standard_normal(400_000)) <= cp.Z_SORT).mean() >= 0.95
+    for step in (0.5, 1.9, 4.0):
+        a = rng.random(400_000) * step
+        assert (np.floor(a / step) == np.floor((a + s * rng.standard_normal(400_000)) / step)).mean() == pytest.approx(cp.same_step(step, s), abs=0.005)
+    for n in (1, 500, 50_000, 10**9):
+        lead, tables = cp.cells_for(n)
+        assert 1 - (1 - cp.same_step(cp.STEP * s, s) ** lead) ** tables >= cp.RECALL_CELL
+
+
+def test_collisions_against_all_pairs(monkeypatch):
+    monkeypatch.setattr(cp, "BLOCK", 32)
+    rng = np.random.default_rng(1)
+    q = np.clip(np.rint(rng.standard_normal((300, 9)) * 16), -127, 127).astype(np.int8)
+    q[200:] = q[:100]
+    d = np.abs(q[:, None].astype(int) - q[None])
+    want = {(i, j) for i, j in zip(*np.nonzero((d[:, :, 0] <= 20) & ((d[:, :, 1:] <= 9).sum(2) >= 5))) if i < j}
+    got = [tuple(sorted(p)) for u, v in cp.collisions(q, 9, 5, 20) for p in zip(u.tolist(), v.tolist())]
+    assert len(got) == len(set(got)) and set(got) == want and len(want) > 100
 
 
 def test_embedding_groups_against_brute_force(spark):
@@ -165,6 +221,32 @@ def test_embedding_edge_cases(spark):
     assert cp.groups(d.limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("pairs", [4096, 8])
+def test_embedding_recall_of_pairs_at_the_threshold(spark, pairs):
+    rng = np.random.default_rng(7)
+    x = rng.standard_normal((1000, 48))
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    y = rng.standard_normal((1000, 48))
+    y -= (y * x).sum(1, keepdims=True) * x
+    y = 0.9501 * x + np.sqrt(1 - 0.9501**2) * y / np.linalg.norm(y, axis=1, keepdims=True)
+    d = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(np.concatenate((x, y)))], "vec_id long, embedding array<double>")
+    got = {(r["vec_id"], r["group_id"]) for r in cp.groups(d, pairs=pairs).collect()}
+    assert sum((i + 1000, i) in got for i in range(1000)) >= 930 and len(got) % 2 == 0
+
+
+def test_perturbed_embeddings_against_sql(spark, duck, sf):
+    got = sorted(tuple(r) for r in cp.perturbed_query(spark, sf).select("vec_id", "group_id", "kept").collect())
+    want = sorted(duck.execute(cp.PERTURBED_SQL).fetchall())
+    assert got == want and len(got) > 300
+    assert cp.query(spark, sf).count() == len(duck.execute(cp.SQL).fetchall())
+
+
+def test_embedding_ids_of_any_type_and_clashing_names(spark):
+    rows = [("b", [1.0, 0.0], *[1] * 7), ("a", [1.0, 0.01], *[1] * 7), ("c", [0.0, 1.0], *[1] * 7), (None, [1.0, 0.0], *[1] * 7)]
+    d = spark.createDataFrame(rows, "id string, x array<float>, node int, h1 int, n int, X int, cell int, root int, group_id int")
+    assert {tuple(r) for r in cp.groups(d, "x", "id").collect()} == {("a", "a"), ("b", "a"), (None, "a")}
+
+
 def test_embedding_hot_group(spark):
     rng = np.random.default_rng(6)
     x = rng.standard_normal(32)
@@ -178,7 +260,7 @@ def test_embedding_hot_group(spark):
 
 def brute_windows(rows, width=3):
     """Texts after removal, for rows (id, text) in order of id."""
-    seen, out = set(), []
+    seen, out = {}, []
     for i, t in rows:
         if t is None:
             out.append((i, None))
@@ -187,9 +269,9 @@ def brute_windows(rows, width=3):
         gone = set()
         for k in range(len(lines) - width + 1):
             w = tuple(x.strip(" \t\r") for x in lines[k : k + width])
-            if w in seen:
-                gone |= set(range(k, k + width))
-            seen.add(w)
+            first = seen.setdefault(w, (i, k))
+            if first != (i, k):  # the lines of the first occurrence stay
+                gone |= {p for p in range(k, k + width) if first[0] != i or p >= first[1] + width}
         out.append((i, "\n".join(x for k, x in enumerate(lines) if k not in gone)))
     return out
 
@@ -201,7 +283,7 @@ def test_line_windows(spark):
     assert out.columns == [*d.columns, "__lw_removed"]
     got = sorted((r["doc_id"], r["text"]) for r in out.collect())
     assert got == brute_windows(rows)
-    assert dict(got)[8] == "" and dict(got)[2] == "x\ny" and dict(got)[3] == "q"
+    assert dict(got)[8] == "" and dict(got)[2] == "x\ny" and dict(got)[3] == "q\nq\nq" and dict(got)[9] == "\n\n"
     kept = {r["doc_id"] for r in lw.stage(spark, d, "").collect()}
     assert 8 not in kept and {4, 5, 6} <= kept
 
@@ -215,6 +297,36 @@ def test_line_windows_repeated_rows_and_ids(spark):
     assert lw.dedup(docs(spark, [])).count() == 0
 
 
+def test_names_that_clash_pass_through(spark):
+    names = "doc_id long, text string, source string, __lw_at int, __ql_bad int, __sm_n int, at int, bad int, n int, key int, TEXT int, c0 int, removed int, stay int, rest int, h int, host int, own_id int, n_chars long"
+    d = spark.createDataFrame([(i, t, "s", *[7] * 15, 0) for i, t in ((1, "a\nb\nc"), (2, "x\na\nb\nc"), (3, None))], names)
+    for f, want in ((lw.stage, {(1, 5), (2, 1), (3, None)}), (ql.stage, {(1, 5), (2, 7)}), (sg.stage, {(1, 5), (2, 7), (3, None)}), (sm.stage, {(1, 5), (2, 7)})):
+        out = f(spark, d, "")
+        assert out.columns == d.columns
+        got = out.collect()
+        assert {(r[0], None if r[1] is None else len(r[1])) for r in got} == want
+        assert all(r[3:18] == (7,) * 15 for r in got)
+        if f in (lw.stage, ql.stage):
+            assert all(r["n_chars"] == (None if r[1] is None else len(r[1])) for r in got)
+
+
+def test_line_operators_run_twice(spark):
+    d = docs(spark, [(1, "a\na\na\na", "s"), (2, "b\nc\nd", "s"), (3, "b\nc\nd\ne", "s")])
+    for f, name in ((lw.dedup, "__lw_removed"), (ql.clean, "__ql_removed")):
+        twice = f(f(d))
+        assert twice.columns == [*d.columns, name]
+        got = {r["doc_id"]: (r["text"], r[name]) for r in twice.collect()}
+        assert got == ({1: ("a\na\na", 0), 2: ("b\nc\nd", 0), 3: ("e", 0)} if f is lw.dedup else {1: ("a\na\na\na", 0), 2: ("b\nc\nd", 0), 3: ("b\nc\nd\ne", 0)})
+
+
+def test_very_long_texts_and_odd_ids_of_line_operators(spark):
+    long = "\n".join(f"l{i}" for i in range(200_000))
+    d = spark.createDataFrame([("a", long, "s"), ("b", "z\n" + long, "s"), (None, None, None)], "doc_id string, text string, source string")
+    got = {r["doc_id"]: (len(r["text"] or ""), r["__lw_removed"]) for r in lw.dedup(d).collect()}
+    assert got == {"a": (len(long), 0), "b": (1, 200_000), None: (0, 0)}
+    assert {r["doc_id"] for r in ql.clean(d).collect()} == {"a", "b"}
+
+
 def test_line_windows_random(spark):
     rng = np.random.default_rng(2)
     rows = [(i, "\n".join(rng.choice(list("abcd"), rng.integers(0, 12)))) for i in range(120)] + [(500, "\n".join(f"line {i % 700}" for i in range(20_000)))]

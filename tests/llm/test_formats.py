@@ -210,6 +210,72 @@ def test_swap_search_never_worsens(seed):
     assert len(after) <= len(before) and fills(after) >= fills(before) and all(sum(sizes[i] for i in b) <= 100 for b in after)
 
 
+def fewest_bins(sizes, capacity):
+    """The least number of bins, by trying everything."""
+    best = len(sizes)
+
+    def put(i, bins):
+        nonlocal best
+        if len(bins) >= best:
+            return
+        if i == len(sizes):
+            best = len(bins)
+            return
+        for k in {b: k for k, b in enumerate(bins) if b + sizes[i] <= capacity}.values():
+            put(i + 1, [*bins[:k], bins[k] + sizes[i], *bins[k + 1 :]])
+        put(i + 1, [*bins, sizes[i]])
+
+    put(0, [])
+    return best
+
+
+def test_packing_against_brute_force():
+    rng, off = np.random.default_rng(0), Counter()
+    for low, high, n in ((10, 60, 9), (15, 45, 10), (5, 50, 10)):
+        for _ in range(100):
+            sizes = sorted(rng.integers(low, high, n).tolist(), reverse=True)
+            first = sp.best_fit(sizes, 100)
+            after, least = sp.swap_search(first, sizes, 100), fewest_bins(sizes, 100)
+            assert least <= len(after) <= len(first) and all(sum(sizes[i] for i in b) <= 100 for b in after)
+            assert sorted(i for b in after for i in b) == list(range(n))
+            off[len(after) - least] += 1
+    assert set(off) <= {0, 1} and off[1] <= 30, off
+
+
+@pytest.mark.parametrize("low, high, n, gain", [(25, 40, 500, 9), (20, 50, 300, 1), (10, 60, 300, 0)])
+def test_swaps_empty_bins_that_best_fit_leaves(low, high, n, gain):
+    for seed in range(3):
+        sizes = sorted(np.random.default_rng(seed).integers(low, high, n).tolist(), reverse=True)
+        first = sp.best_fit(sizes, 100)
+        assert len(sp.swap_search(first, sizes, 100)) <= len(first) - gain
+
+
+def test_leftovers_of_shards_are_packed_together(spark):
+    rng = np.random.default_rng(2)
+    rows = [(i, " ".join(["w"] * int(n)), "s") for i, n in enumerate(rng.integers(1, 60, 2000))]
+    d, total = docs(spark, rows), sum(len(t.split()) for _, t, _ in rows)
+    got = sp.packed(d, capacity=100, shard_pieces=50).collect()
+    fill = Counter()
+    for r in got:
+        fill[r["bin_id"]] += r["length"]
+    assert len({b >> 56 for b in fill}) > 1 and max(fill.values()) <= 100
+    assert Counter(r["doc_id"] for r in got) == Counter(i for i, _, _ in rows) and sum(fill.values()) == total
+    assert len(fill) <= -(-total // 100) + 2
+
+
+def test_packing_cover_against_sql(spark, duck, sf):
+    cols = ("doc_id", "tokens", "pieces", "stop", "sound", "tight")
+    got = sorted(tuple(r[c] for c in cols) for r in sp.cover(spark, sf).collect())
+    assert got == sorted(duck.execute(f"select {', '.join(cols)} from ({sp.COVER_SQL})").fetchall())
+
+
+def test_ids_of_any_type_and_clashing_names(spark):
+    d = spark.createDataFrame([("x", "pw k3j9x7q2m5v8z1p4t6w0yhr2n8g5l7s1", *[1] * 8), (None, "b c", *[1] * 8), ("x", "b c", *[1] * 8)], "doc_id string, text string, key int, n int, start int, shard int, TEXT int, bin_id int, tokens int, digest int")
+    assert sorted((str(r["doc_id"]), r["length"]) for r in sp.packed(d).collect()) == [("None", 2), ("x", 2), ("x", 2)]
+    assert [(r["doc_id"], r["kind"]) for r in es.scan(d).collect()] == [("x", "lower")]
+    assert sorted((str(r["doc_id"]), r["tokens"] > 0) for r in at.scores(d, *at.fit(d)).collect()) == [("None", True), ("x", True), ("x", True)]
+
+
 def test_packing(spark):
     rng = np.random.default_rng(1)
     rows = [(i, " ".join(["w"] * int(n)), "s") for i, n in enumerate(rng.integers(1, 40, 300))] + [(900, " ".join(["w"] * 1030), "s"), (901, None, "s"), (902, "", "s"), (None, "a b", "s"), (7, "x y z", "s"), (7, "x y z", "s")]
