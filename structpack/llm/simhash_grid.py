@@ -170,7 +170,7 @@ def in_blocks(cells: DataFrame, hot: DataFrame) -> DataFrame:
     two blocks, 2 where a block meets itself."""
     block = F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int")
     other = F.explode(F.sequence(F.lit(0), F.coalesce("blocks", F.lit(1)) - 1)).alias("other")
-    rows = cells.join(hot, "cell", "left").select("*", F.coalesce(block, F.lit(0)).alias("block"), other)
+    rows = cells.join(F.broadcast(hot), "cell", "left").select("*", F.coalesce(block, F.lit(0)).alias("block"), other)  # a row a cell at most: the grid has a million, whatever the data
     sub = F.least("block", "other") * F.coalesce("blocks", F.lit(1)) + F.greatest("block", "other")
     side = F.when(F.col("block") == F.col("other"), 2).when(F.col("block") < F.col("other"), 0).otherwise(1)
     return rows.select("cell", sub.alias("sub"), side.cast("byte").alias("side"), "home", "a", "b", "node")
