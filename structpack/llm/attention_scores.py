@@ -2,21 +2,24 @@
 
 Texts are cut at spaces, and each piece (with the space before it) is encoded by a public byte-level BPE vocabulary; a
 batch's distinct pieces are encoded once. One pass over the whole corpus counts all subword ids. Ids are ranked by
-count: the most frequent ones are classes of their own, the others form classes of about equal mass. Every id that occurs
-has an input row of its own. The model predicts the class from the context and, by a second softmax over the class's ids,
+count: the most frequent ones are classes of their own, the others form shared classes. Every id that occurs has an input row of its own. The model predicts the class from the context and, by a second softmax over the class's ids,
 the id inside its class from the same state; that one starts at the shares of the counts. Ids that don't occur in the
 corpus share an input row and keep the probability of their counts.
 
-The model is one block of masked attention and a two-layer perceptron. Every window of every document trains it once:
-documents are dealt to rounds by hash, and inside a round to tasks of so many windows, which take local Adam steps on their
-windows in random order; parameters are averaged between rounds. A share below one draws windows by hash instead.
+The model is one block of masked attention and a two-layer perceptron. Every token of every document is predicted once in
+training: texts are cut into windows of CONTEXT tokens one behind the other, documents are dealt to rounds by hash, and
+inside a round to tasks of so many windows, which take local Adam steps on their windows in random order; parameters are
+averaged between rounds. A share below one draws windows by hash instead. The numbers of single and of shared classes are
+those at which a token of this corpus costs the fewest outputs.
+
+Texts are encoded once; counts, training and scoring read the ids from the written table.
 
 Scoring covers whole texts with windows of CONTEXT tokens that overlap by CONTEXT - STRIDE; a token is scored in
 the one window in which it is among the last STRIDE (or in the first window of its text), with at least CONTEXT - STRIDE
 tokens before it where the text has them. Windows of many documents go through the model in one batch.
 
 Defined results: NULL and empty texts have 0 tokens and a NULL score; rows repeated exactly score alike up to rounding; an
-empty corpus gives an untrained, uniform model; other columns are ignored.
+empty corpus gives an untrained, uniform model; ids may have any type; other columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -24,6 +27,7 @@ from __future__ import annotations
 import base64
 import math
 from collections.abc import Iterator
+from typing import NamedTuple
 
 import numpy as np
 import pyarrow as pa
@@ -31,14 +35,16 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from structpack.llm.common import batches_table, by_place, load, ragged, sql_type
+from structpack.llm.common import batches_table, by_place, cut, load, ragged, sql_type
 
 VOCABULARY = "/opt/tokenizers/byte_bpe_multi_50k.tiktoken"
 PATTERN = r"'(?:[sdmt]|ll|ve|re)| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 CONTEXT, STRIDE, WIDTH, HIDDEN = 32, 16, 16, 32
-#: INPUTS: ids of a model that is made for no particular corpus.
-INPUTS, SINGLE, CLASSES = 50_304, 96, 128
-TRAIN_SHARE, TASK_WINDOWS, ROUNDS, BATCH, RATE, SEED = 1.0, 262_144, 2, 64, 4e-3, 7
+#: Of a model that is made for no particular corpus: its ids and classes.
+INPUTS, CLASSES = 50_304, 248
+TRAIN_SHARE, TASK_WINDOWS, ROUNDS, BATCH, RATE, SEED = 1.0, 131_072, 2, 256, 1.5e-2, 7
+#: Rows of a softmax that are worked on at once, so that they stay in a core's cache.
+ROWS = 1024
 
 
 # ---- subwords
@@ -90,11 +96,11 @@ class Subwords:
         return ids[at], total[off - off[0]]
 
 
-def window_starts(n: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+def window_starts(n: np.ndarray, stride: int = STRIDE) -> tuple[np.ndarray, np.ndarray]:
     """(text, start) of the windows that cover texts of n tokens."""
-    count = np.where(n > 0, 1 + np.maximum(0, -(-(n - CONTEXT) // STRIDE)), 0)
+    count = np.where(n > 0, 1 + np.maximum(0, -(-(n - CONTEXT) // stride)), 0)
     text, k = ragged(np.zeros(len(n), np.int64), count)
-    return text, k * STRIDE
+    return text, k * stride
 
 
 # ---- what is gathered from the corpus
@@ -102,7 +108,7 @@ def window_starts(n: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 
 def drawn(keys: np.ndarray, off: np.ndarray, share: float) -> tuple[np.ndarray, np.ndarray]:
     """(text, start) of the windows that train: all, or a share of them by hash."""
-    text, start = window_starts(np.diff(off))
+    text, start = window_starts(np.diff(off), CONTEXT)
     if share >= 1:
         return text, start
     key = keys[text].view(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + start.astype(np.uint64) * np.uint64(0xC2B2AE3D27D4EB4F)
@@ -113,28 +119,60 @@ def drawn(keys: np.ndarray, off: np.ndarray, share: float) -> tuple[np.ndarray,
     return text[some], start[some]
 
 
-def training_windows(subwords: Subwords, texts: pa.Array, keys: np.ndarray, share: float) -> list[np.ndarray]:
-    """The ids of each window that trains, with the id before its first (-1 at a text's start)."""
-    ids, off = subwords.encode(texts)
+class Windows(NamedTuple):
+    """Windows of one row of ids: flat[first] is the id before a window's first (-1 at a text's start), size its tokens."""
+
+    flat: np.ndarray
+    first: np.ndarray
+    size: np.ndarray
+
+    def ids(self, some: np.ndarray) -> np.ndarray:
+        """(windows, 1 + CONTEXT) ids, -1 behind a window's end."""
+        at = self.first[some, None] + np.arange(CONTEXT + 1)
+        out = self.flat[np.minimum(at, len(self.flat) - 1)]
+        out[np.arange(CONTEXT + 1) > self.size[some, None]] = -1
+        return out
+
+
+def training_windows(ids: np.ndarray, off: np.ndarray, keys: np.ndarray, share: float) -> Windows:
     text, start = drawn(keys, off, share)
-    flat = np.insert(ids, off[:-1], -1)
-    first = off[text] + text + start
-    last = np.minimum(first + CONTEXT + 1, off[text + 1] + text + 1)
-    return [flat[a:b] for a, b in zip(first, last)]
+    flat = np.insert(ids.astype(np.int32), off[:-1], -1)
+    return Windows(flat, off[text] + text + start, np.minimum(CONTEXT, off[text + 1] - off[text] - start))
 
 
-def _gather_batches(subwords: Subwords, share: float):
+def _encode_batches(subwords: Subwords):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """(id, count) for a task's whole text, and (-1, windows that train)."""
-        counts, windows = np.zeros(0, np.int64), 0
+        """(doc_id, key, ids): two bytes an id."""
         for b in batches:
             for low in range(0, b.num_rows, 5000):
                 part = b.slice(low, 5000)
-                ids, off = subwords.encode(part.column(0))
-                seen = np.bincount(ids, minlength=len(counts)).astype(np.int64)
-                seen[: len(counts)] += counts
-                counts = seen
-                windows += len(drawn(part.column(1).to_numpy(), off, share)[0])
+                ids, off = subwords.encode(part.column(2))
+                raw = pa.Array.from_buffers(pa.large_binary(), part.num_rows, [None, pa.py_buffer((off * 2).astype(np.int64)), pa.py_buffer(ids.astype("<u2").tobytes())])
+                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), raw.cast(pa.binary())], names=["doc_id", "key", "ids"])
+
+    return run
+
+
+def _ids_of(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """(ids, offsets) of a column of encoded texts."""
+    if isinstance(column, pa.ChunkedArray):
+        column = column.combine_chunks()
+    start = np.frombuffer(column.buffers()[1], np.int32, len(column) + 1, 4 * column.offset).astype(np.int64)
+    data = column.buffers()[2]
+    ids = np.frombuffer(data, "<u2", (start[-1] - start[0]) // 2, int(start[0])) if data is not None and start[-1] > start[0] else np.zeros(0, "<u2")
+    return ids.astype(np.int32), (start - start[0]) // 2
+
+
+def _gather_batches(share: float):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """(id, count) for a task's whole text, and (-1, windows that train)."""
+        counts, windows = np.zeros(0, np.int64), 0
+        for b in batches:
+            ids, off = _ids_of(b.column(1))
+            seen = np.bincount(ids, minlength=len(counts)).astype(np.int64)
+            seen[: len(counts)] += counts
+            counts = seen
+            windows += len(drawn(b.column(0).to_numpy(), off, share)[0])
         some = np.flatnonzero(counts)
         yield pa.RecordBatch.from_arrays([pa.array(np.append(some, -1)), pa.array(np.append(counts[some], windows))], names=["key", "n"])
 
@@ -150,25 +188,20 @@ class Classes:
         self.rank = np.empty(n, np.int32)
         self.rank[order] = np.arange(n)
         self.seen = int(np.count_nonzero(counts))
-        mass = counts[order] + 1.0
-        single = min(SINGLE, n)
-        by_rank = np.arange(n)
-        rest = np.cumsum(mass[single:]) if n > single else np.zeros(0)
-        if len(rest):
-            by_rank[single:] = single + np.minimum((rest - mass[single:]) / rest[-1] * (CLASSES - single), CLASSES - single - 1).astype(int)
+        by_rank, self.size = cheapest_classes(counts[order] + 1.0)
         self.cls = np.empty(n, np.int32)
         self.cls[order] = by_rank
-        total = np.bincount(self.cls, counts + 1.0, minlength=CLASSES)
+        total = np.bincount(self.cls, counts + 1.0, minlength=self.size)
         self.logq = np.log((counts + 1.0) / total[self.cls]).astype(np.float32)
         self.unigram = np.log((counts + 1.0) / (counts + 1.0).sum()).astype(np.float32)
         # by class: the ranks of its ids that occur, and the share of those that don't
         self.ranked = self.logq[order]
-        last = np.searchsorted(by_rank, np.arange(CLASSES), side="right")
-        self.first = np.minimum(np.searchsorted(by_rank, np.arange(CLASSES)), self.seen)
+        last = np.searchsorted(by_rank, np.arange(self.size), side="right")
+        self.first = np.minimum(np.searchsorted(by_rank, np.arange(self.size)), self.seen)
         self.last = np.minimum(last, self.seen)
-        unseen = np.bincount(by_rank[self.seen :], minlength=CLASSES)
+        unseen = np.bincount(by_rank[self.seen :], minlength=self.size)
         with np.errstate(divide="ignore", invalid="ignore"):
-            self.unseen = np.log(unseen / total).astype(np.float32)
+            self.unseen = np.where(total > 0, unseen / np.maximum(total, 1e-300), 0.0).astype(np.float32)
         self.shared = (self.last > self.first) & (self.last - self.first + unseen > 1)
 
     def inputs(self, ids: np.ndarray) -> np.ndarray:
@@ -181,40 +214,67 @@ class Classes:
         lp = self.logq[ids].astype(np.float64)
         cls = self.cls[ids]
         at = np.flatnonzero(self.shared[cls] if w is None else self.shared[cls] & (w > 0))
-        at = at[np.argsort(cls[at].astype(np.uint8), kind="stable")]
-        ends = np.cumsum(np.bincount(cls[at], minlength=CLASSES))
-        for c in np.unique(cls[at]):
-            some = at[ends[c - 1] if c else 0 : ends[c]]
+        at = at[np.argsort(cls[at].astype(np.uint16), kind="stable")]
+        ends = np.cumsum(np.bincount(cls[at], minlength=self.size))
+        safe = _bounded(W)
+        x_all, place_all = states[at], self.rank[ids[at]] - self.first[cls[at]]
+        g_all, scale = (None, None) if w is None else (np.empty_like(x_all), np.empty(len(at), x_all.dtype))
+        begin = 0
+        for c in np.flatnonzero(np.diff(ends, prepend=0)):
+            here, begin = slice(begin, ends[c]), ends[c]
             low, high = self.first[c], self.last[c]
-            x, row = states[some], np.arange(len(some))
+            x, place, row = x_all[here], place_all[here], np.arange(here.stop - here.start)
             z = x @ W[low:high].T
             z += self.ranked[low:high]
-            place = self.rank[ids[some]] - low
-            known = place < high - low
-            own = np.where(known, z[row, np.minimum(place, high - low - 1)], lp[some])
-            top = np.maximum(z.max(1), self.unseen[c])
-            z -= top[:, None]
+            own = z[row, np.minimum(place, high - low - 1)]
+            top = 0.0
+            if not safe:
+                top = z.max(1)
+                z -= top[:, None]
             np.exp(z, out=z)
-            total = z.sum(1) + np.exp(self.unseen[c] - top)
-            lp[some] = own - top - np.log(total)
+            total = z @ np.ones(high - low, z.dtype) + self.unseen[c] * np.exp(-top)
+            known = place < high - low
+            log = own - top - np.log(total)
+            lp[at[here]] = log if known.all() else np.where(known, log, self.logq[ids[at[here]]] - top - np.log(total))
             if w is not None:
-                z *= (w[some] / total)[:, None]
-                z[row[known], place[known]] -= w[some[known]]
-                gs[some] += z @ W[low:high]
-                gW[low:high] += z.T @ x
+                z[row[known], place[known]] -= total[known]
+                scale[here] = w[at[here]] / total
+                np.matmul(z, W[low:high], out=g_all[here])
+                gW[low:high] += z.T @ (x * scale[here, None])
+        if w is not None:
+            g_all *= scale[:, None]
+            gs[at] += g_all
         return lp
 
 
+def cheapest_classes(mass: np.ndarray) -> tuple[np.ndarray, int]:
+    """(class of each rank, number of classes): single ids first, then shared classes. A token costs an output for each class
+    and, if its class is shared, one for each id of that. Shared classes are cheapest when their ends are evenly spaced in the
+    sum of the roots of the masses; how many of either kind there are is tried out."""
+    n, roots = len(mass), np.cumsum(np.sqrt(mass))
+    best = None
+    for single in (8, 16, 24, 32, 48, 64, 96, 128, 192, 256, 384):
+        for shared in (8, 16, 24, 32, 48, 64, 96, 128, 192, 256):
+            if single + shared > n:
+                continue
+            left = roots[-1] - roots[single - 1]
+            at = np.minimum((roots[single:] - np.sqrt(mass[single:]) - roots[single - 1]) / left * shared, shared - 1).astype(int)
+            cost = single + shared + float((np.bincount(at, mass[single:], shared) * np.bincount(at, minlength=shared)).sum() / mass.sum())
+            if best is None or cost < best[0]:
+                best = cost, np.concatenate((np.arange(single), single + at)), single + shared
+    return best[1:] if best else (np.arange(n), n)
+
+
 # ---- the model
 
 
-def fresh(seed: int = SEED, seen: int = INPUTS) -> dict[str, np.ndarray]:
-    """Parameters for a corpus in which `seen` ids occur."""
+def fresh(seed: int = SEED, seen: int = INPUTS, classes: int = CLASSES) -> dict[str, np.ndarray]:
+    """Parameters for a corpus in which `seen` ids occur, in so many classes."""
     r = np.random.default_rng(seed)
-    shapes = {"E": (seen + 2, WIDTH), "P": (CONTEXT, WIDTH), "Q": (WIDTH, 3 * WIDTH), "O": (WIDTH, WIDTH), "A": (WIDTH, HIDDEN), "B": (HIDDEN, WIDTH), "U": (WIDTH, CLASSES)}
+    shapes = {"E": (seen + 2, WIDTH), "P": (CONTEXT, WIDTH), "Q": (WIDTH, 3 * WIDTH), "O": (WIDTH, WIDTH), "A": (WIDTH, HIDDEN), "B": (HIDDEN, WIDTH), "U": (WIDTH, classes)}
     p = {k: (r.standard_normal(s) * (0.3 if k == "E" else 0.05 if k == "P" else s[0] ** -0.5)).astype(np.float32) for k, s in shapes.items()}
     p["E"][-1] = 0  # ids that don't occur: never trained
-    return p | {"U": p["U"] * 0.1, "b": np.zeros(CLASSES, np.float32), "W": np.zeros((seen, WIDTH), np.float32)}
+    return p | {"U": p["U"] * 0.1, "b": np.zeros(classes, np.float32), "W": np.zeros((seen, WIDTH), np.float32)}
 
 
 def _norm(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -226,24 +286,36 @@ def _norm_back(g: np.ndarray, y: np.ndarray, r: np.ndarray) -> np.ndarray:
     return r * (g - y * (np.einsum("...i,...i->...", g, y)[..., None] / y.shape[-1]))
 
 
-_BIAS = np.triu(np.full((CONTEXT, CONTEXT), -1e9, np.float32), 1)
+_SEEN = np.tri(CONTEXT, dtype=np.float32)
+#: Sums of exponentials need no shift by their maximum while exponents stay below this.
+SAFE = 60.0
+
+
+def _bounded(columns: np.ndarray, bias: float = 0.0) -> bool:
+    """Whether products of states, which have the length sqrt(WIDTH), with rows of a table stay in the safe range."""
+    return WIDTH**0.5 * math.sqrt(float(np.einsum("ij,ij->i", columns, columns).max(initial=0))) + bias < SAFE
 
 
 def forward(p: dict, x: np.ndarray) -> tuple[np.ndarray, dict]:
     """Normalised states (windows, CONTEXT, WIDTH) after masked attention over input rows x, and what backward() needs."""
-    h = p["E"][x] + p["P"][: x.shape[1]]
+    h = p["E"][x]
+    h += p["P"][: x.shape[1]]
     n1, r1 = _norm(h)
-    q, k, v = np.split((n1.reshape(-1, WIDTH) @ p["Q"]).reshape(*x.shape, 3 * WIDTH), 3, axis=2)
+    qkv = (n1.reshape(-1, WIDTH) @ p["Q"]).reshape(*x.shape, 3 * WIDTH)
+    q, k, v = (np.ascontiguousarray(qkv[:, :, i * WIDTH : (i + 1) * WIDTH]) for i in range(3))
     s = np.matmul(q, k.transpose(0, 2, 1))
-    s *= np.float32(WIDTH**-0.5)
-    s += _BIAS[: x.shape[1], : x.shape[1]]
-    s -= s.max(2, keepdims=True)
+    s *= s.dtype.type(WIDTH**-0.5)
+    if WIDTH**0.5 * np.linalg.norm(p["Q"][:, :WIDTH].astype(float) @ p["Q"][:, WIDTH : 2 * WIDTH].T, 2) > SAFE:
+        s -= np.where(_SEEN[: x.shape[1], : x.shape[1]] > 0, s, -np.inf).max(2, keepdims=True)
+        np.minimum(s, SAFE, out=s)
     np.exp(s, out=s)
+    s *= _SEEN[: x.shape[1], : x.shape[1]]
     s /= s.sum(2, keepdims=True)
     c = np.matmul(s, v)
     h2 = h + (c.reshape(-1, WIDTH) @ p["O"]).reshape(h.shape)
     n2, r2 = _norm(h2)
-    m = np.maximum(n2.reshape(-1, WIDTH) @ p["A"], 0)
+    m = n2.reshape(-1, WIDTH) @ p["A"]
+    np.maximum(m, 0, out=m)
     h3 = h2 + (m @ p["B"]).reshape(h.shape)
     n3, r3 = _norm(h3)
     return n3, {"x": x, "n1": n1, "r1": r1, "q": q, "k": k, "v": v, "s": s, "c": c, "n2": n2, "r2": r2, "m": m, "n3": n3, "r3": r3}
@@ -261,54 +333,71 @@ def loss_and_gradient(p: dict, x: np.ndarray, target: np.ndarray, mask: np.ndarr
     """Mean negative log probability of the target classes where mask holds, and its gradient; with classes, of the ids."""
     n3, f = forward(p, x)
     flat = n3.reshape(-1, WIDTH)
-    at, goal = np.arange(len(flat)), target.ravel()
+    goal = target.ravel()
     w = mask.ravel().astype(flat.dtype) / flat.dtype.type(max(1, mask.sum()))
-    g = flat @ p["U"]
-    g += p["b"]
-    g -= g.max(1, keepdims=True)
-    own = g[at, goal]
-    np.exp(g, out=g)
-    total = g.sum(1)
-    loss = -float(((own - np.log(total)) * w).sum())
-    g *= (w / total)[:, None]
-    g[at, goal] -= w
-    d = {"U": flat.T @ g, "b": g.sum(0)}
-    gz = g @ p["U"].T
-    d["W"] = np.zeros_like(p["W"])
+    safe = _bounded(p["U"].T, float(np.abs(p["b"]).max()))
+    loss, gz = 0.0, np.empty_like(flat)
+    ones = np.ones(p["U"].shape[1], flat.dtype)
+    d = {"U": np.zeros_like(p["U"]), "b": np.zeros_like(p["b"]), "W": np.zeros_like(p["W"])}
+    for low in range(0, len(flat), ROWS):  # a part that stays in cache goes all the way
+        part, to, v = flat[low : low + ROWS], goal[low : low + ROWS], w[low : low + ROWS]
+        at = np.arange(len(part))
+        g = part @ p["U"]
+        g += p["b"]
+        if not safe:
+            g -= g.max(1, keepdims=True)
+        own = g[at, to]
+        np.exp(g, out=g)
+        total = g @ ones
+        loss -= float(((own - np.log(total)) * v).sum())
+        # p(class) - target, weighted: the scale goes to the narrow side of each product
+        g[at, to] -= total
+        scale = v / total
+        d["U"] += (part * scale[:, None]).T @ g
+        d["b"] += scale @ g
+        np.matmul(g, p["U"].T, out=gz[low : low + ROWS])
+        gz[low : low + ROWS] *= scale[:, None]
     if classes is not None:
         loss -= float((classes.inside(p["W"], flat, ids.ravel(), w, gz, d["W"]) * w).sum())
     g3 = _norm_back(gz.reshape(n3.shape), f["n3"], f["r3"])
-    gm = (g3.reshape(-1, WIDTH) @ p["B"].T) * (f["m"] > 0)
+    gm = g3.reshape(-1, WIDTH) @ p["B"].T
+    gm *= f["m"] > 0
     d["B"] = f["m"].T @ g3.reshape(-1, WIDTH)
     d["A"] = f["n2"].reshape(-1, WIDTH).T @ gm
     g2 = g3 + _norm_back((gm @ p["A"].T).reshape(n3.shape), f["n2"], f["r2"])
     d["O"] = f["c"].reshape(-1, WIDTH).T @ g2.reshape(-1, WIDTH)
     gc = (g2.reshape(-1, WIDTH) @ p["O"].T).reshape(n3.shape)
     gs = np.matmul(gc, f["v"].transpose(0, 2, 1))
-    gs = f["s"] * (gs - (gs * f["s"]).sum(2, keepdims=True)) * np.float32(WIDTH**-0.5)
-    gq = np.concatenate((np.matmul(gs, f["k"]), np.matmul(gs.transpose(0, 2, 1), f["q"]), np.matmul(f["s"].transpose(0, 2, 1), gc)), 2)
-    d["Q"] = f["n1"].reshape(-1, WIDTH).T @ gq.reshape(-1, 3 * WIDTH)
-    g1 = g2 + _norm_back((gq.reshape(-1, 3 * WIDTH) @ p["Q"].T).reshape(n3.shape), f["n1"], f["r1"])
+    gs -= np.einsum("tij,tij->ti", gs, f["s"])[:, :, None]
+    gs *= f["s"]
+    gs *= gs.dtype.type(WIDTH**-0.5)
+    gq = np.empty((*x.shape, 3 * WIDTH), flat.dtype)
+    gq[:, :, :WIDTH] = np.matmul(gs, f["k"])
+    gq[:, :, WIDTH : 2 * WIDTH] = np.matmul(gs.transpose(0, 2, 1), f["q"])
+    gq[:, :, 2 * WIDTH :] = np.matmul(f["s"].transpose(0, 2, 1), gc)
+    gq = gq.reshape(-1, 3 * WIDTH)
+    d["Q"] = f["n1"].reshape(-1, WIDTH).T @ gq
+    g1 = g2 + _norm_back((gq @ p["Q"].T).reshape(n3.shape), f["n1"], f["r1"])
     d["P"] = np.zeros_like(p["P"])
     d["P"][: x.shape[1]] = g1.sum(0)
     d["E"] = np.zeros_like(p["E"])
-    np.add.at(d["E"], x.ravel(), g1.reshape(-1, WIDTH))
+    order = np.argsort(x.ravel().astype(np.uint16 if len(p["E"]) < 1 << 16 else np.int64), kind="stable")
+    row = x.ravel()[order]
+    first = np.flatnonzero(np.diff(row, prepend=-1))
+    d["E"][row[first]] = np.add.reduceat(g1.reshape(-1, WIDTH)[order], first, axis=0)
     return loss, d
 
 
-def train(p: dict, classes: Classes, windows: list[np.ndarray], seed: int) -> tuple[dict, float]:
-    """One pass of Adam over the windows (each with the id before its first); parameters and the mean loss seen."""
+def train(p: dict, classes: Classes, windows: Windows, seed: int) -> tuple[dict, float]:
+    """One pass of Adam over the windows; parameters and the mean loss seen."""
     p = {k: v.copy() for k, v in p.items()}
     m, s = ({k: np.zeros_like(v) for k, v in p.items()} for _ in range(2))
-    order = np.random.default_rng(seed).permutation(len(windows))
+    order = np.random.default_rng(seed).permutation(len(windows.first))
     losses = []
     for t, low in enumerate(range(0, len(order), BATCH), 1):
-        some = [windows[i] for i in order[low : low + BATCH]]
-        n = np.array([len(w) - 1 for w in some])
-        ids = np.full((len(some), CONTEXT + 1), -1, np.int64)
-        for i, w in enumerate(some):
-            ids[i, : len(w)] = w
-        mask = np.arange(CONTEXT) < n[:, None]
+        some = order[low : low + BATCH]
+        ids = windows.ids(some)
+        mask = np.arange(CONTEXT) < windows.size[some, None]
         goal = np.where(mask, ids[:, 1:], 0)
         rows, x = np.unique(classes.inputs(ids[:, :-1]), return_inverse=True)
         loss, g = loss_and_gradient(p | {"E": p["E"][rows]}, x.reshape(goal.shape), classes.cls[goal], mask, classes, goal)
@@ -320,7 +409,7 @@ def train(p: dict, classes: Classes, windows: list[np.ndarray], seed: int) -> tu
             sk += np.float32(0.01) * (g[k] ** 2 - sk)
             if k == "E":
                 m[k][at], s[k][at] = mk, sk
-            p[k][at] -= np.float32(RATE) * (mk / (1 - 0.9**t)) / (np.sqrt(sk / (1 - 0.99**t)) + np.float32(1e-8))
+            p[k][at] -= np.float32(RATE / (1 - 0.9**t)) * mk / (np.sqrt(sk * np.float32(1 / (1 - 0.99**t))) + np.float32(1e-8))
     return p, float(np.mean(losses)) if losses else 0.0
 
 
@@ -336,17 +425,18 @@ def unflatten(x: np.ndarray, like: dict) -> dict:
     return out
 
 
-def _train_batches(subwords: Subwords, p: dict, classes: Classes, seed: int, share: float):
+def _train_batches(p: dict, classes: Classes, seed: int, share: float):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         t = batches_table(batches)
         if t is None:
             return
         t = t.sort_by("key")
-        windows = [w for b in t.to_batches(5000) for w in training_windows(subwords, b.column("text"), b.column("key").to_numpy(), share)]
-        if not windows:
+        ids, off = _ids_of(t["ids"])
+        windows = training_windows(ids, off, t["key"].to_numpy(), share)
+        if not len(windows.first):
             return
         new, loss = train(p, classes, windows, seed)
-        yield pa.RecordBatch.from_arrays([pa.array([float(len(windows))]), pa.array([loss]), pa.array([flatten(new)], pa.list_(pa.float32()))], names=["weight", "loss", "p"])
+        yield pa.RecordBatch.from_arrays([pa.array([float(len(windows.first))]), pa.array([loss]), pa.array([flatten(new)], pa.list_(pa.float32()))], names=["weight", "loss", "p"])
 
     return run
 
@@ -422,6 +512,7 @@ class Model:
         rows[off[:-1][n > 0]] = 0
         goal = self.classes.cls[ids]
         lp = np.zeros(len(ids))
+        states_of = np.empty((len(ids), WIDTH), np.float32)
         text, k = ragged(np.zeros(len(n), np.int64), -(-n // STRIDE))
         for later in (False, True):
             # positions before the scored ones are the window's head; what lies behind a text's end is seen by nothing scored
@@ -433,28 +524,37 @@ class Model:
                 b, there = begin[low : low + step], np.arange(STRIDE) < left[low : low + step, None]
                 at = (b[:, None] + np.arange(STRIDE))[there]
                 x = rows[(b - head)[:, None] + np.arange(head + STRIDE)]
-                states = self.states(x, head)[there]
-                lp[at] = self.log_class(states, goal[at]) + self.classes.inside(self.params["W"], states, ids[at])
+                states_of[at] = states = self.states(x, head)[there]
+                lp[at] = self.log_class(states, goal[at])
+        lp += self.classes.inside(self.params["W"], states_of, ids)
         np.subtract.at(out, np.flatnonzero(n > 0), np.add.reduceat(lp, off[:-1][n > 0]))
         return out
 
 
-def fit(docs: DataFrame, text="text", vocabulary=VOCABULARY, share=TRAIN_SHARE, rounds=ROUNDS, task_windows=TASK_WINDOWS) -> tuple[Subwords, Model]:
-    """The tokenizer and the trained model of a corpus."""
+def encoded(docs: DataFrame, text="text", doc_id="doc_id", vocabulary=VOCABULARY) -> tuple[DataFrame, int]:
+    """(doc_id, key, ids) of every row of docs, written once, and the size of the vocabulary."""
     with open(vocabulary, "rb") as f:
         subwords = Subwords(f.read())
     size = max(int(x.split()[1]) for x in subwords.lines.splitlines() if x) + 1
-    two = by_place(docs, text=text)[0].select(F.col("text").cast("string"), F.xxhash64("text").alias("key")).filter("text <> ''")
-    seen = two.mapInArrow(_gather_batches(subwords, share), "key long, n long").groupBy("key").agg(F.sum("n").alias("n")).toPandas()  # at most a row for each id of the vocabulary
+    if size > 1 << 16:
+        raise ValueError("ids are stored in two bytes")
+    three = by_place(docs, doc_id=doc_id, text=text)[0].select("doc_id", F.xxhash64("text").alias("key"), F.col("text").cast("string"))
+    return cut(three.mapInArrow(_encode_batches(subwords), f"doc_id {sql_type(three, 'doc_id')}, key long, ids binary")), size
+
+
+def fit(ids: DataFrame, size: int, share=TRAIN_SHARE, rounds=ROUNDS, task_windows=TASK_WINDOWS) -> Model:
+    """The model of an encoded corpus."""
+    two = ids.select("key", "ids").filter(F.octet_length("ids") > 0)
+    seen = two.mapInArrow(_gather_batches(share), "key long, n long").groupBy("key").agg(F.sum("n").alias("n")).toPandas()  # at most a row for each id of the vocabulary
     counts = np.zeros(size, np.int64)
     known = seen[seen["key"] >= 0]
     counts[known["key"]] = known["n"]
     classes = Classes(counts)
     tasks = max(1, math.ceil(seen["n"][seen["key"] < 0].sum() / rounds / task_windows))
-    params, losses, trained = fresh(seen=classes.seen), [], 0
+    params, losses, trained = fresh(seen=classes.seen, classes=classes.size), [], 0
     for r in range(rounds):
         mine = two.filter(F.pmod(F.xxhash64(F.lit("round"), "key"), F.lit(rounds)) == r)
-        parts = mine.repartition(tasks, F.xxhash64(F.lit(r), "key")).mapInArrow(_train_batches(subwords, params, classes, SEED + r, share), "weight double, loss double, p array<float>")
+        parts = mine.repartition(tasks, F.xxhash64(F.lit(r), "key")).mapInArrow(_train_batches(params, classes, SEED + r, share), "weight double, loss double, p array<float>")
         if tasks > 8:
             parts = parts.repartition(math.isqrt(tasks)).mapInArrow(_mean_batches, parts.schema)
         got = parts.toArrow()
@@ -465,15 +565,15 @@ def fit(docs: DataFrame, text="text", vocabulary=VOCABULARY, share=TRAIN_SHARE,
             params = unflatten(mean.column(2)[0].values.to_numpy(), params)
             losses.append(mean.column(1)[0].as_py())
             trained += int(mean.column(0)[0].as_py())
-    return subwords, Model(params, classes, losses, trained)
+    return Model(params, classes, losses, trained)
 
 
-def _score_batches(subwords: Subwords, model: Model):
+def _score_batches(model: Model):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for low in range(0, b.num_rows, 5000):
-                part = b.slice(low, 5000)
-                ids, off = subwords.encode(part.column(1))
+            for low in range(0, b.num_rows, 1000):
+                part = b.slice(low, 1000)
+                ids, off = _ids_of(part.column(1))
                 n, total = np.diff(off), model.score(ids, off)
                 mean = pa.array(total / np.maximum(n, 1), mask=n == 0)
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array(n), mean], names=["doc_id", "tokens", "nll"])
@@ -481,12 +581,17 @@ def _score_batches(subwords: Subwords, model: Model):
     return run
 
 
-def scores(docs: DataFrame, subwords: Subwords, model: Model, text="text", doc_id="doc_id") -> DataFrame:
-    """(doc_id, tokens, nll, perplexity) of each document."""
-    two = by_place(docs, doc_id=doc_id, text=text)[0].select("doc_id", F.col("text").cast("string"))
-    return two.mapInArrow(_score_batches(subwords, model), f"doc_id {sql_type(two, 'doc_id')}, tokens long, nll double").withColumn("perplexity", F.exp("nll"))
+def scores(ids: DataFrame, model: Model) -> DataFrame:
+    """(doc_id, tokens, nll, perplexity) of each row of an encoded corpus."""
+    two = ids.select("doc_id", "ids")
+    return two.mapInArrow(_score_batches(model), f"doc_id {sql_type(two, 'doc_id')}, tokens long, nll double").withColumn("perplexity", F.exp("nll"))
+
+
+def score(docs: DataFrame, text="text", doc_id="doc_id", vocabulary=VOCABULARY, **how) -> DataFrame:
+    """Each document's scores by the model of all of them."""
+    ids, size = encoded(docs, text, doc_id, vocabulary)
+    return scores(ids, fit(ids, size, **how))
 
 
 def query(spark, sf_dir: str) -> DataFrame:
-    docs = load(spark, sf_dir, "documents")
-    return scores(docs, *fit(docs))
+    return score(load(spark, sf_dir, "documents"))

@@ -273,7 +273,7 @@ def test_ids_of_any_type_and_clashing_names(spark):
     d = spark.createDataFrame([("x", "pw k3j9x7q2m5v8z1p4t6w0yhr2n8g5l7s1", *[1] * 8), (None, "b c", *[1] * 8), ("x", "b c", *[1] * 8)], "doc_id string, text string, key int, n int, start int, shard int, TEXT int, bin_id int, tokens int, digest int")
     assert sorted((str(r["doc_id"]), r["length"]) for r in sp.packed(d).collect()) == [("None", 2), ("x", 2), ("x", 2)]
     assert [(r["doc_id"], r["kind"]) for r in es.scan(d).collect()] == [("x", "lower")]
-    assert sorted((str(r["doc_id"]), r["tokens"] > 0) for r in at.scores(d, *at.fit(d)).collect()) == [("None", True), ("x", True), ("x", True)]
+    assert sorted((str(r["doc_id"]), r["tokens"] > 0) for r in at.score(d).collect()) == [("None", True), ("x", True), ("x", True)]
 
 
 def test_packing(spark):
@@ -389,6 +389,37 @@ def test_windows_score_each_token_once():
         assert (hit == 1).all(), size
 
 
+def test_windows_train_on_each_token_once():
+    n = np.array([0, 1, 31, 32, 33, 48, 49, 500])
+    off = np.concatenate(([0], np.cumsum(n)))
+    ids = np.arange(off[-1])
+    w = at.training_windows(ids, off, np.arange(len(n)), 1.0)
+    got = w.ids(np.arange(len(w.first)))
+    assert sorted(got[:, 1:][np.arange(at.CONTEXT) < w.size[:, None]].tolist()) == ids.tolist()
+    assert (got[:, 1:][np.arange(at.CONTEXT) >= w.size[:, None]] == -1).all()
+    begins = set(off[:-1].tolist())
+    assert all(a == (-1 if b in begins else b - 1) for a, b in got[:, :2].tolist())
+
+
+def test_encoded_ids_come_back(spark, subwords):
+    texts = ["The cat sat.\nOn the mat", None, "", "a" * 5000, "été  ça"]
+    rows = at.encoded(docs(spark, [(i, t, "s") for i, t in enumerate(texts)]))[0].orderBy("doc_id").toArrow()
+    ids, off = at._ids_of(rows["ids"])
+    want, cuts = subwords.encode(pa.array(texts))
+    assert ids.tolist() == want.tolist() and off.tolist() == cuts.tolist()
+    assert at._ids_of(rows["ids"].combine_chunks().slice(3, 2))[0].tolist() == want[cuts[3] :].tolist()
+
+
+def test_cheapest_classes():
+    mass = 1e6 / np.arange(1, 20_001)
+    cls, size = at.cheapest_classes(mass)
+    assert (np.diff(cls) >= 0).all() and cls.max() == size - 1 and len(np.unique(cls)) == size
+    p = mass / mass.sum()
+    cost = lambda c: c.max() + 1 + (np.bincount(c, p) * (n := np.bincount(c)) * (n > 1)).sum()
+    assert cost(cls) < 0.65 * min(cost(np.arange(20_000) * k // 20_000) for k in (100, 200, 400, 800))
+    assert at.cheapest_classes(np.ones(5))[1] == 5
+
+
 def test_gradient_against_differences(monkeypatch):
     rng = np.random.default_rng(0)
     p = {k: v.astype(np.float64) for k, v in at.fresh(1).items()}
@@ -412,7 +443,8 @@ def test_gradient_against_differences(monkeypatch):
 def test_scores_against_one_window_at_a_time(subwords):
     rng = np.random.default_rng(0)
     counts = rng.integers(0, 1000, 50_256)
-    m = at.Model(at.fresh(), at.Classes(counts), [])
+    c = at.Classes(counts)
+    m = at.Model(at.fresh(seen=c.seen, classes=c.size), c, [])
     ids, off = subwords.encode(pa.array(["some words " * 40, "", "short", "another text of words " * 9]))
     got = m.score(ids, off, step=3)
     for i in range(4):
@@ -426,16 +458,15 @@ def test_scores_against_one_window_at_a_time(subwords):
             z = at.log_classes(m.params, states[0])[-1]
             total -= z[m.classes.cls[own[t]]] + m.classes.logq[own[t]]
         assert got[i] == pytest.approx(total, rel=1e-4, abs=1e-4)
-    assert np.exp(m.classes.logq).sum() == pytest.approx(at.CLASSES, rel=1e-3)
+    assert np.exp(m.classes.logq).sum() == pytest.approx(c.size, rel=1e-3)
 
 
-def test_model_beats_unigrams_on_held_out_text(spark, sf):
+def test_model_beats_unigrams_on_held_out_text(spark, sf, subwords):
     d = load(spark, sf.replace("sf0.001", "sf0.01"), "documents")
     train, held = d.filter("doc_id % 5 <> 0"), d.filter("doc_id % 5 = 0")
-    subwords, model = at.fit(train, share=0.6, task_windows=4000)
+    model = at.fit(*at.encoded(train), task_windows=2000)
     assert model.losses[-1] < model.losses[0]
-    texts = pa.array(held.toPandas()["text"])
-    ids, off = subwords.encode(texts)
+    ids, off = subwords.encode(pa.array(held.toPandas()["text"]))
     own = model.score(ids, off).sum() / len(ids)
     unigram = -model.classes.unigram[ids].astype(float).mean()
     assert own < unigram - 0.3
@@ -443,11 +474,10 @@ def test_model_beats_unigrams_on_held_out_text(spark, sf):
 
 def test_scores_edge_cases(spark):
     d = docs(spark, [(1, "one two three", "s"), (1, "one two three", "s"), (2, None, "s"), (3, "", "s"), (None, "x " * 50_000, "s")])
-    fitted = at.fit(d, share=1.0)
-    got = {(r["doc_id"], r["tokens"]): r["nll"] for r in at.scores(d, *fitted).collect()}
+    got = {(r["doc_id"], r["tokens"]): r["nll"] for r in at.score(d).collect()}
     assert got[2, 0] is None and got[3, 0] is None and got[1, 3] > 0 and got[None, 50_000] > 0
     empty = docs(spark, [])
-    assert at.scores(empty, *at.fit(empty)).count() == 0
+    assert at.score(empty).count() == 0
 
 
 def test_every_id_has_its_row_and_is_predicted_from_context():
@@ -460,7 +490,7 @@ def test_every_id_has_its_row_and_is_predicted_from_context():
     for k in np.unique(c.cls):  # inside each class the probabilities sum to one, whatever the context
         ids = np.flatnonzero(c.cls == k)
         assert np.exp(c.inside(W, np.repeat(state, len(ids), 0), ids)).sum() == pytest.approx(1, rel=1e-5)
-    p = {k: v.astype(np.float64) for k, v in at.fresh(1, c.seen).items()} | {"W": 0.1 * W}
+    p = {k: v.astype(np.float64) for k, v in at.fresh(1, c.seen, c.size).items()} | {"W": 0.1 * W}
     x, ids = rng.integers(0, 50, (3, at.CONTEXT)), rng.integers(0, 3500, (3, at.CONTEXT))
     mask = np.arange(at.CONTEXT) < np.array([at.CONTEXT, 5, 1])[:, None]
     loss = lambda: at.loss_and_gradient(p, x, c.cls[ids], mask, c, ids)
@@ -475,9 +505,9 @@ def test_every_id_has_its_row_and_is_predicted_from_context():
         p[k][i] = old
         assert g[k][i] == pytest.approx((up - down) / 2e-5, rel=1e-3, abs=1e-7), k
     # two ids of one class that follow two different words: counts can't tell them apart, the context does
-    a, b = np.flatnonzero(c.cls == 110)[:2]
-    windows = [np.array([-1] + [0, a, 1, b] * 8) for _ in range(6000)]
-    q, _ = at.train(at.fresh(1, c.seen), c, windows, 0)
+    a, b = np.flatnonzero(c.cls == c.size - 5)[:2]
+    windows = at.Windows(np.array(([-1] + [0, a, 1, b] * 8) * 20_000), np.arange(20_000) * 33, np.full(20_000, 32))
+    q, _ = at.train(at.fresh(1, c.seen, c.size), c, windows, 0)
     m = at.Model(q, c, [])
     right, wrong = (m.score(np.array(s * 6, np.int32), np.array([0, 24]))[0] for s in ([0, a, 1, b], [0, b, 1, a]))
     assert right < wrong - 24
@@ -486,8 +516,5 @@ def test_every_id_has_its_row_and_is_predicted_from_context():
 def test_all_windows_train_once(spark, sf, subwords):
     d = load(spark, sf, "documents").select("doc_id", "text").union(docs(spark, [(-1, "one rare source " * 30, "rare")]).select("doc_id", "text"))
     _, off = subwords.encode(pa.array(d.toPandas()["text"]))
-    assert at.fit(d)[1].trained == at.fit(d, task_windows=100)[1].trained == len(at.window_starts(np.diff(off))[0])
-    got = at.training_windows(subwords, pa.array(["some words " * 40, "", "x"]), np.array([1, 2, 3]), 1.0)
-    ids, off = subwords.encode(pa.array(["some words " * 40, "", "x"]))
-    own = np.concatenate(([-1], ids[: off[1]]))
-    assert [w.tolist() for w in got] == [own[s : s + 33].tolist() for s in at.window_starts(np.diff(off[:2]))[1]] + [[-1, int(ids[-1])]]
+    ids, size = at.encoded(d)
+    assert at.fit(ids, size).trained == at.fit(ids, size, task_windows=100).trained == len(at.window_starts(np.diff(off), at.CONTEXT)[0])
