@@ -40,7 +40,7 @@ from structpack.llm.common import batches_table, by_place, components, cut, load
 
 K, GROUPS, SEGMENTS = 22, 18, 10
 #: Rows of a cell that one task compares; rows of a partition; pairs verified at once.
-BLOCK, PART_ROWS, CHUNK = 50_000, 3_000_000, 2_000_000
+BLOCK, PART_ROWS, CHUNK = 50_000, 1_000_000, 500_000
 #: The segments of each group: neighbours first, then every sixth, then every seventh.
 _OF_GROUP = np.concatenate((np.arange(60).reshape(6, 10), np.arange(60).reshape(10, 6).T, (np.arange(60) * 7 % 60).reshape(6, 10)))
 
