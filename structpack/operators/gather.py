@@ -7,10 +7,12 @@ from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from structpack.functions.presence import unpack, words
+from structpack.functions.presence import words
 from structpack.nodes import SchemaNodes, dotted, field
 from structpack.plans.catalog import PresenceCatalog
 
+EXACT_AT_ONCE = 16
+
 
 def _statistic(df: DataFrame, nodes: SchemaNodes):
     """(leaf, column) of all leaves that can be counted."""
@@ -45,11 +47,20 @@ def build(df: DataFrame, nodes: SchemaNodes, sampler=None, ndv: str | None = "hl
     if ndv == "hll" and leaves:
         seen = {p: int(watch.get[f"c{k}"] or 0) for k, (p, _) in enumerate(leaves)} if len(got) else {p: 0 for p, _ in leaves}
     elif ndv == "exact" and leaves:
-        row = df.agg(*[F.count_distinct(c).alias(f"c{k}") for k, (_, c) in enumerate(leaves)]).first()
-        seen = {p: int(row[f"c{k}"]) for k, (p, _) in enumerate(leaves)}
+        seen = exact_ndv(df, leaves)
     w = got[[c for c in got.columns if c != "n"]].to_numpy(np.int64)
     order = np.lexsort(w.T[::-1]) if len(w) else np.zeros(0, int)
-    return PresenceCatalog(nodes, unpack(w[order], len(nodes.optional)), got["n"].to_numpy(np.int64)[order], seen)
+    return PresenceCatalog.of_words(nodes, w[order], got["n"].to_numpy(np.int64)[order], seen)
+
+
+def exact_ndv(df: DataFrame, leaves: list) -> dict:
+    """Exact distinct values of (path, column), some at a time: each column in one aggregate multiplies the rows by one more."""
+    out = {}
+    for low in range(0, len(leaves), EXACT_AT_ONCE):
+        some = leaves[low : low + EXACT_AT_ONCE]
+        row = df.agg(*[F.count_distinct(c).alias(f"c{k}") for k, (_, c) in enumerate(some)]).first()
+        out |= {p: int(row[f"c{k}"]) for k, (p, _) in enumerate(some)}
+    return out
 
 
 def catalog_frame(df: DataFrame, nodes: SchemaNodes) -> DataFrame:
@@ -81,7 +92,7 @@ def catalog_diff(a: DataFrame, b: DataFrame) -> DataFrame:
     x, y = a.select("vector", F.col("n").alias("x")), b.select("vector", F.col("n").alias("y"))
     both = x.join(y, "vector", "full_outer").na.fill(0, ["x", "y"])
     sums = both.agg(F.sum("x").alias("sx"), F.sum("y").alias("sy"))
-    return both.crossJoin(F.broadcast(sums)).agg(
+    return both.crossJoin(sums).agg(
         F.count_if(F.col("x") > 0).alias("vectors"),
         F.count_if((F.col("x") > 0) & (F.col("y") == 0)).alias("missed_vectors"),
         F.round(F.sum(F.when(F.col("y") == 0, F.col("x")).otherwise(0)) / F.max("sx"), 6).alias("missed_share"),

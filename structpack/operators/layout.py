@@ -7,8 +7,10 @@ partitioned and sorted), even_sorted (equal parts, each sorted), even, plain (as
 from __future__ import annotations
 
 import time
+from contextlib import contextmanager
 from dataclasses import dataclass, field, replace
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -19,12 +21,15 @@ from structpack.plans.catalog import PresenceCatalog
 from structpack.plans.tree import FanOut, Tree
 
 
+MANIFEST = "bucket int, rows long, present_paths array<string>, all_present_paths array<string>"
+
+
 @dataclass(frozen=True)
 class IngestConfig:
     psi: int = 150
     min_share: float = 0.5
     kind: str = "gini"
-    value_term: str = "present"
+    value_term: str | None = None  # None: "present" where leaves are sketched for a sort anyway, else "leaves"
     weighting: str = "rows"
     stop: str = "size"
     sampler: object = None
@@ -32,7 +37,7 @@ class IngestConfig:
     max_keys: int | None = None
     ndv: str | None = "hll"
     rsd: float = 0.05
-    mode: str = "hash"
+    mode: str = "rank"
     seed: int = 42
     codec: str = "snappy"
     required: frozenset = frozenset()
@@ -56,6 +61,14 @@ class IngestReport:
         return sum(self.steps.values())
 
 
+def input_bytes(df: DataFrame) -> int:
+    """Bytes of the files that df is read from; of its rows as JSON where it is read from none."""
+    files = df.inputFiles()
+    if files:
+        return df.sparkSession.read.format("binaryFile").load(files).agg(F.sum("length")).first()[0] or 0
+    return df.select(F.octet_length(F.to_json(F.struct("*"))).alias("n")).agg(F.sum("n")).first()[0] or 0
+
+
 def psi_for(df_bytes: int, config: IngestConfig) -> int:
     """At least psi buckets, and enough of them that files stay near target_bytes."""
     return config.psi if not config.target_bytes else max(config.psi, -(-df_bytes // config.target_bytes))
@@ -81,7 +94,7 @@ def _writer(df: DataFrame, config: IngestConfig, mode="overwrite"):
 
 def routed(df: DataFrame, tree: Tree, cat: PresenceCatalog | None = None, config: IngestConfig = IngestConfig()) -> DataFrame:
     """df with its bucket column, one Spark partition for each bucket (or slot of buckets), sorted inside if asked."""
-    out = df.withColumn("bucket", tree.column())
+    out = tree.assign(df)
     buckets = tree.buckets()
     if config.slots:
         slot = pack_buckets({b.id: b.rows for b in buckets}, config.slots)
@@ -112,26 +125,63 @@ def planned_manifest(spark: SparkSession, tree: Tree, cat: PresenceCatalog) -> D
     skipping stays right; their row counts are the planned ones.
     """
     names = [dotted(p) for p in tree.nodes.optional]
-    to = tree.route(cat.bits)
     shown = {c.id: x.children[0].id for x, _ in tree.walk() if isinstance(x, FanOut) for c in x.children}
-    rows = []
-    for b in tree.buckets():
-        bits = cat.bits[to == shown.get(b.id, b.id)].astype(bool)
-        some, every = bits.any(0), bits.all(0) & bool(len(bits))
-        rows.append((b.id, b.rows, [n for n, x in zip(names, some) if x], [n for n, x in zip(names, every) if x]))
-    return spark.createDataFrame(rows, "bucket int, rows long, present_paths array<string>, all_present_paths array<string>")
-
-
-def write_tree(df: DataFrame, path: str, tree: Tree, cat: PresenceCatalog | None = None, config: IngestConfig = IngestConfig(), mode="overwrite") -> None:
-    """Bucket directories, the tree and the manifest below `path`."""
+    buckets = tree.buckets()
+    some, none = np.zeros((len(buckets), len(names)), bool), np.zeros((len(buckets), len(names)), bool)
+    for bits, _ in cat.blocks():
+        to = tree.route(bits)
+        for b in np.unique(to):
+            mine = bits[to == b].astype(bool)
+            some[b] |= mine.any(0)
+            none[b] |= (~mine).any(0)
+    pick = lambda flags: [n for n, x in zip(names, flags) if x]
+    rows = [(b.id, b.rows, pick(some[k]), pick(some[k] & ~none[k])) for b in buckets for k in [shown.get(b.id, b.id)]]
+    return spark.createDataFrame(rows, MANIFEST)
+
+
+def merged_manifest(parts: DataFrame) -> DataFrame:
+    """One row a bucket from a manifest that appends or batches have written in several."""
+    g = parts.groupBy("bucket").agg(F.sum("rows").alias("rows"), F.flatten(F.collect_list("present_paths")).alias("some"), F.collect_list("all_present_paths").alias("every"))
+    every = F.aggregate(F.slice("every", 2, F.greatest(F.size("every") - 1, F.lit(0))), F.element_at("every", 1), lambda a, x: F.array_intersect(a, x))
+    return g.select("bucket", "rows", F.array_sort(F.array_distinct("some")).alias("present_paths"), every.alias("all_present_paths"))
+
+
+def write_tree(df: DataFrame, path: str, tree: Tree, cat: PresenceCatalog | None = None, config: IngestConfig = IngestConfig(), mode="overwrite", planned: bool = False) -> None:
+    """Bucket directories, the tree and the manifest below `path`.
+
+    mode="append" adds rows, and manifest rows of their own, to a layout of the same tree. planned: cat is the catalog of the
+    very rows of df, so the manifest need not be counted. The manifest comes before the data where it is appended: at no
+    time does it promise less than there is.
+    """
     spark = df.sparkSession
-    _writer(routed(df, tree, cat, config), config, mode).partitionBy("bucket").parquet(f"{path}/data")
+    if mode == "append" and Tree.load(spark, f"{path}/tree") != tree:
+        raise ValueError("rows can only be appended to a layout of the same tree")
+    rows = routed(df, tree, cat, config)
+    if mode == "append":
+        made = planned_manifest(spark, tree, cat) if planned else manifest(tree.assign(df), tree.nodes)
+        made.coalesce(1).write.mode("append").parquet(f"{path}/manifest")
+    with one_writer(spark, not config.slots and (cat is None or config.order == "none")):
+        _writer(rows, config, mode).partitionBy("bucket").parquet(f"{path}/data")
+    if mode == "append":
+        return
     tree.save(spark, f"{path}/tree")
-    whole = cat is not None and config.sampler is None and config.max_vectors is None
-    made = planned_manifest(spark, tree, cat) if whole else manifest(spark.read.parquet(f"{path}/data"), tree.nodes)
+    made = planned_manifest(spark, tree, cat) if planned else manifest(spark.read.parquet(f"{path}/data"), tree.nodes)
     made.coalesce(1).write.mode("overwrite").parquet(f"{path}/manifest")
 
 
+@contextmanager
+def one_writer(spark: SparkSession, on: bool):
+    """Lets tasks that hold one bucket each write it as it comes: the partitioned writer would else sort rows by bucket."""
+    name = "spark.sql.maxConcurrentOutputFileWriters"
+    old = spark.conf.get(name)
+    if on:
+        spark.conf.set(name, "8")
+    try:
+        yield
+    finally:
+        spark.conf.set(name, old)
+
+
 def keys_of(cat: PresenceCatalog, config: IngestConfig):
     return ordering.columns(cat, config.order if config.order != "none" else "increasing_cardinality", config.max_keys)
 
@@ -159,7 +209,7 @@ def ingest(df: DataFrame, path: str, layout: str, config: IngestConfig = IngestC
     """Writes df in a layout and says how long each step took: gather, induce, order, execute."""
     spark: SparkSession = df.sparkSession
     if config.target_bytes:
-        config = replace(config, psi=psi_for(int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()), config))
+        config = replace(config, psi=psi_for(input_bytes(df), config))
     report = IngestReport(layout, config.psi, path)
     clock = time.perf_counter
 
@@ -175,10 +225,13 @@ def ingest(df: DataFrame, path: str, layout: str, config: IngestConfig = IngestC
         if layout in ("tree", "tree_sorted"):
             config = replace(config, order="none" if layout == "tree" else config.order if config.order != "none" else "increasing_cardinality")
             nodes = SchemaNodes.from_struct(df.schema, config.required)
-            cat = timed("gather", lambda: gather.build(df, nodes, config.sampler, config.ndv if layout == "tree_sorted" or config.value_term != "none" else None, config.rsd, config.max_vectors))
-            tree = timed("induce", lambda: planner.induce(cat, config.psi, config.min_share, config.kind, config.value_term, config.weighting, config.stop, mode=config.mode, seed=config.seed))
+            term = config.value_term or ("leaves" if config.order == "none" else "present")
+            sketched = config.order != "none" or term in ("present", "share", "all")
+            cat = timed("gather", lambda: gather.build(df, nodes, config.sampler, config.ndv if sketched else None, config.rsd, config.max_vectors))
+            tree = timed("induce", lambda: planner.induce(cat, config.psi, config.min_share, config.kind, term, config.weighting, config.stop, mode=config.mode, seed=config.seed))
             timed("order", lambda: ordering.columns(cat, config.order, config.max_keys))
-            timed("execute", lambda: write_tree(df, path, tree, cat, config))
+            whole = config.sampler is None and config.max_vectors is None
+            timed("execute", lambda: write_tree(df, path, tree, cat, config, planned=whole))
             report.tree, report.catalog = tree, cat
         elif layout in ("even_sorted", "range_sorted"):
             nodes = SchemaNodes.from_struct(df.schema, config.required)

@@ -128,12 +128,30 @@ def fanout_share(tree: Tree) -> float:
 
 def ndv_error(df: DataFrame, nodes: SchemaNodes, rsd: float = 0.05) -> DataFrame:
     """(path, exact, estimate, error) of every orderable leaf."""
-    leaves = [p for p, o in zip(nodes.leaves, nodes.orderable) if o]
-    row = df.agg(*[F.count_distinct(field(p)).alias(f"e{k}") for k, p in enumerate(leaves)], *[F.approx_count_distinct(field(p), rsd).alias(f"a{k}") for k, p in enumerate(leaves)])
-    pairs = F.array(*[F.struct(F.lit(dotted(p)).alias("path"), F.col(f"e{k}").alias("exact"), F.col(f"a{k}").alias("estimate")) for k, p in enumerate(leaves)])
-    return row.select(F.explode(pairs).alias("x")).select("x.*", F.when(F.col("x.exact") > 0, F.abs(F.col("x.estimate") - F.col("x.exact")) / F.col("x.exact")).otherwise(0.0).alias("error"))
+    from structpack.operators.gather import exact_ndv
 
+    leaves = [(p, field(p)) for p, o in zip(nodes.leaves, nodes.orderable) if o]
+    near = df.agg(*[F.approx_count_distinct(c, rsd).alias(f"a{k}") for k, (_, c) in enumerate(leaves)]).first()
+    rows = [(dotted(p), n, int(near[f"a{k}"]), abs(near[f"a{k}"] - n) / n if n else 0.0) for k, (p, n) in enumerate(exact_ndv(df, leaves).items())]
+    return df.sparkSession.createDataFrame(rows, "path string, exact long, estimate long, error double")
 
-def sampling_curve(build: Callable[[int], object], ks: list[int]) -> list[tuple[int, float]]:
-    """(k, seconds) of builds with growing samples."""
-    return [(k, timed(lambda: build(k), 1)) for k in ks]
+
+def sampling_curve(ingest: Callable[[int | None], tuple[float, int]], ks: list[int]) -> list[dict]:
+    """For samples of k rows a file and for none: seconds, bytes and the change of both against no sampling.
+
+    ingest(k) writes a layout from a sample of that size (None: from all rows) and gives its seconds and bytes.
+    """
+    whole, size = ingest(None)
+    out = [{"k": None, "seconds": whole, "bytes": size, "gain": 1.0, "size_change": 0.0}]
+    for k in ks:
+        t, b = ingest(k)
+        out.append({"k": k, "seconds": t, "bytes": b, "gain": whole / t, "size_change": b / size - 1})
+    return out
+
+
+def slope(points: list[tuple[float, float]]) -> float:
+    """Least-squares slope of (x, y): seconds a sampled row."""
+    n = len(points)
+    mx, my = sum(x for x, _ in points) / n, sum(y for _, y in points) / n
+    var = sum((x - mx) ** 2 for x, _ in points)
+    return sum((x - mx) * (y - my) for x, y in points) / var if var else 0.0

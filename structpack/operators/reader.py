@@ -7,15 +7,18 @@ from dataclasses import dataclass, replace
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from structpack.operators import layout
 from structpack.plans import skipping
 from structpack.plans.tree import Tree
 
 
 @dataclass(frozen=True)
 class Reader:
-    spark: SparkSession
-    path: str
+    """A layout as it was when it was opened: tree, manifest, schema and file listing are read once."""
+
+    data: DataFrame
     tree: Tree
+    manifest: tuple
     predicate: skipping.Pred | None = None
     exact: bool = False
 
@@ -27,17 +30,24 @@ class Reader:
         if self.predicate is None:
             return sorted(b.id for b in self.tree.buckets())
         if self.exact:
-            rows = self.spark.read.parquet(f"{self.path}/manifest").collect()  # a row a bucket
-            return sorted(skipping.buckets_exact([(r["bucket"], frozenset(r["present_paths"]), frozenset(r["all_present_paths"])) for r in rows], self.predicate))
+            return sorted(skipping.buckets_exact([m[:1] + m[2:] for m in self.manifest], self.predicate))
         return sorted(skipping.buckets_for(self.tree, self.predicate))
 
+    def rows(self) -> int:
+        """Rows of the buckets that are left."""
+        left = set(self.buckets())
+        return sum(m[1] for m in self.manifest if m[0] in left)
+
     def to_df(self) -> DataFrame:
         """Matching rows; the bucket list becomes a partition filter of the scan."""
-        df = self.spark.read.parquet(f"{self.path}/data")
         if self.predicate is None:
-            return df
-        return df.filter(F.col("bucket").isin(self.buckets())).filter(skipping.to_column(self.predicate))
+            return self.data
+        left = self.buckets()
+        some = self.data if len(left) == len(self.tree.buckets()) else self.data.filter(F.col("bucket").isin(left))
+        return some.filter(skipping.to_column(self.predicate))
 
 
 def open(spark: SparkSession, path: str, exact: bool = False) -> Reader:
-    return Reader(spark, path, Tree.load(spark, f"{path}/tree"), exact=exact)
+    rows = layout.merged_manifest(spark.read.schema(layout.MANIFEST).parquet(f"{path}/manifest")).collect()  # a row a bucket
+    manifest = tuple((r["bucket"], r["rows"], frozenset(r["present_paths"]), frozenset(r["all_present_paths"])) for r in rows)
+    return Reader(spark.read.parquet(f"{path}/data"), Tree.load(spark, f"{path}/tree"), manifest, exact=exact)

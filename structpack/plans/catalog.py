@@ -2,21 +2,44 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass, field
 from functools import cached_property
 
 import numpy as np
 
-from structpack.functions.presence import pack, unpack
+from structpack.functions.presence import unpack
 from structpack.nodes import Path, SchemaNodes, as_path, dotted
 
+STEP = 1 << 13
+
 
-@dataclass(frozen=True)
 class PresenceCatalog:
-    nodes: SchemaNodes
-    bits: np.ndarray  # uint8 (vectors, nodes)
-    count: np.ndarray  # int64 (vectors,)
-    leaf_ndv: dict = field(default_factory=dict)
+    """Vectors stay packed, eight nodes a byte; they are unpacked a block at a time where arithmetic needs them."""
+
+    def __init__(self, nodes: SchemaNodes, bits: np.ndarray | None, count: np.ndarray, leaf_ndv: dict | None = None, packed: np.ndarray | None = None):
+        self.nodes, self.count, self.leaf_ndv = nodes, count, leaf_ndv or {}
+        self.packed = np.packbits(bits, axis=1, bitorder="little") if packed is None else packed
+
+    @staticmethod
+    def of_words(nodes: SchemaNodes, words: np.ndarray, count: np.ndarray, leaf_ndv: dict | None = None) -> PresenceCatalog:
+        s = len(nodes.optional)
+        parts = [np.packbits(unpack(words[low : low + STEP], s), axis=1, bitorder="little") for low in range(0, max(1, len(words)), STEP)]
+        return PresenceCatalog(nodes, None, count, leaf_ndv, np.concatenate(parts))
+
+    @property
+    def bits(self) -> np.ndarray:
+        """All vectors unpacked, uint8 (vectors, nodes)."""
+        return np.unpackbits(self.packed, axis=1, count=len(self.nodes.optional), bitorder="little")
+
+    def blocks(self, step: int = STEP) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        """(bits, count) of a part of the vectors at a time."""
+        for low in range(0, len(self.count), step):
+            yield np.unpackbits(self.packed[low : low + step], axis=1, count=len(self.nodes.optional), bitorder="little"), self.count[low : low + step]
+
+    def has(self, i: int) -> np.ndarray:
+        """Which vectors hold node i."""
+        return (self.packed[:, i // 8] >> (i % 8) & 1).astype(bool)
 
     @cached_property
     def total(self) -> int:
@@ -24,7 +47,10 @@ class PresenceCatalog:
 
     @cached_property
     def node_count(self) -> np.ndarray:
-        return self.count @ self.bits.astype(np.int64) if len(self.count) else np.zeros(len(self.nodes.optional), np.int64)
+        out = np.zeros(len(self.nodes.optional), np.int64)
+        for bits, n in self.blocks():
+            out += n @ bits.astype(np.int64)
+        return out
 
     @cached_property
     def ndv(self) -> np.ndarray:
@@ -34,23 +60,23 @@ class PresenceCatalog:
         return float(self.node_count[self.nodes.index[as_path(path)]] / self.total) if self.total else 0.0
 
     def part(self, rows: np.ndarray) -> PresenceCatalog:
-        return PresenceCatalog(self.nodes, self.bits[rows], self.count[rows], self.leaf_ndv)
+        return PresenceCatalog(self.nodes, None, self.count[rows], self.leaf_ndv, self.packed[rows])
 
     def split(self, path) -> tuple[PresenceCatalog, PresenceCatalog]:
         """Vectors with and without a node. Only one side's totals are summed, the other's follow by subtraction."""
-        has = self.bits[:, self.nodes.index[as_path(path)]].astype(bool)
+        has = self.has(self.nodes.index[as_path(path)])
         yes, no = self.part(has), self.part(~has)
         no.__dict__["node_count"] = self.node_count - yes.node_count
         no.__dict__["total"] = self.total - yes.total
         return yes, no
 
-    def cooccurrence(self, step: int = 1 << 16) -> np.ndarray:
+    def cooccurrence(self, step: int = STEP) -> np.ndarray:
         """Row i: the node totals of the rows that hold node i. One matrix product for all candidates."""
         s = len(self.nodes.optional)
         out = np.zeros((s, s))
-        for low in range(0, len(self.count), step):  # the float copy of the bits stays small
-            x = self.bits[low : low + step].astype(np.float64)
-            out += x.T @ (x * self.count[low : low + step, None])
+        for bits, n in self.blocks(step):  # the float copy of the bits stays small
+            x = bits.astype(np.float64)
+            out += x.T @ (x * n[:, None])
         return out
 
     def level_cardinality(self, leaf: Path) -> int:
@@ -59,11 +85,10 @@ class PresenceCatalog:
         return sum(a > b for a, b in zip(p, p[1:]))
 
     def merge(self, other: PresenceCatalog) -> PresenceCatalog:
-        both = np.concatenate((pack(self.bits), pack(other.bits)))
-        uniq, at = np.unique(both, axis=0, return_inverse=True)
+        uniq, at = np.unique(np.concatenate((self.packed, other.packed)), axis=0, return_inverse=True)
         n = np.bincount(at.ravel(), np.concatenate((self.count, other.count)), len(uniq)).astype(np.int64)
         ndv = {p: max(self.leaf_ndv.get(p) or 0, other.leaf_ndv.get(p) or 0) for p in self.nodes.leaves}
-        return PresenceCatalog(self.nodes, unpack(uniq, len(self.nodes.optional)), n, ndv)
+        return PresenceCatalog(self.nodes, None, n, ndv, uniq)
 
     def heaviest(self, most: int) -> PresenceCatalog:
         """The most frequent vectors only; what is missing blurs sizes but never makes a split impossible."""

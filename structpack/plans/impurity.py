@@ -50,7 +50,10 @@ def level_terms(nodes: SchemaNodes, counts: np.ndarray, totals: np.ndarray, kind
 
 
 def value_terms(nodes: SchemaNodes, counts: np.ndarray, totals: np.ndarray, ndv: np.ndarray, mode: str) -> np.ndarray:
-    """(buckets,) share of value columns: all leaves, those present in the bucket, weighted by presence, or none."""
+    """(buckets,) share of value columns: all leaves, those present in the bucket, weighted by presence, or none.
+
+    "leaves" counts those present as if each had many values (an impurity of one), so it needs no distinct counts.
+    """
     g = np.where(ndv > 0, (ndv - 1) / np.maximum(ndv, 1), 0.0)
     if mode == "none":
         return np.zeros(len(counts))
@@ -58,6 +61,8 @@ def value_terms(nodes: SchemaNodes, counts: np.ndarray, totals: np.ndarray, ndv:
         return np.full(len(counts), g.sum())
     with np.errstate(divide="ignore", invalid="ignore"):
         share = np.stack([np.where(totals > 0, (counts[:, n] if n >= 0 else totals) / totals, 0.0) for n in nodes.leaf_node], 1)
+    if mode == "leaves":
+        return (share > 0).sum(1).astype(float)
     if mode == "present":
         return (share > 0) @ g
     if mode == "share":

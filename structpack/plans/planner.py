@@ -7,6 +7,7 @@ import numpy as np
 from structpack.nodes import dotted
 from structpack.plans import impurity as imp
 from structpack.plans.catalog import IndependentCatalog, PresenceCatalog
+from structpack.plans.distributed import SparkCatalog
 from structpack.plans.tree import Bucket, FanOut, Split, Tree
 
 TIE = 1e-9
@@ -43,10 +44,11 @@ def best_split(cat, floor: float, kind="gini", value_term="present", weighting="
     return int(np.flatnonzero(ok & (score <= low + TIE * max(1.0, abs(low))))[0])
 
 
-def induce(cat: PresenceCatalog | IndependentCatalog, psi: int = 150, min_share: float = 0.5, kind="gini", value_term="present", weighting="rows", stop="size", purity: float = 0.0, mode="hash", seed: int = 42) -> Tree:
+def induce(cat: PresenceCatalog | IndependentCatalog | SparkCatalog, psi: int = 150, min_share: float = 0.5, kind="gini", value_term="present", weighting="rows", stop="size", purity: float = 0.0, mode="rank", seed: int = 42) -> Tree:
     """Splits until buckets hold at most total / psi rows; neither side of a split falls under min_share of that.
 
-    A bucket that is too large and has no valid split is dealt out to ceil(rows x psi / total) equal parts.
+    A bucket that is too large and has no valid split is dealt out to ceil(rows x psi / total) equal parts. cat may also be
+    a SparkCatalog, which leaves matrices and splits to executors.
     stop="purity" ends where the impurity of a row is at most `purity` instead, whatever the size.
     """
     total = cat.total

@@ -10,6 +10,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window as W
 
 from structpack.functions.presence import unpack, words
 from structpack.nodes import Path, SchemaNodes, field
@@ -30,10 +31,15 @@ class Split:
 
 @dataclass(frozen=True)
 class FanOut:
-    """Rows that no node separates, dealt to several buckets by hash or in turn."""
+    """Rows that no node separates, dealt to several buckets.
+
+    rank: by their rank in an order by content, so parts differ by one row at most, whatever rows repeat (assign() only; a
+    bare column deals by hash). hash: by content; equal rows meet. round_robin: in turn, which a repeated task may undo
+    unless its input has a fixed order.
+    """
 
     children: tuple[Bucket, ...]
-    mode: str = "hash"
+    mode: str = "rank"
     seed: int = 42
 
 
@@ -83,6 +89,33 @@ class Tree:
 
         return build(self.root).cast("int").alias("bucket")
 
+    def assign(self, df: DataFrame, most: int = 256, slices: int = 1024) -> DataFrame:
+        """df with its bucket column, fan-outs dealt to exactly equal parts where their mode is rank.
+
+        Rows of a fan-out are cut into slices by a hash of their content. The slices' sizes, a small table, say at which rank
+        each begins; ranks inside a slice come from one window. Equal rows may trade ranks without any effect, so a task
+        that runs again gives every part the same rows.
+        """
+        out = df.withColumn("bucket", self.column(most))
+        fans = {x.children[0].id: len(x.children) for x, _ in self.walk() if isinstance(x, FanOut) and x.mode == "rank"}
+        if not fans:
+            return out
+        first = F.element_at(F.create_map(*[F.lit(v) for b, n in fans.items() for k in range(n) for v in (b + k, b)]), F.col("bucket"))
+        parts = F.element_at(F.create_map(*[F.lit(v) for kv in fans.items() for v in kv]), F.col("base"))
+        keys = [field(p) if o else F.to_json(F.struct(field(p))) for p, o in zip(self.nodes.leaves, self.nodes.orderable)] + words(self.nodes)
+        plain = list(out.columns[:-1])
+        marked = out.withColumns({"_fan": first, "_h1": F.xxhash64(*keys), "_h2": F.xxhash64(F.lit(1), *keys)})
+        rest = marked.filter("_fan is null").select(*[f"`{c}`" for c in plain], "bucket")
+        fan = marked.filter("_fan is not null").withColumn("_slice", F.pmod("_h1", F.lit(slices)).cast("int"))
+        sizes = fan.groupBy("_fan", "_slice").agg(F.count("*").alias("n"))
+        whole = W.partitionBy("base")
+        begins = sizes.select(F.col("_fan").alias("base"), F.col("_slice").alias("slice"), "n")
+        begins = begins.select("base", "slice", F.sum("n").over(whole).alias("total"), (F.sum("n").over(whole.orderBy("slice")) - F.col("n")).alias("begin"), parts.alias("parts"))
+        rank = F.row_number().over(W.partitionBy("_fan", "_slice").orderBy("_h1", "_h2")) - 1
+        ranked = fan.withColumn("_rank", rank).join(begins, (F.col("_fan") == F.col("base")) & (F.col("_slice") == F.col("slice")))
+        part = F.floor((F.col("begin") + F.col("_rank")) * F.col("parts") / F.col("total"))
+        return rest.union(ranked.select(*[f"`{c}`" for c in plain], (F.col("_fan") + part).cast("int").alias("bucket")))
+
     def _arrays(self) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
         """Flat tree: for each place the node tested (-1: none), the two next places, first bucket and number of buckets."""
         test, nxt, base, n = [], [], [], []

@@ -396,7 +396,9 @@ def test_distribution_of_mixed_order(spark, posts):
 
 def test_measures():
     assert measure.slowdown(6.0, 2.0) == 3 and measure.speedup(2.0, 6.0) == 3 and measure.boost(100, 50) == 2
-    assert measure.timed(lambda: None, 2) >= 0 and len(measure.sampling_curve(lambda k: k, [1, 2])) == 2
+    assert measure.timed(lambda: None, 2) >= 0 and measure.slope([(0, 1.0), (2, 2.0), (4, 3.0)]) == 0.5
+    curve = measure.sampling_curve(lambda k: (2.0, 100) if k is None else (1.0, 101), [5])
+    assert curve[1] == {"k": 5, "seconds": 1.0, "bytes": 101, "gain": 2.0, "size_change": pytest.approx(0.01)}
 
 
 def test_streamed_rows_are_stored_once(spark, sf):
@@ -412,3 +414,128 @@ def test_sorted_layouts_use_all_keys(spark, sf):
     keys = ordering.increasing_cardinality(cat)
     assert len(layout.keys_of(cat, config)) == len(keys) > 24 and any(k.kind == "value" for k in keys[24:])
     assert len(ordering.columns(cat, "increasing_cardinality", config.max_keys)) == len(keys)
+
+
+def test_equal_rows_hold_the_limit(spark):
+    df = spark.range(1000).select(F.lit(1).alias("a"), F.lit("x").alias("b"))
+    nodes = nodes_of(df)
+    tree = planner.induce(gather.build(df, nodes), 10)
+    sizes = [r["n"] for r in tree.assign(df).groupBy("bucket").agg(F.count("*").alias("n")).collect()]
+    assert sizes == [100] * 10
+    mixed = df.union(spark.range(37).select(F.col("id").cast("int"), F.col("id").cast("string"))).withColumn("m", F.create_map(F.lit("k"), "a"))
+    tree = planner.induce(gather.build(mixed, nodes_of(mixed)), 7)
+    first, again = (sorted(map(str, tree.assign(mixed.repartition(p)).collect())) for p in (2, 5))
+    assert first == again, "the same rows get the same buckets, however they arrive"
+    sizes = [r["n"] for r in tree.assign(mixed).groupBy("bucket").agg(F.count("*").alias("n")).collect()]
+    assert sum(sizes) == 1037 and max(sizes) - min(sizes) <= 1 and max(sizes) * 7 <= 1037 + 7
+
+
+def test_append_keeps_every_row(spark, tmp_path):
+    schema = "a int, c struct<z int, y int>"
+    one = spark.createDataFrame([(i, None) for i in range(40)], schema)
+    two = spark.createDataFrame([(None, (1, i if i % 2 else None)) for i in range(10)], schema)
+    nodes = nodes_of(one)
+    tree = planner.induce(gather.build(one.union(two), nodes), 4)
+    path = f"{tmp_path}/t"
+    layout.write_tree(one, path, tree, gather.build(one, nodes), planned=True)
+    layout.write_tree(two, path, tree, mode="append")
+    for exact in (False, True):
+        r = reader.open(spark, path, exact=exact)
+        assert r.where(skipping.present("c.z")).to_df().count() == 10
+        assert r.where(skipping.absent("c.y")).to_df().count() == 45
+        assert r.where(skipping.present("a")).to_df().count() == 40 and r.to_df().count() == 50
+    with pytest.raises(ValueError):
+        layout.write_tree(two, path, planner.induce(gather.build(two, nodes), 2), mode="append")
+
+
+def test_target_bytes_follow_the_input_files(spark, sf):
+    star = collection(spark, sf, "shop_star")
+    size = layout.input_bytes(star)
+    assert 50_000 < size < 5_000_000
+    assert layout.psi_for(size, layout.IngestConfig(psi=3, target_bytes=128 << 20)) == 3
+    assert layout.input_bytes(spark.range(10).select("id")) == sum(len('{"id":0}') for _ in range(10))
+
+
+def test_unsorted_tree_is_written_without_a_sort(spark, posts, tmp_path):
+    df, nodes, cat = posts
+    tree = planner.induce(cat, 8)
+    rows = layout.routed(df.drop("_key"), tree)
+    plans = []
+    listener = spark._jvm.org.apache.spark.sql.execution
+    assert listener is not None
+    for on in (False, True):
+        with layout.one_writer(spark, on):
+            rows.write.mode("overwrite").partitionBy("bucket").parquet(f"{tmp_path}/w{on}")
+        store = spark._jsparkSession.sharedState().statusStore()
+        execs = store.executionsList()
+        plans.append(execs.apply(execs.size() - 1).physicalPlanDescription().split("+- == Initial Plan")[0])
+    assert "Sort" in plans[0] and "Sort" not in plans[1] and "WriteFiles" in plans[1]
+    back = spark.read.parquet(f"{tmp_path}/wTrue")
+    assert back.count() == df.count() and back.select("bucket").distinct().count() == len(tree.buckets())
+
+
+def test_each_layout_is_in_the_order_of_all_keys(spark, sf, tmp_path):
+    from structpack.nodes import field
+    from structpack.workloads.core_queries import _inversions
+
+    star = collection(spark, sf, "shop_star")
+    for name in ("tree_sorted", "even_sorted", "range_sorted"):
+        r = layout.ingest(star, f"{tmp_path}/{name}", name, layout.IngestConfig(psi=4))
+        order = ordering.increasing_cardinality(r.catalog)
+        assert len(order) > 100 and {k.kind for k in order} == {"level", "value"}
+        keys = [presence.definition_level(r.catalog.nodes, k.path) if k.kind == "level" else field(k.path) for k in order]
+        files = _inversions(spark.read.parquet(f"{tmp_path}/{name}/data"), keys).collect()
+        assert sum(f["rows"] for f in files) == 8500 and not any(f["inversions"] for f in files)
+
+
+def test_catalog_stays_packed():
+    import tracemalloc
+
+    s, f = 1500, 1_000_000
+    nodes = flat_nodes(s)
+    packed = np.random.default_rng(0).integers(0, 256, (f, -(-s // 8)), dtype=np.uint8)
+    packed[:, -1] &= (1 << (s - 8 * (s // 8))) - 1
+    tracemalloc.start()
+    cat = PresenceCatalog(nodes, None, np.ones(f, np.int64), {}, packed)
+    yes, no = cat.split(nodes.optional[700])
+    assert yes.total + no.total == f and 0.49 * f < cat.node_count[3] < 0.51 * f
+    j = yes.part(np.arange(20_000)).cooccurrence()
+    assert j[700, 700] == 20_000
+    assert tracemalloc.get_traced_memory()[1] + packed.nbytes < 1 << 30
+    tracemalloc.stop()
+
+
+def test_planning_by_executors(spark, posts):
+    from structpack.plans.distributed import SparkCatalog
+
+    df, nodes, cat = posts
+    far = SparkCatalog(gather.presence_counts(df.drop("_key"), nodes).cache(), nodes, cat.leaf_ndv)
+    assert far.total == cat.total and (far.node_count == cat.node_count).all()
+    for term in ("none", "present", "leaves"):
+        assert planner.induce(far, 8, value_term=term) == planner.induce(cat, 8, value_term=term)
+
+
+def test_leaves_term_is_the_present_term_of_many_values():
+    cat = random_catalog(3)
+    many = PresenceCatalog(cat.nodes, None, cat.count, {p: 10**12 for p in cat.nodes.leaves}, cat.packed)
+    a, b = (planner.score_all(c, value_term=t)[0] for c, t in ((cat, "leaves"), (many, "present")))
+    assert a == pytest.approx(b)
+
+
+def test_a_cluster_must_name_its_shared_folder():
+    from types import SimpleNamespace
+
+    from structpack.session import scratch
+
+    class Conf:
+        def get(self, *_):
+            return None
+
+    for master, ok in (("local[8]", True), ("local", True), ("local-cluster[3,2,1024]", False), ("spark://host:7077", False)):
+        sc = SimpleNamespace(master=master, getConf=Conf, getCheckpointDir=lambda: None)
+        session = SimpleNamespace(conf=Conf(), sparkContext=sc)
+        if ok:
+            assert scratch(session, "x")
+        else:
+            with pytest.raises(RuntimeError):
+                scratch(session, "x")
