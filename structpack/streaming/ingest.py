@@ -5,17 +5,15 @@ Late rows beyond a watermark leave the monitors, never the stored data.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-
-import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.query import StreamingQuery
+from pyspark.sql.window import Window as W
 
 from structpack.functions.presence import words
 from structpack.nodes import SchemaNodes
-from structpack.operators import gather, layout
-from structpack.plans import planner
+from structpack.operators import gather, layout, reader
+from structpack.plans import planner, skipping
 from structpack.plans.tree import Tree
 from structpack.session import scratch
 from structpack.sources.tables import load
@@ -35,10 +33,16 @@ def query(sql: str | None = None):
 
 
 def start(stream: DataFrame, path: str, tree: Tree, config: layout.IngestConfig = layout.IngestConfig(), trigger: dict | None = None) -> StreamingQuery:
-    """Every micro-batch goes into the tree's buckets below a directory of its own; a batch that is repeated replaces itself."""
+    """Every micro-batch goes into the tree's buckets below a directory of its own; a batch that is repeated replaces itself.
+
+    Its manifest is written first, so that readers that skip by manifests never miss rows.
+    """
 
     def write(batch: DataFrame, batch_id: int) -> None:
-        layout.routed(batch, tree, None, config).write.mode("overwrite").partitionBy("bucket").parquet(f"{path}/data/batch={batch_id}")
+        made = layout.manifest(tree.assign(batch), tree.nodes)
+        made.coalesce(1).write.mode("overwrite").parquet(f"{path}/manifest/batch={batch_id}")
+        with layout.one_writer(batch.sparkSession, not config.slots):
+            layout.routed(batch, tree, None, config).write.mode("overwrite").partitionBy("bucket").parquet(f"{path}/data/batch={batch_id}")
 
     tree.save(stream.sparkSession, f"{path}/tree")
     return stream.writeStream.foreachBatch(write).option("checkpointLocation", f"{path}/progress").trigger(**(trigger or {"availableNow": True})).start()
@@ -51,25 +55,19 @@ def windowed_vectors(stream: DataFrame, nodes: SchemaNodes, time: str, width: st
     return t.select("_t", *cols).groupBy(F.window("_t", width), *[f"w{k}" for k in range(len(cols))]).count()
 
 
-def running_catalog(stream: DataFrame, nodes: SchemaNodes, base: dict[str, float], limit: float = 0.2) -> DataFrame:
-    """(shard, rows, drift, replan): how far each shard's running shares of vectors are from those the tree was made for."""
-    keyed = stream.select(F.concat_ws(",", *[c.cast("string") for c in words(nodes)]).alias("vector")).withColumn("shard", F.pmod(F.xxhash64("vector"), F.lit(4)).cast("int"))
-
-    def update(key: tuple, batches: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
-        import json
+def running_catalog(stream: DataFrame, nodes: SchemaNodes) -> DataFrame:
+    """(w0.., n): the stream's vectors so far. State is a count for each vector, kept and updated by the engine's own store."""
+    cols = words(nodes)
+    return stream.select(*cols).groupBy(*[f"w{k}" for k in range(len(cols))]).agg(F.count("*").alias("n"))
 
-        seen = json.loads(state.get[0]) if state.exists else {}
-        for b in batches:
-            for v, n in b["vector"].value_counts().items():
-                seen[v] = seen.get(v, 0) + int(n)
-        state.update((json.dumps(seen),))
-        total = sum(seen.values())
-        own = {v: p for v, p in base.items() if v in seen}
-        scale = sum(own.values()) or 1.0
-        drift = sum(abs(n / total - own.get(v, 0.0) / scale) for v, n in seen.items())
-        yield pd.DataFrame({"shard": [key[0]], "rows": [total], "drift": [drift], "replan": [drift > limit]})
 
-    return keyed.groupBy("shard").applyInPandasWithState(update, "shard int, rows long, drift double, replan boolean", "seen string", "update", "NoTimeout")
+def drift(now: DataFrame, base: DataFrame, limit: float = 0.2) -> DataFrame:
+    """(rows, drift, replan): how far the shares of vectors are from those that a tree was made for, both as (w0.., n)."""
+    keys = [c for c in base.columns if c != "n"]
+    share = lambda df, name: df.select(*keys, (F.col("n") / F.sum("n").over(W.partitionBy(F.lit(0)))).alias(name), F.col("n").alias(f"{name}_n"))
+    both = share(now, "own").join(share(base, "was"), keys, "full_outer").na.fill(0)
+    out = both.agg(F.sum("own_n").alias("rows"), F.round(F.sum(F.abs(F.col("own") - F.col("was"))), 6).alias("drift"))
+    return out.select("rows", "drift", (F.col("drift") > limit).alias("replan"))
 
 
 def _events(spark: SparkSession, sf_dir: str) -> tuple[str, DataFrame]:
@@ -157,12 +155,34 @@ def stream_stream_join(spark, sf_dir):
     return _to_table(joined, spark, sf_dir, "append").groupBy(F.col("v_type").alias("kind")).agg(F.count("*").alias("n"))
 
 
-@query()
+@query("""with k as (select event_type, user_id % 7 > 0 or event_type = 'view' as base from events),
+t as (select event_type, count(*) as n, count(*) filter (base) as b from k group by 1), s as (select sum(n) as sn, sum(b) as sb from t)
+select cast(sum(n) as bigint) as rows, round(sum(abs(n / sn - b / sb)), 6) as drift, sum(abs(n / sn - b / sb)) > 0.05 as replan from t, s""")
 def stream_drift_monitor(spark, sf_dir):
+    """A tree made for some of the events, and how far the stream of all is from those after its last batch."""
+    arriving, e = _events(spark, sf_dir)
+    docs = _typed(e)
+    # what tells structures apart here: the kinds of events
+    nodes = SchemaNodes.from_struct(docs.drop("event_id", "ts", "user_id").schema)
+    base = gather.presence_counts(docs.filter("user_id % 7 > 0 or view is not null"), nodes)
+    path, progress = scratch(spark, "counts"), scratch(spark, "progress")
+
+    def keep(batch: DataFrame, batch_id: int) -> None:  # complete mode: each batch brings all vectors
+        batch.write.mode("overwrite").parquet(path)
+
+    counts = running_catalog(_typed(_stream(spark, arriving, e.schema)), nodes)
+    counts.writeStream.foreachBatch(keep).outputMode("complete").option("checkpointLocation", progress).trigger(availableNow=True).start().awaitTermination()
+    return drift(spark.read.parquet(path), base, 0.05)
+
+
+@query("select event_type, count(*) as n from events where event_type in ('click', 'view') group by 1")
+def stream_exact_skipping(spark, sf_dir):
+    """A streamed layout read through the manifests that its batches wrote."""
     arriving, e = _events(spark, sf_dir)
     docs = _typed(e)
     nodes = SchemaNodes.from_struct(docs.schema)
-    cat = gather.build(docs, nodes, ndv=None)
-    packed = gather.presence_counts(docs, nodes).toPandas()  # a row for each distinct vector
-    base = {",".join(map(str, r[:-1])): r[-1] / cat.total for r in packed.itertuples(index=False)}
-    return _to_table(running_catalog(_typed(_stream(spark, arriving, e.schema)), nodes, base), spark, sf_dir, "update").select("shard", "rows", "drift", "replan")
+    tree = planner.induce(gather.build(docs, nodes, ndv=None), 8, value_term="none")
+    path = scratch(spark, "streamed")
+    start(_typed(_stream(spark, arriving, e.schema)), path, tree).awaitTermination()
+    got = reader.open(spark, path, exact=True).where(skipping.present("click") | skipping.present("view")).to_df()
+    return got.groupBy(F.when(F.col("click").isNotNull(), "click").otherwise("view").alias("event_type")).agg(F.count("*").alias("n"))
