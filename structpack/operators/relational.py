@@ -132,9 +132,9 @@ def filter_in(spark, d):
     return load(spark, d, "orders").filter(c("o_orderpriority").isin("1-URGENT", "5-LOW") & ~c("o_orderstatus").isin("F")).groupBy("o_orderpriority").agg(F.count("*").alias("n"))
 
 
-@query("select p_type, count(*) as n from part where p_name like '%1%' and p_brand like 'B%' group by 1")
+@query("select p_type, count(*) as n from part where p_name like '%ing%' and p_brand like 'B%' group by 1")
 def filter_like(spark, d):
-    return load(spark, d, "part").filter(c("p_name").like("%1%") & c("p_brand").startswith("B")).groupBy("p_type").agg(F.count("*").alias("n"))
+    return load(spark, d, "part").filter(c("p_name").like("%ing%") & c("p_brand").startswith("B")).groupBy("p_type").agg(F.count("*").alias("n"))
 
 
 @query("select count(*) as rows, cast(count_if((q = 1 or x > 5) is null) as bigint) as unknown, cast(count_if(q = 1 or x > 5) as bigint) as yes, cast(count_if(not (q = 1 or x > 5)) as bigint) as no, cast(count_if(q is not distinct from null) as bigint) as absent from (select d.doc_id % 11 as x, quality as q from documents d left join labels l on l.doc_id = d.doc_id)")
@@ -343,9 +343,9 @@ def topk_per_group(spark, d):
     return load(spark, d, "orders").withColumn("r", F.row_number().over(w)).filter("r <= 3").select("o_orderpriority", "o_orderkey")
 
 
-@query("select doc_id, quality from documents left join labels using (doc_id) order by quality nulls first, doc_id limit 50")
+@query("select doc_id, quality from documents left join labels using (doc_id) order by quality nulls first, doc_id")
 def sort_nulls(spark, d):
-    return load(spark, d, "documents").select("doc_id").join(load(spark, d, "labels").select("doc_id", "quality"), "doc_id", "left").orderBy(F.asc_nulls_first("quality"), "doc_id").limit(50)
+    return load(spark, d, "documents").select("doc_id").join(load(spark, d, "labels").select("doc_id", "quality"), "doc_id", "left").orderBy(F.asc_nulls_first("quality"), "doc_id")
 
 
 @query("select 'lineitem' as source, count(*) as n from lineitem union all select 'orders', count(*) from orders union all select 'events', count(*) from events")
@@ -360,9 +360,9 @@ def intersect_vectors(spark, d):
     return part("A").intersect(part("R"))
 
 
-@query("select c_custkey as k from customer except select o_custkey from orders")
+@query("select c_custkey as k from customer except select o_custkey from orders where o_orderpriority = '1-URGENT'")
 def except_vectors(spark, d):
-    return load(spark, d, "customer").select(c("c_custkey").alias("k")).subtract(load(spark, d, "orders").select("o_custkey"))
+    return load(spark, d, "customer").select(c("c_custkey").alias("k")).subtract(load(spark, d, "orders").filter("o_orderpriority = '1-URGENT'").select("o_custkey"))
 
 
 @query("select n_regionkey as k from nation except all select r_regionkey from region")
@@ -430,11 +430,11 @@ def hash_shuffle_md5(spark, d):
     return load(spark, d, "events").select("event_id", F.md5(F.concat(F.lit("42|"), c("event_id").cast("string"))).alias("h"))
 
 
-@query("with t as (select o_custkey, sum(o_totalprice) as s from orders group by 1) select c_custkey, round(s, 2) as s from customer join t on o_custkey = c_custkey where s > (select avg(s) * 2 from t) and c_nationkey in (select n_nationkey from nation where n_regionkey = 1)")
+@query("with t as (select o_custkey, sum(o_totalprice) as s from orders group by 1) select c_custkey, round(s, 2) as s from customer join t on o_custkey = c_custkey where s > (select avg(s) * 1.2 from t) and c_nationkey in (select n_nationkey from nation where n_regionkey = 1)")
 def sql_subqueries(spark: SparkSession, d: str) -> DataFrame:
     for t in ("orders", "customer", "nation"):
         load(spark, d, t).createOrReplaceTempView(f"sq_{t}")
-    return spark.sql("with t as (select o_custkey, sum(o_totalprice) as s from sq_orders group by 1) select c_custkey, round(s, 2) as s from sq_customer join t on o_custkey = c_custkey where s > (select avg(s) * 2 from t) and c_nationkey in (select n_nationkey from sq_nation where n_regionkey = 1)")
+    return spark.sql("with t as (select o_custkey, sum(o_totalprice) as s from sq_orders group by 1) select c_custkey, round(s, 2) as s from sq_customer join t on o_custkey = c_custkey where s > (select avg(s) * 1.2 from t) and c_nationkey in (select n_nationkey from sq_nation where n_regionkey = 1)")
 
 
 # ---- event-time windows (batch twins of the streaming monitors)

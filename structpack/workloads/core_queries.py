@@ -6,13 +6,15 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window as W
 
 from structpack.functions import presence, runs
-from structpack.nodes import SchemaNodes, dotted
+from structpack.nodes import SchemaNodes, dotted, field
 from structpack.operators import gather, layout, measure, reader
 from structpack.plans import impurity as imp
-from structpack.plans import ordering, planner, skipping
+from structpack.plans import distributed, ordering, planner, skipping
 from structpack.plans.catalog import IndependentCatalog
+from structpack.plans.distributed import SparkCatalog
 from structpack.plans.tree import Bucket, FanOut, Split, Tree
 from structpack.session import scratch
 from structpack.sources import sampling
@@ -210,10 +212,19 @@ def sort_order_levels_only(spark, sf_dir):
     return spark.createDataFrame([(dotted(k.path), k.cardinality, i) for i, k in enumerate(keys)], "path string, cardinality long, place long")
 
 
-@query()
+_STAR_LEAVES = O._paths("shop_star")[1]
+
+
+@query(
+    f"with l as ({O.level_gini('shop_star')}), n as materialized (select {', '.join(f'count(distinct v{i}) as n{i}' for i in range(len(_STAR_LEAVES)))} from ({O.docs('shop_star')})), "
+    + "k as (select 'level' as kind, path, levels as cardinality from l union all "
+    + " union all ".join(f"select 'value', '{dotted(p)}', n{i} from n" for i, p in enumerate(_STAR_LEAVES))
+    + ") select kind, path, cast(cardinality as int) as cardinality, cast(row_number() over (order by cardinality, kind, path) - 1 as int) as place from k where cardinality > 1"
+)
 def sort_order_star(spark, sf_dir):
+    """All keys of the full sort, levels and values together, from exact distinct counts."""
     df = collection(spark, sf_dir, "shop_star")
-    return ordering.table(spark, ordering.increasing_cardinality(gather.build(df, nodes_of(df))))
+    return ordering.table(spark, ordering.increasing_cardinality(gather.build(df, nodes_of(df), ndv="exact")))
 
 
 @query(" union all ".join(f"select '{n}' as name, round(sum(gini), 5) as impurity from ({O.level_gini(n)})" for n in ("shop_star", "post_feed", "api_feed")))
@@ -352,44 +363,78 @@ def route_udf_equals_expr(spark, sf_dir):
     return df.select(F.count_if(tree.bucket_column() != tree.bucket_udf()).alias("mismatches"))
 
 
-@query(f"with {O.labels('post_feed', PSI, MIN_SHARE)} select code as bucket, vector, cast(sum(n) as bigint) as n from labels group by all")
-def route_posts(spark, sf_dir):
-    """Where each presence vector goes, by the driver's walk over the catalog."""
+def _route(name: str):
+    def run(spark, sf_dir):
+        """Where each presence vector goes, by the driver's walk over the catalog."""
+        df = collection(spark, sf_dir, name)
+        cat = gather.build(df, nodes_of(df), ndv=None)
+        tree = planner.induce(cat, PSI, MIN_SHARE, value_term="none")
+        names, to = codes(tree), tree.route(cat.bits)
+        return spark.createDataFrame([(names[int(b)], v, int(n)) for b, v, n in zip(to, cat.texts(), cat.count)], "bucket string, vector string, n long")
+
+    return run
+
+
+for _q, _n in (("route_posts", "post_feed"), ("route_star", "shop_star")):
+    QUERIES[_q], SQL[_q] = _route(_n), f"with {O.labels(_n, PSI, MIN_SHARE)} select code as bucket, vector, cast(sum(n) as bigint) as n from labels group by all"
+
+
+@query(_codes_sql("post_feed"))
+def tree_buckets_distributed(spark, sf_dir):
+    """The tree of a catalog that stays on the executors: co-occurrence and splits as jobs over packed vectors."""
     df = collection(spark, sf_dir, "post_feed")
-    cat = gather.build(df, nodes_of(df), ndv=None)
-    tree = planner.induce(cat, PSI, MIN_SHARE, value_term="none")
-    names, to = codes(tree), tree.route(cat.bits)
-    return spark.createDataFrame([(names[int(b)], v, int(n)) for b, v, n in zip(to, cat.texts(), cat.count)], "bucket string, vector string, n long")
+    n = nodes_of(df)
+    gather.presence_counts(df, n).write.parquet(path := scratch(spark, "vectors"))
+    return _by_code(df, planner.induce(SparkCatalog(spark.read.parquet(path), n), PSI, MIN_SHARE, value_term="none"))
 
 
-@query()
+def _parts_sql(name: str, psi: int) -> str:
+    """(code, part, rows): leaves of the tree, those over the limit cut into equal parts."""
+    return f"with {O.labels(name, psi, MIN_SHARE, 14)}, s as (select code, cast(sum(n) as bigint) as m from labels group by code), p as (select code, m, case when m * {psi} > t then cast((m * {psi} + t - 1) // t as bigint) else 1 end as parts from s, total), k as (select *, unnest(range(parts)) as part from p) select code, part, cast(((part + 1) * m + parts - 1) // parts - (part * m + parts - 1) // parts as bigint) as rows from k"
+
+
+def _parts(df: DataFrame, tree: Tree) -> DataFrame:
+    names, first = codes(tree), {c.id: x.children[0].id for x, _ in tree.walk() if isinstance(x, FanOut) for c in x.children}
+    to = F.element_at(F.array(*[F.lit(names[i]) for i in range(len(names))]), F.col("bucket") + 1)
+    base = F.element_at(F.array(*[F.lit(first.get(i, i)) for i in range(len(names))]), F.col("bucket") + 1)
+    return tree.assign(df).groupBy("bucket").agg(F.count("*").alias("rows")).select(to.alias("code"), (F.col("bucket") - base).cast("long").alias("part"), "rows")
+
+
+@query(_parts_sql("api_feed", 40))
 def fanout_sizes(spark, sf_dir):
-    df, tree = _tree(spark, sf_dir, "api_feed", 40)
-    return df.select(tree.bucket_column()).groupBy("bucket").count()
+    """Buckets of few structures: most are dealt out, to parts of equal size."""
+    return _parts(*_tree(spark, sf_dir, "api_feed", 40))
 
 
-@query()
+@query("with s as (select count(*) as m from events) select cast(k as int) as bucket, cast(((k + 1) * m + 9) // 10 - (k * m + 9) // 10 as bigint) as rows from s, range(10) t(k)")
+def fanout_equal_rows(spark, sf_dir):
+    """A table of nothing but equal rows: no part may hold more than the limit."""
+    df = load(spark, sf_dir, "events").select(F.lit(1).alias("a"), F.lit("x").alias("b"))
+    tree = planner.induce(gather.build(df, nodes_of(df), ndv=None), 10)
+    return tree.assign(df).groupBy("bucket").agg(F.count("*").alias("rows"))
+
+
+@query(f"select code, count(*) as parts, cast(sum(rows) as bigint) as rows from ({_parts_sql('api_feed', 40)}) group by code")
 def fanout_round_robin(spark, sf_dir):
+    """Dealt in turn instead; which row goes where is left open."""
     df, tree = _tree(spark, sf_dir, "api_feed", 40, mode="round_robin")
-    return df.select(tree.bucket_column()).groupBy("bucket").count()
+    return _parts(df, tree).groupBy("code").agg(F.count("*").alias("parts"), F.sum("rows").alias("rows"))
 
 
-@query()
+@query(_codes_sql("post_feed"))
 def tree_roundtrip(spark, sf_dir):
-    _, tree = _tree(spark, sf_dir, "post_feed", 40)
+    """Documents routed by a tree that was stored and loaded."""
+    df, tree = _tree(spark, sf_dir, "post_feed")
     tree.save(spark, path := scratch(spark, "tree"))
-    return Tree.load(spark, path).table(spark)
+    return _by_code(df, Tree.load(spark, path))
 
 
-@query()
+@query(f"with p as ({_parts_sql('shop_star', 10)}), c as (select code, count(*) as parts, sum(rows) as m from p group by code), t as (select sum(m) as t from c) select cast(sum(parts) as bigint) as buckets, round(sum(case when parts > 1 then m else 0 end) / max(t), 6) as share, round(sum(length(code) * m) / max(t), 6) as depth from c, t")
 def fanout_share_star(spark, sf_dir):
-    rows = []
-    df = collection(spark, sf_dir, "shop_star")
-    cat = gather.build(df, nodes_of(df))
-    for psi in (10, 50, 150):
-        tree = planner.induce(cat, psi, MIN_SHARE)
-        rows.append((psi, len(tree.buckets()), measure.fanout_share(tree), tree.depth(cat.bits, cat.count)))
-    return spark.createDataFrame(rows, "psi int, buckets int, share double, depth double")
+    """Buckets, rows in fan-outs and split nodes visited by a row."""
+    df, tree = _tree(spark, sf_dir, "shop_star", 10)
+    cat = gather.build(df, nodes_of(df), ndv=None)
+    return spark.createDataFrame([(len(tree.buckets()), round(measure.fanout_share(tree), 6), round(tree.depth(cat.bits, cat.count), 6))], "buckets long, share double, depth double")
 
 
 @query()
@@ -425,37 +470,37 @@ def planner_variants(spark, sf_dir):
     return spark.createDataFrame(rows, "variant string, buckets int, boundaries double")
 
 
-@query(f"with g as (select {O.vector(len(O._paths('post_feed')[0]))} as vec, {', '.join(f'any_value(p{i}) as p{i}' for i in range(len(O._paths('post_feed')[0])))}, count(*) as n from ({O.docs('post_feed')}) group by 1), b as (" + " union all ".join(f"select vec, n, '{dotted(p)}' as path from g where p{i}" for i, p in enumerate(O._paths("post_feed")[0])) + ") select x.path as path, y.path as other, cast(sum(x.n) as bigint) as n from b x join b y on y.vec = x.vec group by all")
-def cooccurrence_posts(spark, sf_dir):
-    """Rows that hold both nodes, for all pairs: what scores every candidate at once."""
-    df = collection(spark, sf_dir, "post_feed")
-    cat = gather.build(df, nodes_of(df), ndv=None)
-    j = cat.cooccurrence()
-    names = [dotted(p) for p in cat.nodes.optional]
-    return spark.createDataFrame([(a, b, int(j[x, y])) for x, a in enumerate(names) for y, b in enumerate(names) if j[x, y]], "path string, other string, n long")
+def _pairs_sql(name: str) -> str:
+    nodes = O._paths(name)[0]
+    g = f"select {O.vector(len(nodes))} as vec, {', '.join(f'any_value(p{i}) as p{i}' for i in range(len(nodes)))}, count(*) as n from ({O.docs(name)}) group by 1"
+    b = " union all ".join(f"select vec, n, '{dotted(p)}' as path from g where p{i}" for i, p in enumerate(nodes))
+    return f"with g as materialized ({g}), b as materialized ({b}) select x.path as path, y.path as other, cast(sum(x.n) as bigint) as n from b x join b y on y.vec = x.vec group by all"
 
 
-@query(f"with g as (select {O.vector(len(O._paths('post_feed')[0]))} as vec, {', '.join(f'any_value(p{i}) as p{i}' for i in range(len(O._paths('post_feed')[0])))}, count(*) as n from ({O.docs('post_feed')}) group by 1), b as (" + " union all ".join(f"select vec, n, '{dotted(p)}' as path from g where p{i}" for i, p in enumerate(O._paths("post_feed")[0])) + ") select x.path as path, y.path as other, cast(sum(x.n) as bigint) as n from b x join b y on y.vec = x.vec group by all")
+def _cooccurrence(name: str):
+    def run(spark, sf_dir):
+        """Rows that hold both nodes, for all pairs: what scores every candidate at once."""
+        df = collection(spark, sf_dir, name)
+        cat = gather.build(df, nodes_of(df), ndv=None)
+        j = cat.cooccurrence()
+        names = [dotted(p) for p in cat.nodes.optional]
+        return spark.createDataFrame([(a, b, int(j[x, y])) for x, a in enumerate(names) for y, b in enumerate(names) if j[x, y]], "path string, other string, n long")
+
+    return run
+
+
+for _q, _n in (("cooccurrence_posts", "post_feed"), ("cooccurrence_star", "shop_star")):
+    QUERIES[_q], SQL[_q] = _cooccurrence(_n), _pairs_sql(_n)
+
+
+@query(_pairs_sql("post_feed"))
 def cooccurrence_distributed(spark, sf_dir):
-    """The same without the driver: partial matrices of each task, summed by cell. For vectors beyond a driver's memory."""
+    """The same without the driver."""
     df = collection(spark, sf_dir, "post_feed")
     n = nodes_of(df)
-    s, names = len(n.optional), [dotted(p) for p in n.optional]
-
-    def partial(batches):
-        total = np.zeros((s, s))
-        for b in batches:
-            t = b.to_pandas()
-            x = presence.unpack(t[[c for c in t.columns if c != "n"]].to_numpy(np.int64), s).astype(float)
-            total += x.T @ (x * t["n"].to_numpy()[:, None])
-        i, j = np.nonzero(total)
-        import pyarrow as pa
-
-        yield pa.RecordBatch.from_pandas(pd.DataFrame({"i": i, "j": j, "n": total[i, j].astype(np.int64)}))
-
-    cells = gather.presence_counts(df, n).mapInArrow(partial, "i long, j long, n long").groupBy("i", "j").agg(F.sum("n").alias("n"))
-    name = F.array(*[F.lit(x) for x in names])
-    return cells.select(F.element_at(name, F.col("i").cast("int") + 1).alias("path"), F.element_at(name, F.col("j").cast("int") + 1).alias("other"), "n")
+    name = F.array(*[F.lit(dotted(p)) for p in n.optional])
+    cells = distributed.cooccurrence(gather.presence_counts(df, n), len(n.optional))
+    return cells.select(F.element_at(name, F.col("i") + 1).alias("path"), F.element_at(name, F.col("j") + 1).alias("other"), "n")
 
 
 # ---- layouts
@@ -496,14 +541,73 @@ def ingest_shuffled_api(spark, sf_dir):
     return spark.read.parquet(f"{path}/data").groupBy("source").agg(F.count("*").alias("n"), F.count_if(F.col("page.query").isNotNull()).alias("queries"))
 
 
-@query(f"with {O.labels('post_feed', PSI, MIN_SHARE)} select code as bucket, cast(sum(n) as bigint) as rows, " + ", ".join(f"max(p{i}) as some_{'_'.join(p)}" for i, p in enumerate(O._paths("post_feed")[0]) if len(p) == 1) + " from labels group by code")
-def manifest_posts(spark, sf_dir):
+def _manifest(name: str):
+    def run(spark, sf_dir):
+        df, tree = _tree(spark, sf_dir, name)
+        m = layout.manifest(df.withColumn("bucket", tree.bucket_column()), tree.nodes)
+        names = codes(tree)
+        m = m.withColumn("code", F.element_at(F.array(*[F.lit(names[i]) for i in range(len(names))]), F.col("bucket") + 1))
+        tops = [p for p in tree.nodes.optional if len(p) == 1]
+        return m.groupBy(F.col("code").alias("bucket")).agg(F.sum("rows").alias("rows"), *[F.bool_or(F.array_contains("present_paths", dotted(p))).alias(f"some_{p[0]}") for p in tops])
+
+    return run
+
+
+for _q, _n in (("manifest_posts", "post_feed"), ("manifest_star", "shop_star")):
+    QUERIES[_q] = _manifest(_n)
+    SQL[_q] = f"with {O.labels(_n, PSI, MIN_SHARE)} select code as bucket, cast(sum(n) as bigint) as rows, " + ", ".join(f"max(p{i}) as some_{'_'.join(p)}" for i, p in enumerate(O._paths(_n)[0]) if len(p) == 1) + " from labels group by code"
+
+
+def _inversions(data: DataFrame, keys: list) -> DataFrame:
+    """(file, rows, inversions): rows that come before a smaller neighbour in a stored file, by all keys."""
+    w = W.partitionBy("file").orderBy("at")
+    rows = data.select(F.col("_metadata.file_path").alias("file"), F.col("_metadata.row_index").alias("at"), F.struct(*keys).alias("k"), *[c for c in data.columns if c == "bucket"])
+    rows = rows.withColumn("inverted", F.coalesce(F.lag("k").over(w) > F.col("k"), F.lit(False)))
+    return rows.groupBy("file", *[c for c in data.columns if c == "bucket"]).agg(F.count("*").alias("rows"), F.count_if("inverted").alias("inversions"), F.min("k").alias("low"), F.max("k").alias("high"))
+
+
+def _sorted_layout(spark, sf_dir, name: str, psi: int = PSI):
+    """A written layout of the feed, its files' order by all keys, and its report."""
+    path = scratch(spark, name)
+    r = layout.ingest(collection(spark, sf_dir, "post_feed"), path, name, layout.IngestConfig(psi=psi, value_term="none"))
+    keys = [presence.definition_level(r.catalog.nodes, k.path) if k.kind == "level" else field(k.path) for k in ordering.increasing_cardinality(r.catalog)]
+    return _inversions(spark.read.parquet(f"{path}/data"), keys), r
+
+
+@query(f"select code, rows, cast(0 as bigint) as inversions from ({_codes_sql('post_feed')})")
+def order_tree_sorted(spark, sf_dir):
+    """What tree_sorted wrote: the planner's buckets, each in the order of all level and value keys."""
+    files, r = _sorted_layout(spark, sf_dir, "tree_sorted")
+    names = codes(r.tree)
+    to = F.element_at(F.array(*[F.lit(names[i]) for i in range(len(names))]), F.col("bucket") + 1)
+    return files.groupBy(to.alias("code")).agg(F.sum("rows").alias("rows"), F.sum("inversions").alias("inversions"))
+
+
+@query(f"select cast({PSI} as bigint) as parts, count(*) as rows, cast(0 as bigint) as inversions, true as even from events")
+def order_even_sorted(spark, sf_dir):
+    """What even_sorted wrote: psi parts of nearly equal size, each in the order of all keys."""
+    files, _ = _sorted_layout(spark, sf_dir, "even_sorted")
+    return files.agg(F.count("*").alias("parts"), F.sum("rows").alias("rows"), F.sum("inversions").alias("inversions"), (F.max("rows") - F.min("rows") <= 64).alias("even"))
+
+
+@query("select count(*) as rows, cast(0 as bigint) as inversions, cast(0 as bigint) as overlaps from events")
+def order_range_sorted(spark, sf_dir):
+    """What range_sorted wrote: one order of all keys through all parts."""
+    files, _ = _sorted_layout(spark, sf_dir, "range_sorted")
+    after = files.withColumn("overlap", F.coalesce(F.lag("high").over(W.orderBy("low", "high")) > F.col("low"), F.lit(False)))  # a row a file
+    return after.agg(F.sum("rows").alias("rows"), F.sum("inversions").alias("inversions"), F.count_if("overlap").alias("overlaps"))
+
+
+@query(f"select code, 2 * rows as rows from ({_codes_sql('post_feed')})")
+def append_exact_read(spark, sf_dir):
+    """The feed appended to its own layout, read through the manifest: nothing of either half is skipped."""
     df, tree = _tree(spark, sf_dir, "post_feed")
-    m = layout.manifest(df.withColumn("bucket", tree.bucket_column()), tree.nodes)
+    path = scratch(spark, "appended")
+    layout.write_tree(df, path, tree)
+    layout.write_tree(df, path, tree, mode="append")
+    got = reader.open(spark, path, exact=True).where(skipping.present("id")).to_df()
     names = codes(tree)
-    m = m.withColumn("code", F.element_at(F.array(*[F.lit(names[i]) for i in range(len(names))]), F.col("bucket") + 1))
-    tops = [p for p in tree.nodes.optional if len(p) == 1]
-    return m.groupBy(F.col("code").alias("bucket")).agg(F.sum("rows").alias("rows"), *[F.bool_or(F.array_contains("present_paths", dotted(p))).alias(f"some_{p[0]}") for p in tops])
+    return got.groupBy(F.element_at(F.array(*[F.lit(names[i]) for i in range(len(names))]), F.col("bucket") + 1).alias("code")).agg(F.count("*").alias("rows"))
 
 
 @query()
@@ -537,9 +641,9 @@ def _skip_predicate():
     return skipping.present("link.query") & (skipping.cmp("doc.lang", "=", "en") | ~skipping.present("author"))
 
 
-def _written(spark, sf_dir, psi: int = 16) -> str:
+def _written(spark, sf_dir, psi: int = 16, value_term: str | None = None) -> str:
     path = scratch(spark, "posts")
-    layout.ingest(collection(spark, sf_dir, "post_feed"), path, "tree", layout.IngestConfig(psi=psi))
+    layout.ingest(collection(spark, sf_dir, "post_feed"), path, "tree", layout.IngestConfig(psi=psi, value_term=value_term))
     return path
 
 
@@ -555,17 +659,19 @@ def skip_exact_posts(spark, sf_dir):
     return r.to_df().groupBy(F.col("doc.lang").alias("lang")).agg(F.count("*").alias("n"))
 
 
-@query()
+_SKIPS = (("link", skipping.present, "some", "link"), ("doc.label", skipping.present, "some", "doc.label"), ("no author", skipping.absent, "none", "author"), ("no place", skipping.absent, "none", "place"))
+
+
+@query(
+    f"with {O.labels('post_feed', PSI, MIN_SHARE)}, b as materialized (select code, sum(n) as rows, {', '.join(f'max(p{i}) as some{i}, min(p{i}) as every{i}' for i in range(len(_POST_NODES)))} from labels group by code) "
+    + " union all ".join(f"select '{n}' as predicate, cast(coalesce(sum(rows) filter (where {'some' if how == 'some' else 'not every'}{_POST_NODES.index(tuple(p.split('.')))}), 0) as bigint) as rows, cast(sum(rows) as bigint) as all_rows, true as tree_reads_no_less from b" for n, _, how, p in _SKIPS)
+)
 def skip_rows_posts(spark, sf_dir):
-    """Buckets and rows that predicates leave to read, by the tree and by the manifest."""
-    path = _written(spark, sf_dir, 32)
-    sizes = {r["bucket"]: r["rows"] for r in spark.read.parquet(f"{path}/manifest").collect()}
-    rows = []
-    for name, pred in (("link", skipping.present("link")), ("doc.label", skipping.present("doc.label")), ("no author", skipping.absent("author")), ("both", skipping.present("place") & skipping.present("reply"))):
-        for how in (False, True):
-            left = reader.open(spark, path, exact=how).where(pred).buckets()
-            rows.append((name, "manifest" if how else "tree", len(left), sum(sizes.get(b, 0) for b in left), sum(sizes.values())))
-    return spark.createDataFrame(rows, "predicate string, how string, buckets int, rows long, all_rows long")
+    """Rows that predicates leave to read by the manifest; the tree alone may leave more."""
+    path = _written(spark, sf_dir, PSI, "none")
+    by_tree, exact = (reader.open(spark, path, exact=how) for how in (False, True))
+    whole = by_tree.rows()
+    return spark.createDataFrame([(n, exact.where(f(p)).rows(), whole, by_tree.where(f(p)).rows() >= exact.where(f(p)).rows()) for n, f, _, p in _SKIPS], "predicate string, rows long, all_rows long, tree_reads_no_less boolean")
 
 
 def _even_bucket(df: DataFrame, psi: int) -> DataFrame:
