@@ -437,6 +437,50 @@ def fanout_share_star(spark, sf_dir):
     return spark.createDataFrame([(len(tree.buckets()), round(measure.fanout_share(tree), 6), round(tree.depth(cat.bits, cat.count), 6))], "buckets long, share double, depth double")
 
 
+def _sweep_sql(name: str, psi: int, share: float) -> str:
+    """(psi, min_share, buckets, dealt, boundaries): the greedy tree by SQL, and the level boundaries expected in its leaves."""
+    return f"""select * from (with {O.labels(name, psi, share, 14)}, s as (select code, sum(n) as m from labels group by code),
+c as (select r.code, c.leaf, c.lv, sum(r.n) as n from labels r join cols c on c.vector = r.vector group by all),
+b as (select sum(x) as b from (select c.code, leaf, max(m) - sum(n * n) / max(m) as x from c join s on s.code = c.code group by c.code, leaf)),
+k as (select sum(case when m * {psi} > t then (m * {psi} + t - 1) // t else 1 end) as buckets, sum(case when m * {psi} > t then m else 0 end) as dealt from s, total)
+select {psi} as psi, cast({share} as double) as min_share, cast(buckets as bigint) as buckets, cast(dealt as bigint) as dealt, round(b, 2) as boundaries from k, b)"""
+
+
+def _sweep(spark, sf_dir, name: str, settings) -> DataFrame:
+    df = collection(spark, sf_dir, name)
+    cat = gather.build(df, nodes_of(df), ndv=None)
+    return spark.createDataFrame([(p, f, *x[:2], round(x[2], 2)) for p, f in settings for x in [planned(cat, p, f)]], "psi int, min_share double, buckets long, dealt long, boundaries double")
+
+
+def planned(cat, psi: int, min_share: float, **how) -> tuple[int, int, float]:
+    """(buckets, rows in fan-outs, level boundaries expected in all leaves) of a planned tree."""
+    tree = planner.induce(cat, psi, min_share, **({"value_term": "none"} | how))
+    to = tree.route(cat.bits)
+    left = sum(planner.boundaries(cat.part(to == b), value_term="none") for b in np.unique(to))
+    return len(tree.buckets()), tree.fanout_rows(), float(left)
+
+
+_PSIS = ((10, 0.5), (25, 0.5), (50, 0.5))
+_SHARES = tuple((10, f / 10) for f in (1, 3, 5, 7, 9))
+
+
+@query(" union all ".join(_sweep_sql("post_feed", *x) for x in _PSIS))
+def psi_sweep_posts(spark, sf_dir):
+    """More and smaller buckets: fewer boundaries expected, more rows that no node separates."""
+    return _sweep(spark, sf_dir, "post_feed", _PSIS)
+
+
+@query(" union all ".join(_sweep_sql("shop_star", *x) for x in _PSIS[:1]))
+def psi_sweep_star(spark, sf_dir):
+    return _sweep(spark, sf_dir, "shop_star", _PSIS[:1])
+
+
+@query(" union all ".join(_sweep_sql("post_feed", *x) for x in _SHARES))
+def min_share_sweep_posts(spark, sf_dir):
+    """A lower floor lets more splits pass: more buckets and fewer boundaries."""
+    return _sweep(spark, sf_dir, "post_feed", _SHARES)
+
+
 @query()
 def independent_model_buckets(spark, sf_dir):
     """What the assumption of independent nodes costs: buckets that get no row or too many."""
