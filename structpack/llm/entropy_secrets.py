@@ -45,7 +45,8 @@ class CharClass(NamedTuple):
 
 
 CLASSES = (
-    CharClass("hex", "[0-9a-f]+|[0-9A-F]+", 16, 2.75, ("[0-9]", "[A-Fa-f]")),
+    CharClass("hex", "[0-9a-f]+", 16, 2.75, ("[0-9]", "[a-f]")),
+    CharClass("hex", "[0-9A-F]+", 16, 2.75, ("[0-9]", "[A-F]")),
     CharClass("upper", "[A-Z0-9]+", 16, 3.1, ("[0-9]", "[A-Z]")),
     CharClass("mixed", "[A-Za-z0-9+/_-]+", 20, 3.75, ("[0-9]", "[A-Z]", "[a-z]"), 16),
     CharClass("lower", "[a-z0-9]+", 16, 3.3, ("[0-9]", "[a-z]")),  # last: part of a mixed key is not a key

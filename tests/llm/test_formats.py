@@ -1,6 +1,9 @@
 import io
+import itertools
 import json
 import math
+import re
+import string
 import zipfile
 from collections import Counter, defaultdict
 
@@ -63,10 +66,51 @@ def test_secrets_of_lower_case_and_short_mixed_keys():
     assert found(f"{short[:15]} {lower[:15]} aaaaBBBB1111aaaa aaaabbbb1111aaaa thequestionnumber 4785380592391139") == []
 
 
-def test_secrets_whole_table_against_plain_loop(spark, sf):
+def stretches(text, letters):
+    """(start, stop) of maximal stretches of characters out of letters."""
+    at = 0
+    for inside, part in itertools.groupby(text, letters.__contains__):
+        n = len(list(part))
+        if inside:
+            yield at, at + n
+        at += n
+
+
+def brute_secrets(text):
+    """Findings (start, stop, kind) by the definitions: every window's entropy from its own counts."""
+    low, up, dig = string.ascii_lowercase, string.ascii_uppercase, string.digits
+    kinds = [("hex", dig + "abcdef", 16, 16, 2.75, (dig, "abcdef")), ("hex", dig + "ABCDEF", 16, 16, 2.75, (dig, "ABCDEF")), ("upper", dig + up, 16, 16, 3.1, (dig, up)), ("mixed", dig + up + low + "+/_-", 16, 20, 3.75, (dig, up, low)), ("lower", dig + low, 16, 16, 3.3, (dig, low))]
+    listed = re.compile("|".join(es.ALLOWED))
+    entropy = lambda w: -sum(n / len(w) * math.log2(n / len(w)) for n in Counter(w).values())
+    out = []
+    for a, b in stretches(text, low + up + dig + "+/_=-"):
+        s, taken = text[a:b], set()
+        if b - a < 16 or not set(s) & set(dig) or listed.fullmatch(s.strip("=")):
+            continue
+        for kind, letters, least, width, bits, needs in kinds:
+            for i, j in stretches(s, letters):
+                run, w = s[i:j], min(j - i, width)
+                if j - i < least or taken & set(range(i, j)) or listed.fullmatch(run) or not all(set(run) & set(n) for n in needs):
+                    continue
+                if max(entropy(run[k : k + w]) for k in range(len(run) - w + 1)) >= bits * math.log2(w) / math.log2(width) - 1e-9:
+                    taken |= set(range(i, j))
+                    out.append((a + i, a + j, kind))
+    return sorted(out)
+
+
+def test_secrets_against_brute_force():
+    rng = np.random.default_rng(3)
+    letters = [string.hexdigits.lower(), string.hexdigits.upper(), string.ascii_letters + string.digits + "+/_-=", string.ascii_lowercase + string.digits, string.ascii_uppercase + string.digits, string.digits, "ab1", string.printable]
+    for _ in range(400):
+        text = " ".join("".join(rng.choice(list(letters[rng.integers(len(letters))]), rng.integers(1, 60))) for _ in range(8))
+        if rng.random() < 0.3:
+            text = text.replace(" ", "")
+        assert sorted(f[:3] for f in es.Scanner().scan(text)) == brute_secrets(text), text
+
+
+def test_secrets_whole_table_against_brute_force(spark, sf):
     d = load(spark, sf.replace("sf0.001", "sf0.01"), "documents")
-    s = es.Scanner()
-    want = sorted((r["doc_id"], *f[:3]) for r in d.collect() for f in s.scan(r["text"]))
+    want = sorted((r["doc_id"], *f) for r in d.collect() for f in brute_secrets(r["text"]))
     assert sorted((r["doc_id"], r["start"], r["stop"], r["kind"]) for r in es.scan(d).collect()) == want
     planted = {r["doc_id"] for r in d.filter("text rlike 'token = \"[0-9a-f]{40}\"|AKIA[A-Z0-9]{16}|password=[0-9a-f]{18}'").collect()}
     assert planted and planted == {x[0] for x in want}

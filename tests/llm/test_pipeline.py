@@ -97,6 +97,29 @@ def test_run_gives_the_last_stage(spark, sf):
     assert got.columns == ["bin_id", "doc_id", "piece", "start", "length", "offset"] and got.count() > 100
 
 
+@pytest.mark.parametrize("rows", [True, False])
+def test_run_on_odd_tables(spark, tmp_path, rows):
+    """NULLs in any column, empty and very long texts, repeated rows, ids that share texts, names that clash; no rows at all."""
+    rng = np.random.default_rng(0)
+    say = lambda n: " ".join("".join(rng.choice(list("abcdefghij"), 7)) for _ in range(n))
+    a, b, c, long = say(90), say(90), say(90), say(9000)
+    table = [(1, a, "s"), (5, a, "s"), (5, b, "s"), (None, c, None), (None, c, None), (6, long, "t"), (7, None, "s"), (8, "", None), (9, " \n ", "s"), (10, long, "t"), (11, say(40), None)]
+    names = "doc_id long, text string, lang string, source string, n_chars long, bin_id int, key int, TEXT int, at int, n int, own_id int, __lw_at int, __ql_bad int, __sg_id int, c0 int"
+    d = spark.createDataFrame([(i, t, None, s, None, *[7] * 10) for i, t, s in table] if rows else [], names)
+    with_case = spark.conf.get("spark.sql.caseSensitive")
+    spark.conf.set("spark.sql.caseSensitive", "true")  # only to write a file with both names
+    try:
+        d.write.parquet(f"{tmp_path}/documents.parquet")
+        got = corpus_pipeline.run(spark, str(tmp_path)).collect()
+    finally:
+        spark.conf.set("spark.sql.caseSensitive", with_case)
+    covered = Counter()
+    for r in got:
+        covered[r["doc_id"]] += r["length"]
+    assert set(covered) == ({1, 5, 6, 11, None} if rows else set())
+    assert not rows or covered[6] % 9000 == 0 and all(covered[i] % 90 == 0 for i in (1, 5, None)) and covered[11] % 40 == 0
+
+
 def test_the_rest_works_without_this_subpackage(tmp_path):
     copy = tmp_path / "repo"
     shutil.copytree(REPO, copy, ignore=shutil.ignore_patterns(".git", "llm", "corpus_pipeline.py", "__pycache__"))
