@@ -43,14 +43,15 @@ def build(df: DataFrame, nodes: SchemaNodes, sampler=None, ndv: str | None = "hl
     counts = presence_counts(source, nodes)
     if max_vectors:
         counts = counts.orderBy(F.desc("n"), *[c for c in counts.columns if c != "n"]).limit(max_vectors)
-    got = counts.toPandas()
+    got = counts.toArrow()
     if ndv == "hll" and leaves:
-        seen = {p: int(watch.get[f"c{k}"] or 0) for k, (p, _) in enumerate(leaves)} if len(got) else {p: 0 for p, _ in leaves}
+        seen = {p: int(watch.get[f"c{k}"] or 0) for k, (p, _) in enumerate(leaves)} if got.num_rows else {p: 0 for p, _ in leaves}
     elif ndv == "exact" and leaves:
         seen = exact_ndv(df, leaves)
-    w = got[[c for c in got.columns if c != "n"]].to_numpy(np.int64)
+    *keys, n = (c.to_numpy() for c in got.columns)
+    w = np.stack(keys, 1)
     order = np.lexsort(w.T[::-1]) if len(w) else np.zeros(0, int)
-    return PresenceCatalog.of_words(nodes, w[order], got["n"].to_numpy(np.int64)[order], seen)
+    return PresenceCatalog.of_words(nodes, w[order], n[order], seen)
 
 
 def exact_ndv(df: DataFrame, leaves: list) -> dict:
