@@ -9,7 +9,7 @@ segments to six groups of ten (neighbours; every sixth; every seventh) make eigh
 moves one count by one: the Manhattan distance of two points never exceeds the Hamming distance of the bits. The grid
 join finds, group by group, all pairs of points at a Manhattan distance of at most 1; pairs at a Hamming distance of up to
 6 x 2 - 1 = 11 must be among them (else each of the first six groups would add 2 or more), a pair at K is found with a
-probability of 0.92 by measurement, nearer ones more surely. Each candidate is then held against the whole 128 bits. A cell
+probability of 0.91 by measurement, nearer ones more surely. Each candidate is then held against the whole 128 bits. A cell
 of the grid is a point of a group; a fingerprint goes to its own cell and, as a visitor, to the next one in each direction
 that has one, so equal and adjacent points meet exactly once.
 
