@@ -1,7 +1,8 @@
 """Writers: the tree layouts and the layouts that they are compared with.
 
 Layouts: tree, tree_sorted (routed by the tree, with a sort inside buckets or without), range_sorted (globally range
-partitioned and sorted), even_sorted (equal parts, each sorted), even, plain (as the rows come) and shuffled.
+partitioned and sorted), ordered (the same by the engine's global sort), even_sorted (equal parts, each sorted), even, plain
+(as the rows come) and shuffled.
 """
 
 from __future__ import annotations
@@ -199,6 +200,11 @@ def range_sorted(df: DataFrame, cat: PresenceCatalog, config: IngestConfig) -> D
     return df.repartitionByRange(config.psi, *keys).sortWithinPartitions(*keys)
 
 
+def ordered(df: DataFrame, cat: PresenceCatalog, config: IngestConfig) -> DataFrame:
+    """The global sort by the engine's own operator; it cuts ranges into as many parts as shuffles have."""
+    return df.orderBy(*keys_of(cat, config))
+
+
 def shuffled(df: DataFrame, key: list[str], seed: int = 42, parts: int | None = None) -> DataFrame:
     """Rows in an order that any engine can repeat: by the MD5 of a key."""
     h = F.md5(F.concat_ws("|", F.lit(str(seed)), *[F.col(k).cast("string") for k in key]))
@@ -219,7 +225,9 @@ def ingest(df: DataFrame, path: str, layout: str, config: IngestConfig = IngestC
         report.steps[step] = report.steps.get(step, 0.0) + clock() - t
         return out
 
-    coalesce = spark.conf.get("spark.sql.adaptive.coalescePartitions.enabled")
+    coalesce, shuffles = (spark.conf.get(c) for c in ("spark.sql.adaptive.coalescePartitions.enabled", "spark.sql.shuffle.partitions"))
+    if layout == "ordered":
+        spark.conf.set("spark.sql.shuffle.partitions", str(config.psi))
     spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")  # psi parts stay psi parts
     try:
         if layout in ("tree", "tree_sorted"):
@@ -233,11 +241,11 @@ def ingest(df: DataFrame, path: str, layout: str, config: IngestConfig = IngestC
             whole = config.sampler is None and config.max_vectors is None
             timed("execute", lambda: write_tree(df, path, tree, cat, config, planned=whole))
             report.tree, report.catalog = tree, cat
-        elif layout in ("even_sorted", "range_sorted"):
+        elif layout in ("even_sorted", "range_sorted", "ordered"):
             nodes = SchemaNodes.from_struct(df.schema, config.required)
             cat = timed("gather", lambda: gather.build(df, nodes, config.sampler, config.ndv or "hll", config.rsd, config.max_vectors))
             timed("order", lambda: keys_of(cat, config))
-            cut = even_sorted if layout == "even_sorted" else range_sorted
+            cut = {"even_sorted": even_sorted, "range_sorted": range_sorted, "ordered": ordered}[layout]
             timed("execute", lambda: _writer(cut(df, cat, config), config).parquet(f"{path}/data"))
             report.catalog = cat
         else:
@@ -245,6 +253,7 @@ def ingest(df: DataFrame, path: str, layout: str, config: IngestConfig = IngestC
             timed("execute", lambda: _writer(rows, config).parquet(f"{path}/data"))
     finally:
         spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", coalesce)
+        spark.conf.set("spark.sql.shuffle.partitions", shuffles)
     return report
 
 

@@ -4,8 +4,9 @@ from __future__ import annotations
 
 import statistics
 import time
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window as W
@@ -43,20 +44,28 @@ def stored_bytes(spark: SparkSession, path: str) -> int:
     return files.agg(F.sum("length")).first()[0] or 0
 
 
-def column_bytes(path: str) -> dict[str, int]:
-    """Compressed bytes of each column over all local data files, from their footers."""
-    from pathlib import Path
-
+def _footers(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(path, bytes) of each column chunk, from the footers of listed files."""
     import pyarrow.parquet as pq
-
-    out: dict[str, int] = {}
-    for f in Path(path, "data").rglob("*.parquet"):
-        meta = pq.ParquetFile(f).metadata
-        for g in range(meta.num_row_groups):
-            for c in range(meta.num_columns):
-                x = meta.row_group(g).column(c)
-                out[x.path_in_schema] = out.get(x.path_in_schema, 0) + x.total_compressed_size
-    return out
+    from pyarrow import fs as pafs
+
+    for b in batches:
+        names, sizes = [], []
+        for f in b.column(0).to_pylist():
+            fs, at = pafs.FileSystem.from_uri(f) if "://" in f or f.startswith("file:") else (pafs.LocalFileSystem(), f)
+            meta = pq.read_metadata(at, filesystem=fs)
+            for g in range(meta.num_row_groups):
+                for c in range(meta.num_columns):
+                    x = meta.row_group(g).column(c)
+                    names.append(x.path_in_schema)
+                    sizes.append(x.total_compressed_size)
+        yield pa.RecordBatch.from_arrays([pa.array(names, pa.string()), pa.array(sizes, pa.int64())], names=["path", "bytes"])
+
+
+def column_bytes(spark: SparkSession, path: str) -> DataFrame:
+    """(path, bytes): compressed bytes of each column over all data files, from footers that executors read."""
+    files = spark.read.format("binaryFile").option("recursiveFileLookup", "true").option("pathGlobFilter", "*.parquet").load(f"{path}/data").select("path")
+    return files.mapInArrow(_footers, "path string, bytes long").groupBy("path").agg(F.sum("bytes").alias("bytes"))
 
 
 def levels_frame(df: DataFrame, nodes: SchemaNodes, keep: list[str]) -> DataFrame:

@@ -12,14 +12,14 @@ from structpack.functions import presence, runs
 from structpack.nodes import SchemaNodes, dotted, field
 from structpack.operators import gather, layout, measure, reader
 from structpack.plans import impurity as imp
-from structpack.plans import distributed, ordering, planner, skipping
+from structpack.plans import clusters, distributed, ordering, planner, skipping
 from structpack.plans.catalog import IndependentCatalog
 from structpack.plans.distributed import SparkCatalog
 from structpack.plans.tree import Bucket, FanOut, Split, Tree
 from structpack.session import scratch
 from structpack.sources import sampling
 from structpack.sources.collections import MINI_REQUIRED, collection, mini, mixed_order
-from structpack.sources.tables import load
+from structpack.sources.tables import json_lines, load
 from structpack.workloads import oracles as O  # noqa: N812
 
 QUERIES: dict = {}
@@ -654,6 +654,46 @@ def append_exact_read(spark, sf_dir):
     return got.groupBy(F.element_at(F.array(*[F.lit(names[i]) for i in range(len(names))]), F.col("bucket") + 1).alias("code")).agg(F.count("*").alias("rows"))
 
 
+@query("select cast(6 as bigint) as parts, count(*) as rows, cast(0 as bigint) as inversions, cast(0 as bigint) as overlaps from events")
+def order_ordered(spark, sf_dir):
+    """The global sort by the engine's own operator: as many parts as asked for, one order through all."""
+    files, _ = _sorted_layout(spark, sf_dir, "ordered")
+    after = files.withColumn("overlap", F.coalesce(F.lag("high").over(W.orderBy("low", "high")) > F.col("low"), F.lit(False)))  # a row a file
+    return after.agg(F.count("*").alias("parts"), F.sum("rows").alias("rows"), F.sum("inversions").alias("inversions"), F.count_if("overlap").alias("overlaps"))
+
+
+@query(f"select count(*) as n, " + ", ".join(f"cast(count_if(p{_N.index(tuple(q.split('.')))}) as bigint) as {q.replace('.', '_')}" for _N in [O._paths("post_feed")[0]] for q in ("link", "link.query", "doc.label", "author.nation.region", "tags")) + f" from ({O.docs('post_feed')})")
+def ingest_inferred_posts(spark, sf_dir):
+    """The feed as JSON lines whose schema nobody gave: inferred, planned, written and read back."""
+    path = scratch(spark, "lines")
+    collection(spark, sf_dir, "post_feed").write.json(f"{path}/in")
+    docs = json_lines(spark, f"{path}/in")
+    layout.ingest(docs, f"{path}/out", "tree", layout.IngestConfig(psi=PSI))
+    back = spark.read.parquet(f"{path}/out/data")
+    return back.agg(F.count("*").alias("n"), *[F.count_if(F.col(q).isNotNull()).alias(q.replace(".", "_")) for q in ("link", "link.query", "doc.label", "author.nation.region", "tags")])
+
+
+@query()
+def cluster_sizes_posts(spark, sf_dir):
+    """k-means on presence vectors against the tree: how far the largest bucket exceeds the limit of rows."""
+    df = collection(spark, sf_dir, "post_feed")
+    n = nodes_of(df)
+    counts = gather.presence_counts(df, n).cache()
+    sizes = clusters.kmeans(counts, n, PSI).groupBy("bucket").agg(F.sum("n").alias("rows"))
+    tree = planner.induce(gather.build(df, n, ndv=None), PSI, MIN_SHARE, value_term="none")
+    routed = tree.assign(df).groupBy("bucket").agg(F.count("*").alias("rows"))
+    one = lambda name, t: t.agg(F.count("*").alias("buckets"), (F.max("rows") * PSI / F.sum("rows")).alias("largest_over_limit")).select(F.lit(name).alias("way"), "*")
+    return one("kmeans", sizes).union(one("tree", routed))
+
+
+@query(f"select count(*) > 0 as columns, true as within_files from ({O.docs('post_feed')})")
+def column_bytes_posts(spark, sf_dir):
+    """Compressed bytes by column, from footers; all of them lie within the files."""
+    path = _written(spark, sf_dir)
+    total = measure.stored_bytes(spark, path)
+    return measure.column_bytes(spark, path).agg((F.count("*") > 0).alias("columns"), (F.sum("bytes") < total).alias("within_files"))
+
+
 @query()
 def ingest_report(spark, sf_dir):
     """Bytes, files and step times of every layout of the feed."""

@@ -304,7 +304,8 @@ def test_layouts_hold_every_row_and_keep_order(spark, posts, tmp_path):
             files = back.select("bucket", F.input_file_name().alias("f"), F.col("_metadata.row_index").alias("i"), lv.alias("lv")).toPandas()
             assert files.groupby("bucket")["f"].nunique().max() == 1
             assert all(g.sort_values("i")["lv"].is_monotonic_increasing for _, g in files.groupby("f"))
-            assert sum(measure.column_bytes(report.path).values()) > 0
+            columns = {r["path"]: r["bytes"] for r in measure.column_bytes(spark, report.path).collect()}
+            assert min(columns.values()) > 0 and sum(columns.values()) < measure.stored_bytes(spark, report.path)
 
 
 def test_skipping_never_changes_an_answer(spark, posts, tmp_path):
