@@ -7,6 +7,7 @@ partitioned and sorted), ordered (the same by the engine's global sort), even_so
 
 from __future__ import annotations
 
+import json
 import time
 from contextlib import contextmanager
 from dataclasses import dataclass, field, replace
@@ -25,6 +26,13 @@ from structpack.plans.tree import FanOut, Tree
 MANIFEST = "bucket int, rows long, present_paths array<string>, all_present_paths array<string>"
 
 
+def literal(spark: SparkSession, rows: list[tuple], schema: str) -> DataFrame:
+    """A small table made in one task of the engine's own, without a Python worker."""
+    names = [x.split()[0] for x in schema.split(", ")]
+    text = json.dumps([dict(zip(names, r)) for r in rows])
+    return spark.range(1, numPartitions=1).select(F.inline(F.from_json(F.lit(text), f"array<struct<{', '.join(x.replace(' ', ':', 1) for x in schema.split(', '))}>>")))
+
+
 @dataclass(frozen=True)
 class IngestConfig:
     psi: int = 150
@@ -38,7 +46,7 @@ class IngestConfig:
     max_keys: int | None = None
     ndv: str | None = "hll"
     rsd: float = 0.05
-    mode: str = "rank"
+    mode: str = "place"
     seed: int = 42
     codec: str = "snappy"
     required: frozenset = frozenset()
@@ -104,8 +112,9 @@ def routed(df: DataFrame, tree: Tree, cat: PresenceCatalog | None = None, config
     else:
         out = out.repartitionById(len(buckets), F.col("bucket"))
     keys = ordering.columns(cat, config.order, config.max_keys) if cat is not None else []
-    # the bucket leads the sort: else the partitioned writer would sort by it again and lose the order
-    return out.sortWithinPartitions("bucket", *keys) if keys or config.slots else out
+    # where a task holds several buckets they lead the sort: else the partitioned writer would sort by them and lose the order
+    lead = ["bucket"] if config.slots else []
+    return out.sortWithinPartitions(*lead, *keys) if keys or lead else out
 
 
 def manifest(df: DataFrame, nodes: SchemaNodes) -> DataFrame:
@@ -137,7 +146,7 @@ def planned_manifest(spark: SparkSession, tree: Tree, cat: PresenceCatalog) -> D
             none[b] |= (~mine).any(0)
     pick = lambda flags: [n for n, x in zip(names, flags) if x]
     rows = [(b.id, b.rows, pick(some[k]), pick(some[k] & ~none[k])) for b in buckets for k in [shown.get(b.id, b.id)]]
-    return spark.createDataFrame(rows, MANIFEST)
+    return literal(spark, rows, MANIFEST)
 
 
 def merged_manifest(parts: DataFrame) -> DataFrame:
@@ -161,7 +170,7 @@ def write_tree(df: DataFrame, path: str, tree: Tree, cat: PresenceCatalog | None
     if mode == "append":
         made = planned_manifest(spark, tree, cat) if planned else manifest(tree.assign(df), tree.nodes)
         made.coalesce(1).write.mode("append").parquet(f"{path}/manifest")
-    with one_writer(spark, not config.slots and (cat is None or config.order == "none")):
+    with one_writer(spark, not config.slots):
         _writer(rows, config, mode).partitionBy("bucket").parquet(f"{path}/data")
     if mode == "append":
         return

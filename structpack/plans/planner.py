@@ -44,7 +44,7 @@ def best_split(cat, floor: float, kind="gini", value_term="present", weighting="
     return int(np.flatnonzero(ok & (score <= low + TIE * max(1.0, abs(low))))[0])
 
 
-def induce(cat: PresenceCatalog | IndependentCatalog | SparkCatalog, psi: int = 150, min_share: float = 0.5, kind="gini", value_term="present", weighting="rows", stop="size", purity: float = 0.0, mode="rank", seed: int = 42) -> Tree:
+def induce(cat: PresenceCatalog | IndependentCatalog | SparkCatalog, psi: int = 150, min_share: float = 0.5, kind="gini", value_term="present", weighting="rows", stop="size", purity: float = 0.0, mode="place", seed: int = 42) -> Tree:
     """Splits until buckets hold at most total / psi rows; neither side of a split falls under min_share of that.
 
     A bucket that is too large and has no valid split is dealt out to ceil(rows x psi / total) equal parts. cat may also be

@@ -8,6 +8,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
+from pyspark.errors import AnalysisException
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window as W
@@ -16,6 +17,16 @@ from structpack.functions.presence import unpack, words
 from structpack.nodes import Path, SchemaNodes, field
 
 
+def has_places(df: DataFrame) -> bool:
+    """Whether each row knows its own place in a Parquet file: rows of one scan, not of joins or unions."""
+    if "_metadata" in df.columns or not hasattr(df, "_jdf") or df._jdf.queryExecution().analyzed().collectLeaves().size() != 1:
+        return False
+    try:
+        return bool(df.select("_metadata.row_index", "_metadata.file_path").schema)
+    except AnalysisException:
+        return False
+
+
 @dataclass(frozen=True)
 class Bucket:
     id: int
@@ -33,13 +44,15 @@ class Split:
 class FanOut:
     """Rows that no node separates, dealt to several buckets.
 
-    rank: by their rank in an order by content, so parts differ by one row at most, whatever rows repeat (assign() only; a
-    bare column deals by hash). hash: by content; equal rows meet. round_robin: in turn, which a repeated task may undo
-    unless its input has a fixed order.
+    place: in turn, by a row's place in its file, where assign() meets rows of Parquet files; else as rank. The turn starts
+    anew by chance every so many rows, so that no period in a file favours a part; a row's part never changes.
+    rank: by their rank in an order by content, so parts differ by one row at most, whatever rows repeat; costs one more
+    shuffle of these rows (assign() only; a bare column deals by hash). hash: by content; equal rows meet. round_robin: in
+    turn, which a repeated task may undo unless its input has a fixed order.
     """
 
     children: tuple[Bucket, ...]
-    mode: str = "rank"
+    mode: str = "place"
     seed: int = 42
 
 
@@ -71,12 +84,16 @@ class Tree:
 
     # ---- routing
 
-    def _deal(self, x: FanOut, keys: list[Column]) -> Column:
+    def _deal(self, x: FanOut, keys: list[Column], place: bool = False) -> Column:
         n, base = len(x.children), x.children[0].id
+        if place and x.mode == "place":
+            row = F.col("_metadata.row_index")
+            by = row + F.xxhash64(F.lit(x.seed), F.col("_metadata.file_path"), F.floor(row / n)) % F.lit(1 << 40)
+            return (F.lit(base) + F.pmod(by, F.lit(n))).cast("int")
         by = F.monotonically_increasing_id() if x.mode == "round_robin" else F.xxhash64(F.lit(x.seed), F.lit(base), *keys)
         return (F.lit(base) + F.pmod(by, F.lit(n))).cast("int")
 
-    def bucket_column(self, keys: list[Column] | None = None) -> Column:
+    def bucket_column(self, keys: list[Column] | None = None, place: bool = False) -> Column:
         """A row's bucket as nested conditions on the document itself; equal rows get equal buckets on every attempt."""
         keys = keys or [field(p) for p, o in zip(self.nodes.leaves, self.nodes.orderable) if o]
 
@@ -84,20 +101,22 @@ class Tree:
             if isinstance(x, Bucket):
                 return F.lit(x.id)
             if isinstance(x, FanOut):
-                return self._deal(x, keys)
+                return self._deal(x, keys, place)
             return F.when(field(x.path).isNotNull(), build(x.present)).otherwise(build(x.absent))
 
         return build(self.root).cast("int").alias("bucket")
 
     def assign(self, df: DataFrame, most: int = 256, slices: int = 1024) -> DataFrame:
-        """df with its bucket column, fan-outs dealt to exactly equal parts where their mode is rank.
+        """df with its bucket column, fan-outs dealt by place or by rank.
 
-        Rows of a fan-out are cut into slices by a hash of their content. The slices' sizes, a small table, say at which rank
+        By rank, rows of a fan-out are cut into slices by a hash of their content. The slices' sizes, a small table, say at which rank
         each begins; ranks inside a slice come from one window. Equal rows may trade ranks without any effect, so a task
         that runs again gives every part the same rows.
         """
-        out = df.withColumn("bucket", self.column(most))
-        fans = {x.children[0].id: len(x.children) for x, _ in self.walk() if isinstance(x, FanOut) and x.mode == "rank"}
+        modes = {x.mode for x, _ in self.walk() if isinstance(x, FanOut)}
+        place = "place" in modes and has_places(df)
+        out = df.withColumn("bucket", self.column(most, place=place))
+        fans = {x.children[0].id: len(x.children) for x, _ in self.walk() if isinstance(x, FanOut) and (x.mode == "rank" or x.mode == "place" and not place)}
         if not fans:
             return out
         first = F.element_at(F.create_map(*[F.lit(v) for b, n in fans.items() for k in range(n) for v in (b + k, b)]), F.col("bucket"))
@@ -150,7 +169,7 @@ class Tree:
         extra = np.zeros(len(bits), np.int64) if deal is None else np.mod(deal, n[at])
         return base[at] + extra
 
-    def bucket_udf(self, keys: list[Column] | None = None) -> Column:
+    def bucket_udf(self, keys: list[Column] | None = None, place: bool = False) -> Column:
         """The same bucket by an Arrow function over packed words: for trees beyond what generated code can hold."""
         keys = keys or [field(p) for p, o in zip(self.nodes.leaves, self.nodes.orderable) if o]
         fans = {x.children[0].id: x for x, _ in self.walk() if isinstance(x, FanOut)}
@@ -163,11 +182,11 @@ class Tree:
         base = first(*words(self.nodes))
         out = base
         for b, x in fans.items():
-            out = F.when(base == b, self._deal(x, keys)).otherwise(out)
+            out = F.when(base == b, self._deal(x, keys, place)).otherwise(out)
         return out.alias("bucket")
 
-    def column(self, most: int = 256, keys=None) -> Column:
-        return self.bucket_column(keys) if len(self.buckets()) <= most else self.bucket_udf(keys)
+    def column(self, most: int = 256, keys=None, place: bool = False) -> Column:
+        return self.bucket_column(keys, place) if len(self.buckets()) <= most else self.bucket_udf(keys, place)
 
     def depth(self, bits: np.ndarray, count: np.ndarray) -> float:
         """Split nodes visited by a row on average."""
@@ -219,7 +238,7 @@ class Tree:
         return Tree(get(0), SchemaNodes(paths("optional"), paths("leaves"), tuple(x["parent"]), tuple(x["leaf_node"]), tuple(x["orderable"])))
 
     def save(self, spark: SparkSession, path: str) -> None:
-        spark.createDataFrame([(self.to_json(),)], "value string").coalesce(1).write.mode("overwrite").text(path)
+        spark.range(1, numPartitions=1).select(F.lit(self.to_json()).alias("value")).write.mode("overwrite").text(path)
 
     @staticmethod
     def load(spark: SparkSession, path: str) -> Tree:

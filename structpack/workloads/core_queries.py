@@ -410,7 +410,7 @@ def fanout_sizes(spark, sf_dir):
 def fanout_equal_rows(spark, sf_dir):
     """A table of nothing but equal rows: no part may hold more than the limit."""
     df = load(spark, sf_dir, "events").select(F.lit(1).alias("a"), F.lit("x").alias("b"))
-    tree = planner.induce(gather.build(df, nodes_of(df), ndv=None), 10)
+    tree = planner.induce(gather.build(df, nodes_of(df), ndv=None), 10, mode="rank")
     return tree.assign(df).groupBy("bucket").agg(F.count("*").alias("rows"))
 
 

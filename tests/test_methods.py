@@ -431,6 +431,23 @@ def test_equal_rows_hold_the_limit(spark):
     assert sum(sizes) == 1037 and max(sizes) - min(sizes) <= 1 and max(sizes) * 7 <= 1037 + 7
 
 
+def test_rows_of_files_are_dealt_by_their_place(spark, tmp_path):
+    path = f"{tmp_path}/p"
+    # a period of six in the file, and runs of equal rows
+    df = spark.range(12_000).select(F.when(F.col("id") % 6 == 0, 1).alias("a"), F.lit("x").alias("b"), (F.col("id") < 6000).alias("c"))
+    df.repartitionByRange(3, "c", "a").write.parquet(path)
+    df = spark.read.parquet(path)
+    tree = planner.induce(gather.build(df, nodes_of(df)), 24)
+    assert not isinstance(tree.root, FanOut) and all(x.mode == "place" for x, _ in tree.walk() if isinstance(x, FanOut))
+    plan = tree.assign(df)._jdf.queryExecution().executedPlan().toString()
+    assert "Window" not in plan and "Exchange" not in plan
+    sizes = [r["n"] for r in tree.assign(df).groupBy("bucket").agg(F.count("*").alias("n")).collect()]
+    assert len(sizes) == len(tree.buckets()) == 24 and sum(sizes) == 12_000 and max(sizes) <= 500 * 1.1 and min(sizes) >= 500 * 0.9
+    narrow = df.filter("c").select("a", "b", "c")
+    same = lambda x: sorted((r["n"], r["bucket"]) for r in tree.assign(x).groupBy("bucket").agg(F.count("*").alias("n")).collect())
+    assert same(narrow) == same(narrow.filter("b = 'x'"))
+
+
 def test_append_keeps_every_row(spark, tmp_path):
     schema = "a int, c struct<z int, y int>"
     one = spark.createDataFrame([(i, None) for i in range(40)], schema)
