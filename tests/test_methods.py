@@ -557,3 +557,42 @@ def test_a_cluster_must_name_its_shared_folder():
         else:
             with pytest.raises(RuntimeError):
                 scratch(session, "x")
+
+
+@pytest.mark.parametrize("order, most", [("increasing_cardinality", None), ("increasing_cardinality", 50), ("schema_order", None)])
+def test_packed_keys_sort_as_single_ones(spark, sf, order, most):
+    df = collection(spark, sf, "shop_star").repartition(3)
+    cat = gather.build(df, nodes_of(df))
+    keys = ordering.columns(cat, order, most)
+    shown = [presence.definition_level(cat.nodes, k.path) if k.kind == "level" else ordering.field(k.path) for k in ordering.ORDERS[order](cat)[:most]]
+    assert len(shown) == len(keys)
+    row = F.struct(*[c.alias(f"k{i}") for i, c in enumerate(shown)])
+    want = [tuple(r[0]) for r in df.coalesce(1).sortWithinPartitions(*keys).select(row).collect()]
+    assert [tuple(r[0]) for r in ordering.arranged(df.coalesce(1), cat, order, most).select(row).collect()] == want
+    ranged = ordering.arranged(df, cat, order, most, ranges=3)
+    assert ranged.columns == df.columns and [tuple(r[0]) for r in ranged.select(row).collect()] == want
+    # all levels of a run are one number, as far as a long holds them: before, each was a key that every comparison built again
+    levels = sum(k.kind == "level" for k in ordering.ORDERS[order](cat)[:most])
+    sort = ranged._jdf.queryExecution().optimizedPlan().child()
+    assert sort.nodeName() == "Sort" and sort.order().size() <= len(keys) - levels / 2 if order != "schema_order" else sort.order().size() <= len(keys)
+
+
+def test_long_runs_of_levels_take_several_numbers(spark):
+    """80 columns of which each row lacks one: more digits than a long holds."""
+    n = 80
+    df = spark.range(n, numPartitions=3).select(*[F.when(F.col("id") != i, F.lit(i)).alias("_K0" if i == 7 else f"c{i:02}") for i in range(n)])
+    cat = gather.build(df, nodes_of(df))
+    add, keys = ordering.packed(cat, ordering.levels_only(cat), df.columns)
+    assert len(add) == len(keys) == 2 and not {c.lower() for c in add} & {c.lower() for c in df.columns}
+    names = [k.path[0] for k in ordering.levels_only(cat)]
+    got = ordering.arranged(df, cat, "levels_only", None, ranges=2).collect()
+    assert [next(c for c in names if r[c] is None) for r in got] == names
+
+
+def test_sketches_are_those_of_the_leaves(spark, sf):
+    df = collection(spark, sf, "shop_star")
+    nodes = nodes_of(df)
+    cat = gather.build(df, nodes)
+    want = df.agg(*[F.approx_count_distinct(ordering.field(p), 0.05).alias(f"c{i}") for i, p in enumerate(nodes.leaves)]).first()
+    assert cat.leaf_ndv == {p: want[f"c{i}"] for i, p in enumerate(nodes.leaves)}
+    assert sum(cat.count) == df.count()
