@@ -596,3 +596,28 @@ def test_sketches_are_those_of_the_leaves(spark, sf):
     want = df.agg(*[F.approx_count_distinct(ordering.field(p), 0.05).alias(f"c{i}") for i, p in enumerate(nodes.leaves)]).first()
     assert cat.leaf_ndv == {p: want[f"c{i}"] for i, p in enumerate(nodes.leaves)}
     assert sum(cat.count) == df.count()
+
+
+def test_manifests_come_from_packed_vectors(spark, sf):
+    """99 nodes: the flags of each, one by one, against two words a bucket; packing isn't one method with its neighbours."""
+    df = collection(spark, sf, "shop_star").repartition(3)
+    nodes = nodes_of(df)
+    df = df.withColumn("bucket", F.when(F.col("bulk").isNotNull(), 2).when(F.col("order").isNotNull(), 1).otherwise(0))
+    names = [dotted(p) for p in nodes.optional]
+    held = lambda how: [how(nodes.present(i)).alias(f"{how.__name__}{i}") for i in range(len(names))]
+    want = {
+        r["bucket"]: (r["rows"], [n for i, n in enumerate(names) if r[f"bool_or{i}"]], [n for i, n in enumerate(names) if r[f"bool_and{i}"]])
+        for r in df.groupBy("bucket").agg(F.count("*").alias("rows"), *held(F.bool_or), *held(F.bool_and)).collect()
+    }
+    made = layout.manifest(df, nodes)
+    assert {r["bucket"]: (r["rows"], r["present_paths"], r["all_present_paths"]) for r in made.collect()} == want and len(want) == 3
+    adaptive = spark.conf.get("spark.sql.adaptive.enabled")
+    spark.conf.set("spark.sql.adaptive.enabled", "false")
+    try:
+        # before: a flag and two aggregates a node, in one method with the scan
+        for x in (layout.manifest(df, nodes), gather.presence_counts(df, nodes)):
+            lines = x._jdf.queryExecution().executedPlan().toString().splitlines()
+            packing = [line.strip(" +-:") for line in lines if " AS w0#" in line]
+            assert packing and not any(line.startswith("*(") for line in packing), lines
+    finally:
+        spark.conf.set("spark.sql.adaptive.enabled", adaptive)
